@@ -144,7 +144,7 @@ def train(docs: DataFrame, max_docs: int = MAX_DOCS) -> Model:
     def kept(kind: int, most: int, least: int):
         own = counts.where(f"kind = {kind}").groupBy("item", "lang").agg(F.sum("n").alias("n"))
         best = own.groupBy("item").agg(F.sum("n").alias("t")).where(f"t >= {least}").orderBy(F.desc("t"), "item").limit(most)
-        return own.join(F.broadcast(best.select("item")), "item", "left_semi").toPandas()
+        return own.join(F.broadcast(best.select("item")), "item", "left_semi").toArrow().to_pandas()
 
     words, word_p = _matrix(kept(0, MAX_WORDS, LEAST), langs)
     gram, gram_p = _matrix(kept(1, MAX_GRAMS, 1), langs)

@@ -43,18 +43,30 @@ TEMPLATES = {
 }
 
 
+def let(value: Column, use) -> Column:
+    """``use(value)`` with the value computed once a row: a lambda's argument is bound, not substituted."""
+    return F.get(F.transform(F.array(value), use), F.lit(0))
+
+
 def words_of(text: Column) -> Column:
     return F.filter(F.split(F.lower(text), r"[^\p{L}\p{N}]+"), lambda w: w != "")
 
 
 def shingles_of(words: Column) -> Column:
     """64-bit shingle hashes in text order; none for fewer than WIDTH words."""
-    return F.when(F.size(words) < WIDTH, F.array().cast("array<bigint>")).otherwise(F.transform(F.sequence(F.lit(0), F.size(words) - WIDTH), lambda i: F.xxhash64(*(F.get(words, i + k) for k in range(WIDTH)))))
+    def runs(ws: Column) -> Column:
+        return F.when(F.size(ws) < WIDTH, F.array().cast("array<bigint>")).otherwise(F.transform(F.sequence(F.lit(0), F.size(ws) - WIDTH), lambda i: F.xxhash64(*(F.get(ws, i + k) for k in range(WIDTH)))))
+
+    return let(words, runs)
 
 
 def minima(hashes: Column, bands: int, size_class: Column) -> Column:
     """One key a band: the band's number, the class and the least seeded hash."""
-    return F.array(*(F.xxhash64(F.lit(b), size_class, F.array_min(F.transform(hashes, lambda h, b=b: F.xxhash64(h, F.lit(b))))) for b in range(bands)))
+
+    def key(band: int) -> Column:
+        return F.xxhash64(F.lit(band), size_class, F.array_min(F.transform(hashes, lambda h: F.xxhash64(h, F.lit(band)))))
+
+    return F.array(*map(key, range(bands)))
 
 
 def _anchors(text: str) -> set[str]:
@@ -107,17 +119,21 @@ def _find(docs: DataFrame, templates: dict[str, str], percent: int, miss: float)
 
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), words_of(F.col("text").cast("string")).alias("w"))
     texts = texts.where(F.arrays_overlap("w", F.array(*(F.lit(a) for a in anchors))) if anchors else F.lit(False))
-    texts = texts.select("doc_id", shingles_of(F.col("w")).alias("h")).where("size(h) > 0")
+    texts = texts.select("doc_id", shingles_of(F.col("w")).alias("h"))
 
-    def starts(c: int) -> Column:
+    def starts(h: Column, c: int) -> Column:
         """The windows of class c that hold one of its template shingles."""
         length, stride = windows.layout(c)
-        hits = F.array_intersect("h", _longs(sorted(by_class[c])))
-        at = F.filter(F.transform("h", lambda x, i: F.when(F.array_contains(hits, x), i)), lambda i: i.isNotNull())
-        wins = F.flatten(F.transform(at, lambda p: F.sequence(F.greatest(F.lit(0), F.floor((p - length) / stride).cast("int") + 1), F.floor(p / stride).cast("int"))))
-        return F.when(F.size(hits) > 0, F.transform(F.array_distinct(wins), lambda k: F.struct(F.lit(c).alias("class"), (k * stride).alias("at"), F.lit(length).alias("length")))).otherwise(F.array().cast("array<struct<class:int,at:int,length:int>>"))
+        none = F.array().cast("array<struct<class:int,at:int,length:int>>")
+
+        def around(hits: Column) -> Column:
+            at = F.filter(F.transform(h, lambda x, i: F.when(F.array_contains(hits, x), i)), lambda i: i.isNotNull())
+            wins = F.flatten(F.transform(at, lambda p: F.sequence(F.greatest(F.lit(0), F.floor((p - length) / stride).cast("int") + 1), F.floor(p / stride).cast("int"))))
+            return F.when(F.size(hits) > 0, F.transform(F.array_distinct(wins), lambda k: F.struct(F.lit(c).alias("class"), (k * stride).cast("int").alias("at"), F.lit(length).alias("length")))).otherwise(none)
+
+        return let(F.array_intersect(h, _longs(sorted(by_class[c]))), around)
 
-    spots = texts.withColumn("spot", F.explode(F.flatten(F.array(*(starts(c) for c in classes))))) if classes else texts.withColumn("spot", F.lit(None).cast("struct<class:int,at:int,length:int>")).where(F.lit(False))
+    spots = texts.withColumn("spot", F.explode(let(F.col("h"), lambda h: F.flatten(F.array(*(starts(h, c) for c in classes)))))) if classes else texts.withColumn("spot", F.lit(None).cast("struct<class:int,at:int,length:int>")).where(F.lit(False))
     cut = spots.select("doc_id", "spot.at", "spot.class", F.expr("slice(h, spot.at + 1, spot.length)").alias("win"))
     keyed = cut.select("doc_id", "at", "win", F.explode(minima(F.col("win"), bands, F.col("class"))).alias("key"))
     hits = keyed.join(F.broadcast(index), "key").withColumn("shared", F.size(F.array_intersect("win", "t")))

@@ -24,11 +24,36 @@ FROM documents d JOIN c USING (doc_id) LEFT JOIN n USING (doc_id)
 """
 
 
-def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    from graphshard.llm import near
+_ALNUM = "list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^\\p{L}\\p{N}]+'), lambda w: w <> '')"
+_FIVE = "CASE WHEN len(ws) < 5 THEN [] ELSE list_transform(range(1, len(ws) - 3), lambda i: ws[i] || ' ' || ws[i + 1] || ' ' || ws[i + 2] || ' ' || ws[i + 3] || ' ' || ws[i + 4]) END"
+
+LEAKS = f"""
+WITH dw AS (SELECT doc_id, {_ALNUM} AS ws FROM documents), iw AS (SELECT item_id, {_ALNUM} AS ws FROM benchmark),
+d AS (SELECT DISTINCT doc_id, unnest({_FIVE}) AS g FROM dw), i AS (SELECT DISTINCT item_id, unnest({_FIVE}) AS g FROM iw),
+n AS (SELECT item_id, count(*) AS n FROM i GROUP BY 1)
+SELECT doc_id, item_id, count(*) AS shared, any_value(n) AS item_shingles
+FROM d JOIN i USING (g) JOIN n USING (item_id) GROUP BY 1, 2 HAVING 100 * count(*) >= 80 * any_value(n)
+"""
 
-    return {"op5_near_dedup": near.op5_near_dedup}
+
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    import corpus_pipeline
+    from graphshard.llm import ann, classlm, decontaminate, language, licenses, near, packing, quality, secrets, toxicity
+
+    return {
+        "op1_license_scan": licenses.op1_license_scan,
+        "op2_packing": packing.op2_packing,
+        "op3_toxicity": toxicity.op3_toxicity,
+        "op4_decontamination": decontaminate.op4_decontamination,
+        "op5_near_dedup": near.op5_near_dedup,
+        "op6_secret_scan": secrets.op6_secret_scan,
+        "op7_class_lm": classlm.op7_class_lm,
+        "op8_language_id": language.op8_language_id,
+        "op9_nearest": ann.op9_nearest,
+        "op10_quality": quality.op10_quality,
+        "pipeline": corpus_pipeline.run,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_near_dedup": NEAR}
+    return {"op5_near_dedup": NEAR, "op4_decontamination": LEAKS}

@@ -198,8 +198,8 @@ def train(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS) -> Model
     counts = durable(sample.mapInArrow(_count, "word binary, stem string, toxic int, fold int, n long"), "toxic-counts")
     cells = [_cell(y, f) for y in (0, 1) for f in (0, 1)]
     most = F.desc(F.col("n00") + F.col("n01") + F.col("n10") + F.col("n11"))
-    ws = counts.groupBy("word").agg(*cells).where(f"n00 + n01 + n10 + n11 >= {LEAST}").orderBy(most, "word").limit(MAX_WORDS).toPandas()
-    ss = counts.groupBy("stem").agg(*cells).orderBy(most, "stem").limit(MAX_STEMS).toPandas()
+    ws = counts.groupBy("word").agg(*cells).where(f"n00 + n01 + n10 + n11 >= {LEAST}").orderBy(most, "word").limit(MAX_WORDS).toArrow().to_pandas()
+    ss = counts.groupBy("stem").agg(*cells).orderBy(most, "stem").limit(MAX_STEMS).toArrow().to_pandas()
     drop_durable(counts)
 
     def model(folds: tuple[int, ...]) -> Model:
@@ -223,7 +223,7 @@ def train(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS) -> Model
                 out.append((toxic, len(w), s))
             yield pa.RecordBatch.from_arrays([pa.array([o[0] for o in out], pa.int32()), pa.array([o[1] for o in out], pa.int64()), pa.array([o[2] for o in out], pa.list_(pa.float64()))], names=["toxic", "n", "best"])
 
-    got = sample.mapInArrow(best, "toxic int, n long, best array<double>").toPandas()  # at most 2 * max_docs rows of 64 numbers
+    got = sample.mapInArrow(best, "toxic int, n long, best array<double>").toArrow().to_pandas()  # at most 2 * max_docs rows of 64 numbers
     halves.unpersist()
     y = got["toxic"].to_numpy()
     if len(set(y.tolist())) < 2:
