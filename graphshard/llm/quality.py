@@ -66,11 +66,10 @@ class LabelModel:
         self.prior, self.table = prior, table
 
     def posterior(self, patterns: np.ndarray) -> np.ndarray:
-        """Chance of 'good' for rows of votes; an abstention says nothing."""
+        """Chance of 'good' for rows of votes. Silence is a vote of its own: a heuristic that looks for one fault says much by it."""
         logs = np.log(self.prior)[None, :].repeat(len(patterns), 0)
         for j in range(patterns.shape[1]):
-            said = patterns[:, j] != ABSTAIN
-            logs[said] += np.log(self.table[j][:, patterns[said, j]]).T
+            logs += np.log(self.table[j][:, patterns[:, j]]).T
         logs -= logs.max(axis=1, keepdims=True)
         p = np.exp(logs)
         return p[:, 1] / p.sum(axis=1)
@@ -79,17 +78,17 @@ class LabelModel:
     def fit(cls, patterns: np.ndarray, counts: np.ndarray, rounds: int = 100) -> LabelModel:
         k = patterns.shape[1] if patterns.ndim == 2 else len(NAMES)
         table = np.empty((k, 2, 3))
-        table[:, 0], table[:, 1] = (1.0, 0.7, 0.3), (1.0, 0.05, 0.95)
-        model = cls(np.array([0.2, 0.8]), table)
+        table[:, 0], table[:, 1] = (0.55, 0.4, 0.05), (0.3, 0.01, 0.69)
+        model = cls(np.array([0.15, 0.85]), table)
         for _ in range(rounds if len(counts) else 0):
             good = model.posterior(patterns)
             share = np.stack([(1 - good) * counts, good * counts])
-            new = np.ones((k, 2, 3))
+            new = np.empty((k, 2, 3))
             for j in range(k):
                 for y in (0, 1):
                     got = np.bincount(patterns[:, j], share[y], 3)
-                    # A labeller is taken to be better than chance: one pseudo-count of the starting table.
-                    new[j, y, 1:] = (got[1:] + 2 * table[j, y, 1:]) / (got[1:].sum() + 2)
+                    # A labeller is taken to be better than chance: two pseudo-counts of the starting table.
+                    new[j, y] = (got + 2 * table[j, y]) / (got.sum() + 2)
             prior = (share.sum(axis=1) + 1) / (counts.sum() + 2)
             done = np.abs(new - model.table).max() < 1e-6
             model = cls(prior, new)
