@@ -6,9 +6,9 @@
    group of near copies rather than an arbitrary one - and members are paired with centres, never with each other.
 3. Of its centres each representative takes the one with the best collision-corrected estimate; estimates far below the threshold are
    dropped by a margin of ``MARGIN`` standard errors. The pair is confirmed on the full shingle sets, and links are joined to components.
-4. Buckets that now lie inside one component are done. In the others all pairs between *different* components are compared, in blocks of
-   sketches, estimated, and confirmed on the full sets; so no link is lost to the choice of centres, and a large group of copies, being
-   one component, costs no pairs.
+4. Buckets that now lie inside one component are done. In the others all pairs between *different* components are compared, block by
+   block: estimated on sketches, and confirmed on the full sets where likely; so no link is lost to the choice of centres, and a large
+   group of copies, being one component, costs no pairs.
 
 With ``ROWS`` registers a band and ``BANDS`` bands a pair of similarity 0.8 shares a bucket with probability 0.99995.
 
@@ -92,7 +92,7 @@ def _estimated(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     return pairs.join(a, "a").join(b, "b").select("a", "b", "na", "nb", "sa", "sb").mapInArrow(run, "a long, b long, est double")
 
 
-def _confirmed(pairs: DataFrame, reps: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
+def _confirmed(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
     """(a, b) of the pairs that reach the threshold on their full shingle sets, recomputed from the whole texts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -112,71 +112,126 @@ def _confirmed(pairs: DataFrame, reps: DataFrame, docs: DataFrame, width: int, p
     return pairs.select("a", "b").join(a, "a").join(b, "b").select("a", "b", "ta", "tb").mapInArrow(run, "a long, b long").distinct()
 
 
-def _first_pairs(reps: DataFrame, bands: int, rows: int) -> DataFrame:
-    """Each representative with the centres of its buckets."""
+def _shared(reps: DataFrame, bands: int, rows: int) -> DataFrame:
+    """(key, rep, c) of the buckets with c > 1 members."""
     keyed = durable(_band_rows(reps, bands, rows), "bands")
-    shared = durable(keyed.groupBy("key").agg(F.count("*").alias("c")).where("c > 1"), "buckets")
-    company = keyed.join(shared, "key").groupBy("rep").agg(F.sum("c").alias("company"))
-    centre = keyed.join(shared, "key", "left_semi").join(company, "rep").groupBy("key").agg(F.max_by("rep", F.struct("company", -F.col("rep"))).alias("centre"))
-    pairs = keyed.join(centre, "key").where("rep <> centre").select(F.col("rep").alias("a"), F.col("centre").alias("b")).distinct()
-    return pairs
+    counts = keyed.groupBy("key").agg(F.count("*").alias("c")).where("c > 1")
+    out = durable(keyed.join(counts, "key"), "buckets")
+    drop_durable(keyed)
+    return out
+
+
+def _first_pairs(shared: DataFrame) -> DataFrame:
+    """Each representative with the centres of its buckets."""
+    company = shared.groupBy("rep").agg(F.sum("c").alias("company"))
+    centre = shared.join(company, "rep").groupBy("key").agg(F.max_by("rep", F.struct("company", -F.col("rep"))).alias("centre"))
+    return shared.join(centre, "key").where("rep <> centre").select(F.col("rep").alias("a"), F.col("centre").alias("b")).distinct()
 
 
-def _cross_pairs(reps: DataFrame, labels: DataFrame, bands: int, rows: int, percent: int) -> DataFrame:
-    """Pairs of different components that share a bucket and may reach the threshold.
+CELL = ["key", "i", "j"]
+
+
+def _cells(shared: DataFrame, labels: DataFrame) -> DataFrame:
+    """(key, i, j, probe, rep, component): the members of buckets that lie in more than one component, dealt to cells.
 
     In a bucket the members outside its largest component are probes. Probes and members are cut into blocks of about ``BLOCK``; a cell
     is one block of each, so a task holds two blocks at a time however large a bucket is.
     """
-    keyed = _band_rows(reps, bands, rows).join(labels, "rep")
-    parts = durable(keyed.groupBy("key", "component").agg(F.count("*").alias("c")), "bucket-parts")
-    mixed = parts.groupBy("key").agg(F.sum("c").alias("members"), F.max("c").alias("most"), F.count("*").alias("kinds"), F.max_by("component", F.struct("c", -F.col("component"))).alias("largest")).where("kinds > 1")
+    keyed = shared.join(labels, "rep")
+    parts = keyed.groupBy("key", "component").agg(F.count("*").alias("n"))
+    mixed = parts.groupBy("key").agg(F.sum("n").alias("members"), F.max("n").alias("most"), F.count("*").alias("kinds"), F.max_by("component", F.struct("n", -F.col("component"))).alias("largest")).where("kinds > 1")
     mixed = mixed.select("key", "largest", F.ceil(F.col("members") / BLOCK).cast("int").alias("mb"), F.ceil((F.col("members") - F.col("most")) / BLOCK).cast("int").alias("pb"))
     inside = keyed.join(mixed, "key").withColumn("h", F.xxhash64("rep", F.lit(7)))
     base = inside.withColumn("i", F.pmod("h", F.col("mb"))).withColumn("j", F.explode(F.sequence(F.lit(0), F.col("pb") - 1)))
     probe = inside.where("component <> largest").withColumn("j", F.pmod("h", F.col("pb"))).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("mb") - 1)))
-    columns = ["key", "i", "j", "rep", "component", "probe"]
-    cells = base.withColumn("probe", F.lit(False)).select(columns).unionByName(probe.withColumn("probe", F.lit(True)).select(columns))
-    cells = cells.join(reps.select("rep", "n", "sketch"), "rep").repartition("key", "i", "j").sortWithinPartitions("key", "i", "j", "probe", "rep")
-
-    def pairs_of(cell: pa.Table) -> pa.RecordBatch | None:
-        is_probe = cell.column("probe").to_numpy()
-        rep, comp, n = (cell.column(c).to_numpy() for c in ("rep", "component", "n"))
-        regs = _regs(cell.column("sketch"))
-        own, other = np.flatnonzero(is_probe), np.flatnonzero(~is_probe)
-        found = []
-        for p in own:
-            cand = other[comp[other] != comp[p]]
-            if len(cand):
-                est, ok = _likely(np.broadcast_to(regs[p], (len(cand), sketch.BUCKETS)), regs[cand], np.full(len(cand), n[p]), n[cand], percent)
-                found.append((np.full(ok.sum(), rep[p]), rep[cand[ok]], est[ok]))
-        if not found:
-            return None
-        a, b, e = (np.concatenate(x) for x in zip(*found, strict=True))
-        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), pa.array(e)], names=["a", "b", "est"])
+    columns = [F.col("key"), F.col("i").cast("int").alias("i"), F.col("j").cast("int").alias("j"), "probe", "rep", "component"]
+    return base.withColumn("probe", F.lit(False)).select(columns).unionByName(probe.withColumn("probe", F.lit(True)).select(columns))
+
+
+def _by_cell(cells: DataFrame, work, schema: str) -> DataFrame:
+    """Applies ``work(cell table) -> batch or None`` to each cell, streaming over sorted partitions."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
+        last = None
+
+        def flush() -> Iterator[pa.RecordBatch]:
+            if held and (out := work(pa.Table.from_batches(held).combine_chunks())) is not None:
+                yield out
+            held.clear()
+
         for b in batches:
             if not b.num_rows:
                 continue
-            at = [b.column(c).to_numpy() for c in ("key", "i", "j")]
-            change = np.flatnonzero(np.any([x[1:] != x[:-1] for x in at], axis=0)) + 1
-            cuts = [0, *change.tolist(), b.num_rows]
-            if held and any(held[-1].column(c)[-1].as_py() != b.column(c)[0].as_py() for c in ("key", "i", "j")):
-                if (out := pairs_of(pa.Table.from_batches(held).combine_chunks())) is not None:
-                    yield out
-                held = []
+            at = [b.column(c).to_numpy() for c in CELL]
+            cuts = [0, *(np.flatnonzero(np.any([x[1:] != x[:-1] for x in at], axis=0)) + 1).tolist(), b.num_rows]
             for x, y in zip(cuts, cuts[1:], strict=False):
+                now = tuple(int(c[x]) for c in at)
+                if now != last:
+                    yield from flush()
+                    last = now
                 held.append(b.slice(x, y - x))
-                if y < b.num_rows:
-                    if (out := pairs_of(pa.Table.from_batches(held).combine_chunks())) is not None:
-                        yield out
-                    held = []
-        if held and (out := pairs_of(pa.Table.from_batches(held).combine_chunks())) is not None:
-            yield out
+        yield from flush()
+
+    return cells.repartition(*CELL).sortWithinPartitions(*CELL, "probe", "rep").mapInArrow(run, schema)
+
+
+class Cell:
+    """The pairs of a cell that are to be compared: of different components, likely enough, and not met in an earlier band."""
+
+    def __init__(self, t: pa.Table, regs: np.ndarray, n: np.ndarray, bands: int, rows: int, percent: int):
+        self.rep, self.component, probe = (t.column(c).to_numpy() for c in ("rep", "component", "probe"))
+        self.key, self.regs, self.n, self.percent = t.column("key")[0].as_py(), regs, n, percent
+        self.own, self.other = np.flatnonzero(probe), np.flatnonzero(~probe)
+        self.keys = sketch.bands(regs, bands, rows).view(np.int64)
+
+    def likely(self, p: int) -> tuple[np.ndarray, np.ndarray]:
+        c = self.other[self.component[self.other] != self.component[p]]
+        if len(c):
+            c = c[self.keys[c, (self.keys[c] == self.keys[p]).argmax(axis=1)] == self.key]
+        if not len(c):
+            return c, np.zeros(0)
+        est, ok = _likely(np.broadcast_to(self.regs[p], (len(c), sketch.BUCKETS)), self.regs[c], np.full(len(c), self.n[p]), self.n[c], self.percent)
+        return c[ok], est[ok]
+
+
+def _cross_links(shared: DataFrame, reps: DataFrame, labels: DataFrame, docs: DataFrame, width: int, percent: int, bands: int, rows: int) -> DataFrame:
+    """(a, b) links between different components.
+
+    Sketches alone first tell which members have any likely pair; only their texts are then brought to the cells, where pairs are confirmed on the full
+    sets, likeliest first, until a probe and a component are linked. No pair that is not a link leaves a cell.
+    """
+
+    def takes_part(t: pa.Table) -> pa.RecordBatch | None:
+        cell = Cell(t, _regs(t.column("sketch").combine_chunks()), t.column("n").to_numpy(), bands, rows, percent)
+        use = np.zeros(t.num_rows, bool)
+        for p in cell.own:
+            c, _ = cell.likely(p)
+            use[c] = True
+            use[p] |= len(c) > 0
+        return t.select([*CELL, "probe", "rep", "component"]).filter(pa.array(use)).combine_chunks().to_batches()[0] if use.any() else None
+
+    def confirm(t: pa.Table) -> pa.RecordBatch | None:
+        sets = [shingle_set(x.as_py(), width) for x in t.column("text")]
+        cell = Cell(t, np.array([sketch.registers(u) for u in sets]), np.array([len(u) for u in sets]), bands, rows, percent)
+        found = []
+        for p in cell.own:
+            c, est = cell.likely(p)
+            done = set()
+            for q in c[np.argsort(-est, kind="stable")].tolist():
+                if (to := int(cell.component[q])) not in done:
+                    both = overlap(sets[p], sets[q])
+                    if 100 * both >= percent * (len(sets[p]) + len(sets[q]) - both):
+                        done.add(to)
+                        found.append((int(cell.rep[p]), int(cell.rep[q])))
+        if not found:
+            return None
+        return pa.RecordBatch.from_arrays([pa.array([f[0] for f in found]), pa.array([f[1] for f in found])], names=["a", "b"])
 
-    return cells.mapInArrow(run, "a long, b long, est double").select("a", "b").distinct()
+    cells = _cells(shared, labels).join(reps.select("rep", "n", "sketch"), "rep")
+    part = durable(_by_cell(cells, takes_part, "key long, i int, j int, probe boolean, rep long, component long"), "cells")
+    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), F.col("text").cast("string").alias("text"))
+    return _by_cell(part.join(texts, "rep"), confirm, "a long, b long").distinct()
 
 
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
@@ -189,15 +244,16 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = PERCENT, ban
     every = durable(sketches(docs, width), "sketches")
     reps = durable(every.where("n > 0 and doc_id is not null").groupBy("n", "f1", "f2").agg(F.min("doc_id").alias("rep"), F.first("sketch").alias("sketch")), "classes")
 
-    near = _estimated(_first_pairs(reps, bands, rows), reps, percent)
+    shared = _shared(reps, bands, rows)
+    near = _estimated(_first_pairs(shared), reps, percent)
     best = near.groupBy("a").agg(F.max_by("b", F.struct("est", -F.col("b"))).alias("b"))
-    tried = durable(best.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "pairs")
-    links = durable(_confirmed(tried, reps, docs, width, percent), "links")
+    tried = best.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    links = durable(_confirmed(tried, docs, width, percent), "links")
     found = components(links)
     labels = durable(reps.select("rep").join(found.select(F.col("id").alias("rep"), "component"), "rep", "left").select("rep", F.coalesce("component", "rep").alias("component")), "labelled")
 
-    rest = durable(_cross_pairs(reps, labels, bands, rows, percent).join(tried, ["a", "b"], "left_anti"), "pairs")
-    more = durable(_confirmed(rest, reps, docs, width, percent), "links")
+    more = durable(_cross_links(shared, reps, labels, docs, width, percent, bands, rows), "links")
+    drop_durable(shared)
     if more.limit(1).count():
         final = components(links.unionByName(more))
         labels = reps.select("rep").join(final.select(F.col("id").alias("rep"), "component"), "rep", "left").select("rep", F.coalesce("component", "rep").alias("component"))
