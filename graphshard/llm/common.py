@@ -10,6 +10,7 @@ import tempfile
 import uuid
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -50,6 +51,42 @@ def drop_durable(df: DataFrame) -> None:
         path.getFileSystem(conf).delete(path, True)
 
 
+class IdFilter:
+    """A bitmap of hashed ids of fixed size: tells rows that are surely not among them without a join or a shuffle.
+
+    It is gathered by a bitwise sum over at most ``2 ** (MOST - 6)`` words, so what reaches the driver is bounded; beyond that it
+    only lets more rows through, and what it lets through is still to be joined exactly.
+    """
+
+    LEAST, MOST = 16, 26
+
+    def __init__(self, ids: DataFrame, column: str):
+        ids = ids.select(F.col(column).cast("long").alias("id")).where("id is not null")
+        self.bits = min(self.MOST, max(self.LEAST, (16 * ids.count()).bit_length()))
+        slot = self._slot(F.col("id"))
+        one = F.expr("shiftleft(1L, cast(slot & 63 as int))")
+        got = ids.select(slot.alias("slot")).groupBy(F.shiftright("slot", 6).alias("w")).agg(F.bit_or(one).alias("x")).toArrow()
+        words = np.zeros(1 << (self.bits - 6), np.int64)
+        words[got.column("w").to_numpy()] = got.column("x").to_numpy()
+        self.flags = ids.sparkSession.sparkContext.broadcast(np.packbits(np.unpackbits(words.view(np.uint8), bitorder="little"), bitorder="little"))
+
+    def _slot(self, c: Column) -> Column:
+        return F.pmod(F.xxhash64(c), F.lit(1 << self.bits).cast("long"))
+
+    def rows(self, df: DataFrame, column: str, inside: bool) -> DataFrame:
+        """The rows whose id may be among the ids (inside) or surely is not; rows with a null id count as surely not."""
+        schema, held = df.schema, self.flags
+
+        def run(batches):
+            bits = np.unpackbits(held.value, bitorder="little").view(bool)
+            for b in batches:
+                hit = bits[np.maximum(b.column(b.num_columns - 1).to_numpy(), 0)] & (b.column(b.num_columns - 1).to_numpy() >= 0)
+                yield b.select(range(b.num_columns - 1)).filter(pa.array(hit if inside else ~hit))
+
+        key = df[column].cast("long")
+        return df.select("*", F.when(key.isNull(), F.lit(-1).cast("long")).otherwise(self._slot(key)).alias("__slot")).mapInArrow(run, schema)
+
+
 def remainder(doc_id: str | Column, mod: int = 5) -> Column:
     """crc32 of the id as text, modulo ``mod``; a null id counts as the empty text."""
     c = F.col(doc_id) if isinstance(doc_id, str) else doc_id

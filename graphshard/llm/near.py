@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphshard.llm import sketch
-from graphshard.llm.common import drop_durable, durable, mix, overlap, shingle_set, table
+from graphshard.llm.common import IdFilter, drop_durable, durable, mix, overlap, shingle_set, table
 from graphshard.llm.graph import components
 
 BANDS, ROWS, MARGIN, BLOCK = 25, 5, 4.0, 256
@@ -92,6 +92,12 @@ def _estimated(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     return pairs.join(a, "a").join(b, "b").select("a", "b", "na", "nb", "sa", "sb").mapInArrow(run, "a long, b long, est double")
 
 
+def _texts(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """(id, text) of a few more rows of docs than those with the given ids: what a join on them then has to shuffle."""
+    rows = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text"))
+    return IdFilter(ids, "id").rows(rows, "id", inside=True)
+
+
 def _confirmed(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
     """(a, b) of the pairs that reach the threshold on their full shingle sets, recomputed from the whole texts."""
 
@@ -107,9 +113,10 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> D
                 keep.append(bool(len(u)) and 100 * both >= percent * (len(u) + len(held) - both))
             yield t.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text"))
+    pairs = durable(pairs.select("a", "b"), "pairs")
+    texts = _texts(docs, pairs.select(F.explode(F.array("a", "b")).alias("id")))
     a, b = texts.select(F.col("id").alias("a"), F.col("text").alias("ta")), texts.select(F.col("id").alias("b"), F.col("text").alias("tb"))
-    return pairs.select("a", "b").join(a, "a").join(b, "b").select("a", "b", "ta", "tb").mapInArrow(run, "a long, b long").distinct()
+    return pairs.join(a, "a").join(b, "b").select("a", "b", "ta", "tb").mapInArrow(run, "a long, b long").distinct()
 
 
 def _shared(reps: DataFrame, bands: int, rows: int) -> DataFrame:
@@ -230,8 +237,8 @@ def _cross_links(shared: DataFrame, reps: DataFrame, labels: DataFrame, docs: Da
 
     cells = _cells(shared, labels).join(reps.select("rep", "n", "sketch"), "rep")
     part = durable(_by_cell(cells, takes_part, "key long, i int, j int, probe boolean, rep long, component long"), "cells")
-    texts = docs.select(F.col("doc_id").cast("long").alias("rep"), F.col("text").cast("string").alias("text"))
-    return _by_cell(part.join(texts, "rep"), confirm, "a long, b long").distinct()
+    texts = _texts(docs, part.select(F.col("rep").alias("id")))
+    return _by_cell(part.join(texts.withColumnRenamed("id", "rep"), "rep"), confirm, "a long, b long").distinct()
 
 
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
@@ -266,11 +273,13 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = PERCENT, ban
 def keep_one(docs: DataFrame, width: int = 5, percent: int = PERCENT) -> DataFrame:
     """The rows of ``docs`` without all but the least id of each component; rows that repeat an id go too."""
     found = durable(near_duplicates(docs, width, percent), "near")
-    kept = found.where("kept and doc_id is not null").select(F.col("doc_id").alias("_kept_id"))
-    out = docs.join(kept, docs["doc_id"].cast("long") == kept["_kept_id"], "left_semi")
+    gone = IdFilter(found.where("not kept"), "doc_id")
+    kept = found.where("kept and doc_id is not null").select(F.col("doc_id").alias("_kept_id")).distinct()
+    doubtful = gone.rows(docs, "doc_id", inside=True)
+    out = gone.rows(docs, "doc_id", inside=False).unionByName(doubtful.join(kept, doubtful["doc_id"].cast("long") == kept["_kept_id"], "left_semi"))
     if found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").limit(1).count():
-        out = out.dropDuplicates(["doc_id"])
-    return out.unionByName(docs.where(F.col("doc_id").isNull()))
+        out = out.where("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(out.where("doc_id is null"))
+    return out
 
 
 def op5_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

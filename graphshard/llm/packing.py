@@ -23,7 +23,7 @@ from graphshard.llm import tokens
 from graphshard.llm.common import durable, table
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
-LIMIT, OPEN, CUT_GAP, MERGE = 4096, 64, 64, 32
+LIMIT, OPEN, CUT_GAP, MERGE = 4096, 64, 64, 8
 #: A partition numbers its own windows; leftovers merged later are numbered from here on.
 _BLOCK = 1 << 33
 _MERGED = 1 << 62
