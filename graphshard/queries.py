@@ -1,9 +1,177 @@
-"""Graph queries (being filled)."""
+"""The graph queries by name, and the same in SQL for DuckDB."""
 
+from __future__ import annotations
 
-def queries():
-    return {}
+from collections.abc import Callable
 
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-def oracle_sql():
-    return {}
+from graphshard.functions.rules import POLICIES, Grid
+from graphshard.operators import apps, baseline, measures
+from graphshard.plans import partition as plan
+from graphshard.sources.fixtures import FIXTURES
+
+Query = Callable[[SparkSession, str], DataFrame]
+HUB = {"lexgraph": 100, "copart": 50, "buyer_part": 50, "part_supplier": 20, "user_step": 50, "host_link": 50, "turn_chain": 1, "trade": 10}
+
+
+def placed(spark: SparkSession, sf: str, fixture: str, policy: str, k: int, orientation: str = "out", symmetric: bool = False, **options):
+    g = FIXTURES[fixture](spark, sf)
+    g = plan.reverse(g) if orientation == "in" else g
+    g = plan.symmetrize(g) if symmetric else g
+    p = plan.profile(g)
+    return p, plan.place(p, policy, k, threshold=HUB[fixture], **options)
+
+
+def flagship(spark: SparkSession, sf: str) -> DataFrame:
+    return measures.shard_sizes(placed(spark, sf, "copart", "CVC", 4)[1])
+
+
+# ---- SQL -----------------------------------------------------------------------------------------------------------
+
+_PAIRS = {
+    "copart": "SELECT DISTINCT a.l_partkey AS src, b.l_partkey AS dst FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_linenumber < b.l_linenumber",
+    "buyer_part": "SELECT o_custkey AS src, l_partkey + (SELECT count(*) FROM customer) AS dst, l_quantity AS q FROM orders JOIN lineitem ON o_orderkey = l_orderkey",
+    "part_supplier": "SELECT l_partkey AS src, l_suppkey + (SELECT count(*) FROM part) AS dst FROM lineitem",
+    "user_step": "SELECT user_id AS src, lead(user_id) OVER (PARTITION BY ts::DATE ORDER BY ts, event_id) AS dst FROM events",
+    "trade": "SELECT s_nationkey AS src, c_nationkey AS dst FROM lineitem JOIN supplier ON s_suppkey = l_suppkey JOIN orders ON o_orderkey = l_orderkey JOIN customer ON c_custkey = o_custkey",
+    "lexgraph": "SELECT t[i] AS src, t[i + 1] AS dst FROM (SELECT t, unnest(range(1, len(t))) AS i FROM (SELECT list_filter(regexp_split_to_array(text, '[ \n]+'), lambda x: x <> '') AS t FROM documents))",
+    "host_link": "SELECT regexp_extract(url, '://([^/]+)', 1) AS src, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS dst FROM pages",
+    "turn_chain": "SELECT k AS src, lead(k) OVER (PARTITION BY conv_id ORDER BY turn) AS dst FROM (SELECT DISTINCT conv_id, turn, format('{:012d}-{:06d}', conv_id, turn) AS k FROM conversations)",
+}
+_SIZE = {
+    "copart": "SELECT count(*) FROM part", "buyer_part": "SELECT (SELECT count(*) FROM customer) + (SELECT count(*) FROM part)",
+    "part_supplier": "SELECT (SELECT count(*) FROM part) + (SELECT count(*) FROM supplier)", "user_step": "SELECT max(user_id) + 1 FROM events", "trade": "SELECT count(*) FROM nation",
+}
+
+
+def graph_sql(fixture: str, orientation: str = "out", symmetric: bool = False) -> str:
+    """CTEs ``e`` (src, dst, mult, weight) and ``v`` (id, out_deg, in_deg, first_edge), and ``t`` (n, m)."""
+    w = "sum(q)::DOUBLE" if fixture == "buyer_part" else "NULL::DOUBLE"
+    raw = f"raw AS ({_PAIRS[fixture]}), pairs AS (SELECT src, dst, count(*) AS mult, {w} AS weight FROM raw WHERE src <> dst GROUP BY src, dst)"
+    if fixture in _SIZE:
+        ids = f"size AS (SELECT ({_SIZE[fixture]})::BIGINT AS n), e0 AS (SELECT src::BIGINT AS src, dst::BIGINT AS dst, mult, weight FROM pairs)"
+    else:
+        ids = "nat AS (SELECT key, row_number() OVER (ORDER BY key) - 1 AS id FROM (SELECT src AS key FROM pairs UNION SELECT dst FROM pairs)), size AS (SELECT count(*) AS n FROM nat), e0 AS (SELECT a.id AS src, b.id AS dst, mult, weight FROM pairs JOIN nat a ON a.key = src JOIN nat b ON b.key = dst)"
+    ends = "src, dst" if orientation == "out" else "dst AS src, src AS dst"
+    turned = f"e1 AS (SELECT {ends}, mult, weight FROM e0)"
+    e = "e AS (SELECT src, dst, sum(mult)::BIGINT AS mult, min(weight) AS weight FROM (SELECT src, dst, mult, weight FROM e1 UNION ALL SELECT dst, src, mult, weight FROM e1) GROUP BY 1, 2)" if symmetric else "e AS (SELECT * FROM e1)"
+    v = "o AS (SELECT src AS id, count(*) AS d FROM e GROUP BY 1), i AS (SELECT dst AS id, count(*) AS d FROM e GROUP BY 1), v AS (SELECT id, out_deg, in_deg, (sum(out_deg) OVER (ORDER BY id) - out_deg)::BIGINT AS first_edge FROM (SELECT r.id, coalesce(o.d, 0) AS out_deg, coalesce(i.d, 0) AS in_deg FROM (SELECT unnest(range((SELECT n FROM size))) AS id) r LEFT JOIN o USING (id) LEFT JOIN i USING (id))), t AS (SELECT n, (SELECT count(*) FROM e) AS m FROM size)"
+    return ", ".join([raw, ids, turned, e, v])
+
+
+_MASTER_SQL = {"block_nodes": "id // ((n + {k} - 1) // {k})", "block_edges": "first_edge // ((m + {k}) // {k})", "hash_nodes": "id % {k}"}
+
+
+def place_sql(fixture: str, policy: str, k: int, **options) -> str:
+    rule, edge = POLICIES[policy]
+    g = Grid.auto(k)
+    owner = {"by_source": "ms", "by_degree": f"CASE WHEN deg > {HUB[fixture]} THEN md ELSE ms END", "by_grid": f"(ms // {g.cols}) * {g.cols} + md % {g.cols}", "checkerboard": f"(ms // {g.cols}) * {g.cols} + md // {g.rows}"}[edge.__name__]
+    return f"""{graph_sql(fixture, **options)},
+ms AS (SELECT id, ({_MASTER_SQL[rule].format(k=k)})::INTEGER AS shard, out_deg, ({_MASTER_SQL["block_edges"].format(k=k)})::INTEGER AS reader FROM v, t),
+eo AS (SELECT src, dst, mult, weight, reader, ({owner})::INTEGER AS owner, ms AS m_src, md AS m_dst FROM (
+  SELECT src, dst, mult, weight, a.reader, a.shard AS ms, b.shard AS md, a.out_deg AS deg FROM e JOIN ms a ON a.id = src JOIN ms b ON b.id = dst)),
+px AS (SELECT shard, id, bool_or(mm) AS is_master, sum(a)::BIGINT AS local_out, sum(b)::BIGINT AS local_in FROM (
+  SELECT owner AS shard, src AS id, 1 AS a, 0 AS b, false AS mm FROM eo UNION ALL SELECT owner, dst, 0, 1, false FROM eo UNION ALL SELECT shard, id, 0, 0, true FROM ms) GROUP BY 1, 2),
+sz AS (SELECT s.shard, coalesce(edges, 0)::BIGINT AS edges, coalesce(proxies, 0)::BIGINT AS proxies, coalesce(masters, 0)::BIGINT AS masters FROM (SELECT unnest(range({k}))::INTEGER AS shard) s
+  LEFT JOIN (SELECT owner AS shard, count(*) AS edges FROM eo GROUP BY 1) USING (shard) LEFT JOIN (SELECT shard, count(*) AS proxies, count(*) FILTER (is_master) AS masters FROM px GROUP BY 1) USING (shard))"""
+
+
+QUALITY_SQL = "SELECT round(a.r, 6) AS replication, round(a.nb, 6) AS node_balance, round(a.eb, 6) AS edge_balance, round(c.cut, 6) AS cut, round(c.moved, 6) AS moved FROM (SELECT sum(proxies) / any_value(n) AS r, max(proxies) / avg(proxies) AS nb, max(edges) / avg(edges) AS eb FROM sz, t) a, (SELECT avg((m_src <> m_dst)::INTEGER) AS cut, avg((owner <> reader)::INTEGER) AS moved FROM eo) c"
+
+
+def traffic_sql(k: int) -> str:
+    return f"""SELECT p.reader, p.shard, (CASE WHEN coalesce(records, 0) > 0 THEN 8 * sources ELSE 1 END + CASE WHEN coalesce(mirrors, 0) > 0 THEN 8 * mirrors ELSE 1 END)::BIGINT AS assign_bytes,
+ coalesce(build, 0)::BIGINT AS build_bytes, coalesce(records, 0)::BIGINT AS messages_0, ceil(coalesce(build, 0) / 8388608)::BIGINT AS messages_8388608
+FROM (SELECT a.i::INTEGER AS reader, b.i::INTEGER AS shard FROM (SELECT unnest(range({k})) AS i) a, (SELECT unnest(range({k})) AS i) b WHERE a.i <> b.i) p
+LEFT JOIN (SELECT reader, owner AS shard, sum(8 + 8 * c) AS build, count(*) AS records FROM (SELECT reader, owner, src, count(*) AS c FROM eo GROUP BY 1, 2, 3) GROUP BY 1, 2) s USING (reader, shard)
+LEFT JOIN (SELECT reader, owner AS shard, count(DISTINCT dst) AS mirrors FROM eo WHERE owner <> m_dst GROUP BY 1, 2) q USING (reader, shard)
+LEFT JOIN (SELECT reader, count(DISTINCT src) AS sources FROM eo GROUP BY 1) o USING (reader)"""
+
+
+def pagerank_sql(fixture: str, rounds: int) -> str:
+    ctes = [graph_sql(fixture), "r0 AS (SELECT id, out_deg, 1.0::DOUBLE / n AS value FROM v, t)"]
+    for i in range(rounds):
+        ctes.append(f"r{i + 1} AS (SELECT r.id, r.out_deg, 0.15::DOUBLE / n + 0.85 * coalesce(s, 0) AS value FROM t, r{i} r LEFT JOIN (SELECT dst AS id, sum(value / out_deg) AS s FROM e JOIN r{i} ON id = src GROUP BY 1) USING (id))")
+    return f"WITH {', '.join(ctes)} SELECT id, round(value, 8) AS value FROM r{rounds}"
+
+
+def least_sql(fixture: str, start: str, add: str, rounds: int, symmetric: bool = False) -> str:
+    """Least-value propagation unrolled by levels; SQL's own recursion would keep every path."""
+    e = graph_sql(fixture, symmetric=symmetric)
+    ctes = [e, f"x0 AS MATERIALIZED ({start})"]
+    for i in range(rounds):
+        ctes.append(f"x{i + 1} AS MATERIALIZED (SELECT id, min(value) AS value FROM (SELECT id, value FROM x{i} UNION ALL SELECT dst, value + {add} FROM x{i} JOIN e ON src = id) GROUP BY 1)")
+    return f"WITH {', '.join(ctes)} SELECT v.id, x.value FROM v LEFT JOIN x{rounds} x USING (id)"
+
+
+# ---- the catalogue ---------------------------------------------------------------------------------------------------
+
+PURE = [p for p, (rule, _) in POLICIES.items() if not rule.startswith("affinity")]
+SCORED = ["FEC", "GVC", "SVC", "AEC", "AHC", "ACC"]
+
+
+def _catalogue() -> tuple[dict[str, Query], dict[str, str]]:
+    q: dict[str, Query] = {}
+    s: dict[str, str] = {}
+
+    def add(name: str, query: Query, sql: str | None = None) -> None:
+        q[name] = query
+        if sql:
+            s[name] = sql
+
+    for f in FIXTURES:
+        add(f"g_{f}", lambda spark, sf, f=f: FIXTURES[f](spark, sf).edges.select("src", "dst", "mult"), f"WITH {graph_sql(f)} SELECT src, dst, {'1::BIGINT AS mult' if f == 'copart' else 'mult'} FROM e")
+        add(f"profile_{f}", lambda spark, sf, f=f: measures.graph_properties(plan.profile(FIXTURES[f](spark, sf))), f"WITH {graph_sql(f)} SELECT count(*) AS n, sum(out_deg)::BIGINT AS m, max(out_deg) AS max_out, max(in_deg) AS max_in, round(sum(out_deg) / count(*), 6) AS avg_deg FROM v")
+        add(f"first_edge_{f}", lambda spark, sf, f=f: plan.profile(FIXTURES[f](spark, sf)).vertices.select("id", "out_deg", "in_deg", "first_edge"), f"WITH {graph_sql(f)} SELECT id, out_deg, in_deg, first_edge FROM v")
+    for p in PURE:
+        for f, k, way in (("copart", 4, "out"), ("copart", 16, "out"), ("part_supplier", 4, "in"), ("lexgraph", 16, "out")):
+            tag = f"{p}_{f}_k{k}" + ("_in" if way == "in" else "")
+            sql = "WITH " + place_sql(f, p, k, orientation=way)
+
+            def at(spark, sf, f=f, p=p, k=k, way=way):
+                return placed(spark, sf, f, p, k, way)[1]
+
+            if f != "lexgraph":
+                add(f"owners_{tag}", lambda spark, sf, at=at: at(spark, sf).edge_owner.select("src", "dst", "owner"), f"{sql} SELECT src, dst, owner FROM eo")
+            if p in ("EEC", "HVC", "CVC", "NEC", "NCC", "BVC") and (f, k) != ("copart", 4):
+                add(f"quality_{tag}", lambda spark, sf, at=at: measures.quality(at(spark, sf)), f"{sql} {QUALITY_SQL}")
+            if p in ("HVC", "CVC") and k == 16:
+                add(f"traffic_{tag}", lambda spark, sf, at=at: measures.traffic(at(spark, sf)), f"{sql} {traffic_sql(k)}")
+                add(f"partners_{tag}", lambda spark, sf, at=at: measures.partners(at(spark, sf)), f"{sql} SELECT reader, count(DISTINCT owner) AS partners FROM eo WHERE owner <> reader GROUP BY 1")
+            if p in ("EEC", "HVC", "CVC") and f == "copart" and k == 4:
+                add(f"shards_{tag}", lambda spark, sf, at=at: measures.shard_sizes(at(spark, sf)), f"{sql} SELECT * FROM sz")
+                add(f"proxies_{tag}", lambda spark, sf, at=at: plan.proxies(at(spark, sf)), f"{sql} SELECT * FROM px")
+                add(f"sync_{tag}", lambda spark, sf, at=at: measures.sync_volume(at(spark, sf)), f"{sql} SELECT count(*) FILTER (local_in > 0) AS reduce, count(*) FILTER (local_out > 0) AS refresh FROM px WHERE NOT is_master")
+                for layout, near, far in (("csr", "src", "dst"), ("csc", "dst", "src")):
+                    add(f"{layout}_{tag}", lambda spark, sf, at=at, layout=layout: plan.adjacency(at(spark, sf), layout).select("shard", "id", F.concat_ws(",", F.col("nbrs").cast("array<string>")).alias("nbrs")), f"{sql} SELECT owner AS shard, {near} AS id, string_agg({far}::VARCHAR, ',' ORDER BY {far}) AS nbrs FROM eo GROUP BY 1, 2")
+    for p in SCORED:
+        for rounds in (1, 10):
+            add(f"masters_{p}_copart_k4_r{rounds}", lambda spark, sf, p=p, rounds=rounds: placed(spark, sf, "copart", p, 4, rounds=rounds)[1].masters)
+        add(f"quality_{p}_copart_k4_r10", lambda spark, sf, p=p: measures.quality(placed(spark, sf, "copart", p, 4, rounds=10)[1]))
+    for way in (True, False):
+        add(f"lp_{'balanced' if way else 'free'}_copart_k4", lambda spark, sf, way=way: baseline.offline_lp(plan.profile(FIXTURES["copart"](spark, sf)), 4, 4, balance=way))
+
+    def on(policy: str, f: str, app, symmetric: bool = False) -> Query:
+        def run(spark: SparkSession, sf: str) -> DataFrame:
+            p, x = placed(spark, sf, f, policy, 4, symmetric=symmetric)
+            return app(x, p)
+
+        return run
+
+    for p in ("EEC", "HVC", "CVC"):
+        source = "SELECT id, 0::DOUBLE AS value FROM (SELECT id FROM v ORDER BY out_deg DESC, id LIMIT 1)"
+        add(f"bfs_{p}_copart", on(p, "copart", apps.bfs), least_sql("copart", source, "1", 8))
+        add(f"sssp_{p}_copart", on(p, "copart", apps.sssp), least_sql("copart", source, "coalesce(weight, 1 + (src * 7 + dst * 13) % 10)", 24))
+        add(f"cc_{p}_turn_chain", on(p, "turn_chain", apps.cc, True), least_sql("turn_chain", "SELECT id, id AS value FROM v", "0", 24, True))
+        add(f"pagerank_{p}_copart", on(p, "copart", lambda x, g: apps.pagerank(x, g, 5, 0.0).select("id", F.round("value", 8).alias("value"))), pagerank_sql("copart", 5))
+    return q, s
+
+
+def queries() -> dict[str, Query]:
+    return _catalogue()[0]
+
+
+def oracle_sql() -> dict[str, str]:
+    return _catalogue()[1]
