@@ -10,9 +10,11 @@ No gold label is read. Null and empty texts get the votes of an empty text. An e
 from __future__ import annotations
 
 import math
+import unicodedata
 import zlib
 from collections import Counter
 from collections.abc import Iterator
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -25,7 +27,26 @@ from graphshard.llm.common import durable, table
 MAX_DOCS, BITS, EPOCHS = 6_000, 16, 8
 ABSTAIN, BAD, GOOD = 0, 1, 2
 RESULT = "doc_id long, score double, predicted int, votes string, posterior double"
-_UPPER, _LETTER, _MARK = regex.compile(r"\p{Lu}"), regex.compile(r"\p{L}"), regex.compile(r"[^\p{L}\p{N}\s]")
+_LETTER = regex.compile(r"\p{L}")
+
+
+@cache
+def _kinds() -> np.ndarray:
+    """For every code point of the basic plane: 1 letter, 3 upper-case letter, 4 neither letter, digit nor white space. Others count as letters."""
+    out = np.zeros(65536, np.uint8)
+    for i in range(65536):
+        c = chr(i)
+        k = unicodedata.category(c)
+        out[i] = (3 if k == "Lu" else 1) if k[0] == "L" else 0 if k[0] == "N" or c.isspace() else 4
+    return out
+
+
+def character_counts(text: str) -> tuple[int, int, int]:
+    """Letters, upper-case letters, and marks of a text."""
+    points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+    n = np.bincount(_kinds()[np.minimum(points, 65535)], minlength=5)
+    beyond = int((points > 65535).sum())
+    return int(n[1] + n[3]) + beyond, int(n[3]), int(n[4]) - (beyond if _kinds()[65535] == 4 else 0)
 
 
 def _vote(x: float, bad: float, good: float = -1.0) -> int:
@@ -37,19 +58,19 @@ def votes(text: str | None) -> tuple[int, ...]:
     t = text or ""
     ws = t.split()
     n = len(ws)
-    letters, chars = len(_LETTER.findall(t)), len(t)
-    marks = len(_MARK.findall(t))
+    chars = len(t)
     if not n:
         return (BAD, *[ABSTAIN] * 7)
+    letters, upper, marks = character_counts(t)
     c = Counter(ws)
     lines = [x for x in t.split("\n") if x.strip()]
     ends = sum(1 for w in ws if w[-1] in ".!?")
     return (
         _vote(marks / chars, 0.085),
-        _vote(len(_UPPER.findall(t)) / max(1, letters), 0.4),
+        _vote(upper / max(1, letters), 0.4),
         _vote(sum(a == b for a, b in zip(ws, ws[1:], strict=False)) / n, 0.15),
         _vote(1 - len(c) / n, 0.9),
-        _vote(sum(not _LETTER.search(w) for w in ws) / n, 0.12),
+        _vote(sum(1 for w in ws if not w[0].isalpha() and not _LETTER.search(w)) / n, 0.12),
         _vote(1 - len(set(lines)) / len(lines), 0.3) if len(lines) > 2 else ABSTAIN,
         _vote(abs(ends / n - 0.15), 0.35, 0.12) if n >= 20 else ABSTAIN,
         _vote(sum(w[-1] in "!%*&$#@" for w in ws) / n, 0.1),
@@ -98,15 +119,15 @@ class LabelModel:
 
 
 def _shape(w: str) -> str:
-    return "".join("A" if c.isupper() else "a" if c.isalpha() else "0" if c.isdigit() else c for c in w)[-4:]
+    return "".join("A" if c.isupper() else "a" if c.isalpha() else "0" if c.isdigit() else c for c in w[-4:])
 
 
 class Slots(dict):
-    """word -> its two hashed features: itself, and its shape."""
+    """word -> its two hashed features in one number: itself above, its shape below."""
 
-    def __missing__(self, w: str) -> tuple[int, int]:
+    def __missing__(self, w: str) -> int:
         mask = (1 << BITS) - 1
-        v = (zlib.crc32(w.lower().encode("utf-8", "surrogatepass")) & mask, zlib.crc32(b"s" + _shape(w).encode("utf-8", "surrogatepass")) & mask)
+        v = (zlib.crc32(w.lower().encode("utf-8", "surrogatepass")) & mask) << BITS | zlib.crc32(b"s" + _shape(w).encode("utf-8", "surrogatepass")) & mask
         if len(self) < 400_000:
             self[w] = v
         return v
@@ -120,7 +141,8 @@ def features(text: str | None) -> tuple[np.ndarray, np.ndarray]:
     ws = (text or "").split()
     if not ws:
         return np.zeros(1, np.int64), np.ones(1)
-    at = np.fromiter((s for w in ws for s in _SLOTS[w]), np.int64, 2 * len(ws))
+    both = np.fromiter(map(_SLOTS.__getitem__, ws), np.int64, len(ws))
+    at = np.concatenate([both >> BITS, both & ((1 << BITS) - 1)])
     again = sum(a == b for a, b in zip(ws, ws[1:], strict=False))
     ids, n = np.unique(np.concatenate([at, np.ones(again, np.int64)]), return_counts=True)
     return ids, n / math.sqrt(float((n * n).sum()))
