@@ -65,11 +65,13 @@ def checkerboard(ms: Column, md: Column, deg: Column, t: Totals, threshold: int)
 
 
 MASTERS = {"block_nodes": block_nodes, "block_edges": block_edges, "hash_nodes": hash_nodes}
-#: name -> (master rule, edge rule). Scored masters come from ``operators.rounds``.
+#: name -> (master rule, edge rule). Scored masters come from ``operators.rounds``, edge rules that are named from ``operators.edges``.
 POLICIES = {
     "EEC": ("block_edges", by_source), "HVC": ("block_edges", by_degree), "CVC": ("block_edges", by_grid),
     "NEC": ("block_nodes", by_source), "NHC": ("block_nodes", by_degree), "NCC": ("block_nodes", by_grid),
     "FEC": ("affinity_load", by_source), "GVC": ("affinity_load", by_degree), "SVC": ("affinity_load", by_grid),
     "AEC": ("affinity", by_source), "AHC": ("affinity", by_degree), "ACC": ("affinity", by_grid),
     "BVC": ("block_edges", checkerboard), "HEC": ("hash_nodes", by_source), "HGC": ("hash_nodes", by_grid),
+    "JVC": ("block_edges", "jagged"), "DBH": ("block_edges", "degree_hash"), "REC": ("block_edges", "random_edge"), "LLC": ("block_edges", "least_loaded"),
+    "GRC": ("block_edges", "greedy"), "HDC": ("block_edges", "high_degree_first"), "LEC": ("ldg", by_source),
 }

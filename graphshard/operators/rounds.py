@@ -27,7 +27,7 @@ class Kernel:
     def __init__(self, n: int, m: int, k: int, load: bool, threshold: int, gamma: float, alpha: float | None, increment: str):
         self.k, self.load, self.threshold, self.gamma = k, load, threshold, gamma
         self.alpha = default_alpha(n, m, k, gamma) if alpha is None else alpha
-        self.mu, self.increment = n / max(1, m), increment
+        self.mu, self.increment, self.most = n / max(1, m), increment, max(1, -(-n // k))
 
     def choose(self, votes: np.ndarray, nodes: np.ndarray, edges: np.ndarray, degree: int) -> int:
         """Picks a shard and charges it (in place)."""
@@ -39,6 +39,17 @@ class Kernel:
         return best
 
 
+class Capacity(Kernel):
+    """Votes times the share of a shard's capacity that is left; ties go to the smaller shard, then to the lower one."""
+
+    def choose(self, votes: np.ndarray, nodes: np.ndarray, edges: np.ndarray, degree: int) -> int:
+        score = np.round(votes * (1 - nodes / self.most), 9)
+        best = int(np.lexsort((np.arange(self.k), nodes, -score))[0])
+        nodes[best] += 1
+        edges[best] += degree
+        return best
+
+
 def schedule(p: Profile, readers: int, rounds: int) -> DataFrame:
     t = Totals(p.n, p.m, readers)
     w = Window.partitionBy("reader")
@@ -68,10 +79,10 @@ def _reader_pass(kernel: Kernel, seen, k: int):
     return work
 
 
-def assign(p: Profile, k: int, load: bool = True, readers: int | None = None, rounds: int = 10, threshold: int = 1000, gamma: float = 1.5, alpha: float | None = None, increment: str = "degree") -> DataFrame:
-    """(id, shard) by neighbour affinity; ``load``: balance nodes and edges, and settle hubs by edge blocks."""
+def assign(p: Profile, k: int, load: bool = True, readers: int | None = None, rounds: int = 10, threshold: int = 1000, gamma: float = 1.5, alpha: float | None = None, increment: str = "degree", capacity: bool = False) -> DataFrame:
+    """(id, shard) by neighbour affinity; ``load``: balance nodes and edges, and settle hubs by edge blocks; ``capacity``: votes weighted by room left."""
     spark = p.vertices.sparkSession
-    kernel = Kernel(p.n, p.m, k, load, threshold, gamma, alpha, increment)
+    kernel = (Capacity if capacity else Kernel)(p.n, p.m, k, load, threshold, gamma, alpha, increment)
     plan = durable(schedule(p, readers or k, rounds).withColumn("hub", F.when(F.lit(load) & (F.col("out_deg") > threshold), block_edges(F.col("first_edge"), Totals(p.n, p.m, k)))), "schedule")
     far = plan.select(F.col("id").alias("dst"), F.col("reader").alias("r2"), F.col("round").alias("t2"))
     near = plan.where("hub is null").select(F.col("id").alias("src"), "reader", "round")

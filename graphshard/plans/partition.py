@@ -56,7 +56,7 @@ def masters(p: Profile, rule: str, k: int, **options) -> DataFrame:
         return p.vertices.select("id", MASTERS[rule](F.col("first_edge" if rule == "block_edges" else "id"), t).alias("shard"))
     from graphshard.operators.rounds import assign
 
-    return assign(p, k, load=rule == "affinity_load", **options)
+    return assign(p, k, load=rule == "affinity_load", capacity=rule == "ldg", **options)
 
 
 def place(p: Profile, policy: str, k: int, threshold: int = 1000, given: DataFrame | None = None, **options) -> Placed:
@@ -64,11 +64,17 @@ def place(p: Profile, policy: str, k: int, threshold: int = 1000, given: DataFra
     rule, edge_rule = POLICIES[policy]
     t = Totals(p.n, p.m, k)
     ms = given if given is not None else masters(p, rule, k, **({"threshold": threshold} | options if rule == "affinity_load" else options))
-    here = p.vertices.join(ms, "id").select("id", "out_deg", "shard", MASTERS["block_edges"](F.col("first_edge"), t).alias("reader"))
-    a = here.select(F.col("id").alias("src"), F.col("shard").alias("m_src"), F.col("out_deg").alias("deg"), "reader")
-    e = p.edges.join(a, "src").join(ms.select(F.col("id").alias("dst"), F.col("shard").alias("m_dst")), "dst")
-    owner = edge_rule(F.col("m_src"), F.col("m_dst"), F.col("deg"), t, threshold)
-    return Placed(ms, e.select("src", "dst", "mult", "weight", "reader", owner.alias("owner"), "m_dst"), t)
+    total = (F.col("out_deg") + F.col("in_deg")).alias("total")
+    here = p.vertices.join(ms, "id").select("id", "out_deg", total, "shard", MASTERS["block_edges"](F.col("first_edge"), t).alias("reader"))
+    a = here.select(F.col("id").alias("src"), F.col("shard").alias("m_src"), F.col("out_deg").alias("deg"), F.col("total").alias("total_src"), "reader")
+    e = p.edges.join(a, "src").join(here.select(F.col("id").alias("dst"), F.col("shard").alias("m_dst"), F.col("total").alias("total_dst")), "dst")
+    if isinstance(edge_rule, str):
+        from graphshard.operators.edges import OWNERS
+
+        e = OWNERS[edge_rule](e, t, **options)
+    else:
+        e = e.withColumn("owner", edge_rule(F.col("m_src"), F.col("m_dst"), F.col("deg"), t, threshold))
+    return Placed(ms, e.select("src", "dst", "mult", "weight", "reader", "owner", "m_dst"), t)
 
 
 def edge_counts(x: Placed) -> DataFrame:

@@ -67,11 +67,15 @@ _MASTER_SQL = {"block_nodes": "id // ((n + {k} - 1) // {k})", "block_edges": "fi
 def place_sql(fixture: str, policy: str, k: int, **options) -> str:
     rule, edge = POLICIES[policy]
     g = Grid.auto(k)
-    owner = {"by_source": "ms", "by_degree": f"CASE WHEN deg > {HUB[fixture]} THEN md ELSE ms END", "by_grid": f"(ms // {g.cols}) * {g.cols} + md % {g.cols}", "checkerboard": f"(ms // {g.cols}) * {g.cols} + md // {g.rows}"}[edge.__name__]
+    owner = {"by_source": "ms", "by_degree": f"CASE WHEN deg > {HUB[fixture]} THEN md ELSE ms END", "by_grid": f"(ms // {g.cols}) * {g.cols} + md % {g.cols}", "checkerboard": f"(ms // {g.cols}) * {g.cols} + md // {g.rows}",
+        "random_edge": f"(src * 1000003 + dst) % {k}", "degree_hash": f"(CASE WHEN td < ts THEN dst ELSE src END) % {k}",
+        "jagged": f"(ms // {g.cols}) * {g.cols} + ((count(*) OVER (PARTITION BY ms // {g.cols} ORDER BY dst RANGE UNBOUNDED PRECEDING) - count(*) OVER (PARTITION BY ms // {g.cols}, dst)) * {g.cols}) // count(*) OVER (PARTITION BY ms // {g.cols})",
+        "least_loaded": f"(row_number() OVER (PARTITION BY reader ORDER BY src, dst) - 1) % {k}",
+    }[edge if isinstance(edge, str) else edge.__name__]  # the least loaded in a single round
     return f"""{graph_sql(fixture, **options)},
-ms AS (SELECT id, ({_MASTER_SQL[rule].format(k=k)})::INTEGER AS shard, out_deg, ({_MASTER_SQL["block_edges"].format(k=k)})::INTEGER AS reader FROM v, t),
+ms AS (SELECT id, ({_MASTER_SQL[rule].format(k=k)})::INTEGER AS shard, out_deg, out_deg + in_deg AS total, ({_MASTER_SQL["block_edges"].format(k=k)})::INTEGER AS reader FROM v, t),
 eo AS (SELECT src, dst, mult, weight, reader, ({owner})::INTEGER AS owner, ms AS m_src, md AS m_dst FROM (
-  SELECT src, dst, mult, weight, a.reader, a.shard AS ms, b.shard AS md, a.out_deg AS deg FROM e JOIN ms a ON a.id = src JOIN ms b ON b.id = dst)),
+  SELECT src, dst, mult, weight, a.reader, a.shard AS ms, b.shard AS md, a.out_deg AS deg, a.total AS ts, b.total AS td FROM e JOIN ms a ON a.id = src JOIN ms b ON b.id = dst)),
 px AS (SELECT shard, id, bool_or(mm) AS is_master, sum(a)::BIGINT AS local_out, sum(b)::BIGINT AS local_in FROM (
   SELECT owner AS shard, src AS id, 1 AS a, 0 AS b, false AS mm FROM eo UNION ALL SELECT owner, dst, 0, 1, false FROM eo UNION ALL SELECT shard, id, 0, 0, true FROM ms) GROUP BY 1, 2),
 sz AS (SELECT s.shard, coalesce(edges, 0)::BIGINT AS edges, coalesce(proxies, 0)::BIGINT AS proxies, coalesce(masters, 0)::BIGINT AS masters FROM (SELECT unnest(range({k}))::INTEGER AS shard) s
@@ -108,8 +112,10 @@ def least_sql(fixture: str, start: str, add: str, rounds: int, symmetric: bool =
 
 # ---- the catalogue ---------------------------------------------------------------------------------------------------
 
-PURE = [p for p, (rule, _) in POLICIES.items() if not rule.startswith("affinity")]
-SCORED = ["FEC", "GVC", "SVC", "AEC", "AHC", "ACC"]
+PURE = [p for p, (rule, edge) in POLICIES.items() if rule in _MASTER_SQL and callable(edge)]
+BY_TABLE = ["JVC", "DBH", "REC", "LLC"]
+BY_HISTORY = ["LLC", "GRC", "HDC"]
+SCORED = ["FEC", "GVC", "SVC", "AEC", "AHC", "ACC", "LEC"]
 
 
 def _catalogue() -> tuple[dict[str, Query], dict[str, str]]:
@@ -146,6 +152,15 @@ def _catalogue() -> tuple[dict[str, Query], dict[str, str]]:
                 add(f"sync_{tag}", lambda spark, sf, at=at: measures.sync_volume(at(spark, sf)), f"{sql} SELECT count(*) FILTER (local_in > 0) AS reduce, count(*) FILTER (local_out > 0) AS refresh FROM px WHERE NOT is_master")
                 for layout, near, far in (("csr", "src", "dst"), ("csc", "dst", "src")):
                     add(f"{layout}_{tag}", lambda spark, sf, at=at, layout=layout: plan.adjacency(at(spark, sf), layout).select("shard", "id", F.concat_ws(",", F.col("nbrs").cast("array<string>")).alias("nbrs")), f"{sql} SELECT owner AS shard, {near} AS id, string_agg({far}::VARCHAR, ',' ORDER BY {far}) AS nbrs FROM eo GROUP BY 1, 2")
+    for p in BY_TABLE:
+        for f, k in (("copart", 4), ("copart", 16), ("lexgraph", 16)):
+            sql = "WITH " + place_sql(f, p, k)
+            if f == "copart":
+                add(f"owners_{p}_{f}_k{k}", lambda spark, sf, f=f, p=p, k=k: placed(spark, sf, f, p, k, rounds=1)[1].edge_owner.select("src", "dst", "owner"), f"{sql} SELECT src, dst, owner FROM eo")
+            add(f"quality_{p}_{f}_k{k}", lambda spark, sf, f=f, p=p, k=k: measures.quality(placed(spark, sf, f, p, k, rounds=1)[1]), f"{sql} {QUALITY_SQL}")
+    for p in BY_HISTORY:
+        add(f"owners_{p}_copart_k4_r10", lambda spark, sf, p=p: placed(spark, sf, "copart", p, 4, rounds=10)[1].edge_owner.select("src", "dst", "owner"))
+        add(f"quality_{p}_copart_k4_r10", lambda spark, sf, p=p: measures.quality(placed(spark, sf, "copart", p, 4, rounds=10)[1]))
     for p in SCORED:
         for rounds in (1, 10):
             add(f"masters_{p}_copart_k4_r{rounds}", lambda spark, sf, p=p, rounds=rounds: placed(spark, sf, "copart", p, 4, rounds=rounds)[1].masters)
