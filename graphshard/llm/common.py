@@ -68,23 +68,23 @@ class IdFilter:
         got = ids.select(slot.alias("slot")).groupBy(F.shiftright("slot", 6).alias("w")).agg(F.bit_or(one).alias("x")).toArrow()
         words = np.zeros(1 << (self.bits - 6), np.int64)
         words[got.column("w").to_numpy()] = got.column("x").to_numpy()
-        self.flags = ids.sparkSession.sparkContext.broadcast(np.packbits(np.unpackbits(words.view(np.uint8), bitorder="little"), bitorder="little"))
+        self.flags = ids.sparkSession.sparkContext.broadcast(words.view(np.uint8))
 
     def _slot(self, c: Column) -> Column:
         return F.pmod(F.xxhash64(c), F.lit(1 << self.bits).cast("long"))
 
     def rows(self, df: DataFrame, column: str, inside: bool) -> DataFrame:
         """The rows whose id may be among the ids (inside) or surely is not; rows with a null id count as surely not."""
-        schema, held = df.schema, self.flags
+        held = self.flags
 
-        def run(batches):
-            bits = np.unpackbits(held.value, bitorder="little").view(bool)
-            for b in batches:
-                hit = bits[np.maximum(b.column(b.num_columns - 1).to_numpy(), 0)] & (b.column(b.num_columns - 1).to_numpy() >= 0)
-                yield b.select(range(b.num_columns - 1)).filter(pa.array(hit if inside else ~hit))
+        def among(slot: pa.Array) -> pa.Array:
+            s = slot.to_numpy(zero_copy_only=False)
+            at = np.maximum(s, 0)
+            return pa.array((s >= 0) & ((held.value[at >> 3] >> (at & 7).astype(np.uint8)) & 1).astype(bool))
 
         key = df[column].cast("long")
-        return df.select("*", F.when(key.isNull(), F.lit(-1).cast("long")).otherwise(self._slot(key)).alias("__slot")).mapInArrow(run, schema)
+        hit = F.arrow_udf(among, "boolean")(F.when(key.isNull(), F.lit(-1).cast("long")).otherwise(self._slot(key)))  # only the slot leaves the JVM
+        return df.where(hit if inside else ~hit)
 
 
 def remainder(doc_id: str | Column, mod: int = 5) -> Column:
