@@ -19,7 +19,7 @@ U64 = np.uint64
 _ODD = U64(0x9E3779B97F4A7C15)
 _M1, _M2 = U64(0xBF58476D1CE4E5B9), U64(0x94D049BB133111EB)
 #: Entries a worker keeps of any word cache before it starts afresh.
-CACHE_WORDS = 400_000
+CACHE_WORDS = 100_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphshard.llm.common import remainder, table
+from graphshard.llm.common import CACHE_WORDS, remainder, table
 
 RESULT = "doc_id long, held_out boolean, score double, predicted int, n_segments int, best_start int, best_end int, best_score double, p_value double"
 MAX_DOCS, STEM, DRIFT, ALPHA, CUT = 6_000, 4, 0.7, 4.0, 0.01
@@ -49,7 +49,7 @@ class Weights(dict):
         if w is None:
             w = self.stem.get(bare.decode("utf-8", "ignore")[:STEM], 0.0) if bare else 0.0
         w -= DRIFT
-        if len(self) < 400_000:
+        if len(self) < CACHE_WORDS:
             self[token] = w
         return w
 
