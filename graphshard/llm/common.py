@@ -20,6 +20,8 @@ _ODD = U64(0x9E3779B97F4A7C15)
 _M1, _M2 = U64(0xBF58476D1CE4E5B9), U64(0x94D049BB133111EB)
 #: Entries a worker keeps of any word cache before it starts afresh.
 CACHE_WORDS = 100_000
+#: Rows of an Arrow batch while a durable table is written: whole texts make wide rows, and a task holds several copies of a batch.
+ARROW_ROWS, BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", 1_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -38,7 +40,13 @@ def durable(df: DataFrame, label: str) -> DataFrame:
     """Writes ``df`` as Parquet under the shared folder and reads it again: its lineage ends there, and a lost
     executor costs only a re-read."""
     path = f"{shared_dir(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    conf, held = df.sparkSession.conf, df.sparkSession.conf.get(ARROW_ROWS)
+    try:
+        if not 0 < int(held) <= BATCH_ROWS:
+            conf.set(ARROW_ROWS, str(BATCH_ROWS))
+        df.write.parquet(path)
+    finally:
+        conf.set(ARROW_ROWS, held)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
