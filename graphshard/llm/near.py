@@ -93,9 +93,12 @@ def _estimated(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
 
 
 def _texts(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """(id, text) of a few more rows of docs than those with the given ids: what a join on them then has to shuffle."""
+    """(id, text) of a few more rows of docs than those with the given ids: what a join on them then has to shuffle.
+
+    Written once, so that the filter's Python workers are not alive beside those of the stage that reads the texts.
+    """
     rows = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text"))
-    return IdFilter(ids, "id").rows(rows, "id", inside=True)
+    return durable(IdFilter(ids, "id").rows(rows, "id", inside=True), "texts")
 
 
 def _confirmed(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
