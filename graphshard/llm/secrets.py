@@ -5,10 +5,12 @@ Two layers report spans (code points, end exclusive):
 * base patterns - ``assign`` (a sensitive word, ``:`` or ``=``, a literal), ``access`` (cloud access key ids) and
   ``hex`` (long lower-case hexadecimal runs);
 * ``lexed`` - the text is read as source or configuration: statements ``name = literal`` / ``name: literal`` (also
-  ``:=``, ``=>``, ``export``, JSON and YAML keys, XML attributes) become name-literal pairs; a name that stands for an earlier literal is
-  replaced by it (constants propagate, also through ``+`` and adjacent literals); each literal gets a score from how
-  sensitive the name is that it ends up in and from its own shape, and scores of ``threshold`` or more are reported
-  where the literal stands.
+  ``:=``, ``=>``, ``export``, JSON and YAML keys, XML attributes, ``name: type = literal``, subscripts) become name-literal pairs; a name that
+  stands for an earlier literal is replaced by it (constants propagate, also through ``+``, across lines, and adjacent literals); each
+  literal gets a score from how sensitive the name is that it ends up in and from its own shape, and scores of ``threshold`` or more are
+  reported where the literal stands. Names, blanks, literals and the number of pieces have no limit: a quoted literal ends at its own
+  quote, escapes kept, and the inside of a value that is not reported is read for pairs as well. Parts of a concatenation are kept as a
+  graph with character counts, so that the work stays in proportion to the text.
 
 Null and empty texts have no spans; every text is read whole. Repeated rows are scanned once each.
 """
@@ -43,9 +45,20 @@ SENSITIVE = {"password": 1.0, "passwd": 1.0, "pwd": 0.9, "passphrase": 1.0, "sec
 #: Words that make a name harmless although it holds a sensitive word.
 HARMLESS = {"count", "length", "size", "limit", "max", "min", "num", "type", "name", "field", "label", "public", "file", "path", "url", "id", "hint", "policy"}
 _PLACEHOLDER = re.compile(r"(?i)^(x+|\*+|\.+|none|null|true|false|changeme|example|your[_-].*|<.*>|\$\{.*\}|%.*%|test|todo|undefined)$")
-_STATEMENT = re.compile(r"""(?<![\w$])["']?(?P<name>[A-Za-z_$][\w$.\-]{0,80})["']?[ \t]{0,8}(?P<op>:=|=>|=(?!=)|:(?![:/]))[ \t]{0,8}""")
-_VALUE = re.compile(r"""(?P<q>["'`])(?P<lit>[^"'`\n]{1,400})(?P=q)|(?P<name>[A-Za-z_$][\w$.]{0,80})(?![\w$.\-/+=])|(?P<bare>[^\s"'`,;(){}\[\]<>]{6,400})""")
-_JOIN = re.compile(r"[ \t]{0,8}\+?[ \t]{0,8}(?=[\"'`A-Za-z_$])")
+#: ``run`` is the name with what leads up to it; only whole runs are tried and nothing is given back, so a search is linear.
+_STATEMENT = re.compile(r"""(?<![\w$.\-])(?P<run>[\w$.\-]++)\\?["']?(?P<sub>(?:\[[^\[\]\n]*+\])*+)(?:[?!](?=:))?[ \t]*+(?P<op>:=|=>|=(?!=)|:(?![:/]))[ \t]*+""")
+_START = re.compile(r"(?<![\w$])[A-Za-z_$]")
+_KEY = re.compile(r"""\[[ \t]*+\\?["']([^"'\[\]]++)["'][ \t]*+\]$""")
+_TYPE = re.compile(r"""(?P<open>[\[(<])|(?P<close>[\])>])|(?P<inner>,|"[^"\n]*+"|'[^'\n]*+')|(?:'\w++|::|[\w$.&*?|]|[ \t])++""")
+_QUOTED_TYPE = re.compile(r"""(?:"[\w$.\[\], |]++"|'[\w$.\[\], |]++')[ \t]*+=(?![=>])[ \t]*+""")
+_LITERAL = re.compile(r"""[bBrRuUfF]{0,2}(?:"{3}(?P<a>(?:[^"\\]|\\.|"(?!""))*+)"{3}|'{3}(?P<b>(?:[^'\\]|\\.|'(?!''))*+)'{3}|"(?P<c>(?:[^"\\\n]|\\.)*+)"|'(?P<d>(?:[^'\\\n]|\\.)*+)'|`(?P<e>(?:[^`\\]|\\.)*+)`|(?P<q>["'])(?P<f>(?:(?!(?P=q))[^\n])*+)(?P=q))""", re.S)
+_NAME = re.compile(r"[A-Za-z_$][\w$.]*+")
+_BARE = re.compile(r"""[^\s"'`,;(){}\[\]<>]++""")
+_BARE_LEAST = 6
+_PLUS = re.compile(r"""(?:\s|\\\r?\n)*+\+(?:\s|\\\r?\n)*+(?=["'`A-Za-z_$])""")
+_NEXT = re.compile(r"""[ \t]*+(?:\\\r?\n[ \t]*+)*+(?=["'`])""")
+_NEXT_IN_BRACKETS = re.compile(r"""\s*+(?=["'`])""")
+_FRAME = re.compile(r"-----(?:BEGIN|END)[A-Z ]*+-----")
 _WORDS = re.compile(r"[A-Z]+(?![a-z])|[A-Z]?[a-z]+|\d+")
 
 
@@ -68,51 +81,156 @@ def name_score(name: str) -> float:
     return best * (0.3 if parts and parts[-1] in HARMLESS else 1.0)
 
 
+class Part:
+    """A literal at ``a`` to ``b``, or the concatenation of ``parts``, with what its score needs."""
+
+    def __init__(self, text: str, a: int = 0, b: int = 0, counts: Counter | None = None):
+        self.a, self.b, self.parts, self.n = a, b, (), b - a
+        self.counts = Counter(text[a:b]) if counts is None else counts
+        self.head, self.last = text[a : min(b, a + 10)], text[b - 1 : b]
+        self.spaces = self.counts[" "]
+        if self.spaces > 1:  # the frame of a key block is not prose
+            self.spaces -= sum(m.count(" ") for m in _FRAME.findall(text, a, b))
+
+    @classmethod
+    def joined(cls, parts: list[Part]) -> Part:
+        if len(parts) == 1:
+            return parts[0]
+        new = cls("")
+        new.parts = tuple(parts)
+        for p in parts:
+            new.counts.update(p.counts)
+            new.n, new.head, new.last, new.spaces = new.n + p.n, (new.head + p.head)[:10] if new.n < 10 else new.head, p.last, new.spaces + p.spaces
+        return new
+
+    def placeholder(self) -> bool:
+        if self.n <= 10:
+            return bool(_PLACEHOLDER.match(self.head))
+        if len(self.counts) <= 2 and "".join(self.counts).lower() in ("x", "xx", "*", "."):
+            return True
+        ends = self.head[0] == "<" and self.last == ">" or self.head[:2] == "${" and self.last == "}" or self.head[0] == self.last == "%"
+        return "\n" not in self.counts and (ends or self.head[:5].lower() in ("your_", "your-"))
+
+    def score(self) -> float:
+        """How much it looks like a generated value: entropy, mixed classes, length; 0 for placeholders."""
+        n = self.n
+        if n < 6 or self.spaces > 1 or self.placeholder():
+            return 0.0
+        entropy = -sum(c / n * math.log2(c / n) for c in self.counts.values() if c)
+        kinds = "".join(k for k, c in self.counts.items() if c)
+        classes = sum(bool(re.search(p, kinds)) for p in ("[a-z]", "[A-Z]", r"\d", r"[^\w\s]"))
+        return min(1.0, 0.12 * entropy + 0.12 * classes + 0.01 * min(n, 24))
+
+
 def literal_score(lit: str) -> float:
-    """How much a literal looks like a generated value: entropy, mixed classes, length; 0 for placeholders."""
-    n = len(lit)
-    if n < 6 or _PLACEHOLDER.match(lit) or lit.count(" ") > 1:
-        return 0.0
-    entropy = -sum(c / n * math.log2(c / n) for c in Counter(lit).values())
-    classes = sum(bool(re.search(p, lit)) for p in ("[a-z]", "[A-Z]", r"\d", r"[^\w\s]"))
-    return min(1.0, 0.12 * entropy + 0.12 * classes + 0.01 * min(n, 24))
+    return Part(lit, 0, len(lit)).score()
+
+
+def _after_type(text: str, pos: int) -> int | None:
+    """Where the value starts in ``type = value``, or None where no such type stands at ``pos``."""
+    if m := _QUOTED_TYPE.match(text, pos):
+        return m.end()
+    depth, at = 0, pos
+    while m := _TYPE.match(text, at):
+        if m["inner"] and not depth:
+            return None
+        depth += bool(m["open"]) - bool(m["close"])
+        if depth < 0:
+            return None
+        at = m.end()
+    if at == pos or depth or text[at : at + 1] != "=" or text[at + 1 : at + 2] in ("=", ">"):
+        return None
+    spaced = text[at - 1] in " \t"
+    at += 1
+    while text[at : at + 1] in (" ", "\t"):
+        at += 1
+    return at if spaced or _LITERAL.match(text, at) else None
+
+
+class _Reader:
+    """The pairs of one text."""
+
+    def __init__(self, text: str):
+        self.text, self.known = text, {}
+        self.bare_end, self.bare_at, self.bare_counts = 0, 0, Counter()
+
+    def bare(self, pos: int) -> Part | None:
+        """The unquoted value at ``pos``; the values inside an earlier one end with it, and their counts are what is left of its counts."""
+        if pos >= self.bare_end:
+            m = _BARE.match(self.text, pos)
+            if not m:
+                return None
+            self.bare_end, self.bare_at, self.bare_counts = m.end(), pos, Counter(m[0])
+        else:
+            self.bare_counts.subtract(self.text[self.bare_at : pos])
+            self.bare_counts, self.bare_at = +self.bare_counts, pos
+        return Part(self.text, pos, self.bare_end, Counter(self.bare_counts)) if self.bare_end - pos >= _BARE_LEAST else None
+
+    def value(self, pos: int) -> tuple[list[Part], int]:
+        """The literals of the expression at ``pos`` and where it ends."""
+        text, parts = self.text, []
+        follow = _NEXT
+        if text[pos : pos + 1] == "(":
+            follow = _NEXT_IN_BRACKETS
+            pos = follow.match(text, pos + 1).end() if follow.match(text, pos + 1) else pos
+        while True:
+            quoted = _LITERAL.match(text, pos)
+            if quoted:
+                a, b = quoted.span(next(k for k in "abcdef" if quoted[k] is not None))
+                if b > a:
+                    parts.append(Part(text, a, b))
+                pos = quoted.end()
+            elif (name := _NAME.match(text, pos)) and (text[name.end() : name.end() + 1] not in tuple("-/+=") or (plus := _PLUS.match(text, name.end())) and (text[plus.end()] in "\"'`" or name[0] in self.known)):
+                pos = name.end()
+                if name[0] in self.known:
+                    parts.append(self.known[name[0]])
+                elif not parts and not ((plus := _PLUS.match(text, pos)) and text[plus.end()] in "\"'`"):
+                    if len(name[0]) >= _BARE_LEAST:
+                        parts.append(Part(text, *name.span()))
+                    break
+            elif part := self.bare(pos):
+                parts.append(part)
+                pos = part.b
+            else:
+                break
+            j = _PLUS.match(text, pos) or (follow.match(text, pos) if quoted else None)
+            if not j:
+                break
+            pos = j.end()
+        return parts, pos
 
 
 def lexed_spans(text: str, threshold: float = THRESHOLD) -> list[tuple[int, int, int]]:
     """Literals whose target name and shape score ``threshold`` or more together."""
     if "=" not in text and ":" not in text:
         return []
-    known: dict[str, list[tuple[int, int]]] = {}
-    found: set[tuple[int, int, int]] = set()
-    at = 0
+    reader, hits, at = _Reader(text), [], 0
     while m := _STATEMENT.search(text, at):
-        name, at = m["name"], m.end()
-        pieces: list[tuple[int, int]] = []
-        pos = m.end()
-        while v := _VALUE.match(text, pos):
-            if v["lit"]:
-                pieces.append(v.span("lit"))
-            elif v["name"] is not None:
-                if v["name"] not in known:
-                    if not pieces and len(v["name"]) >= 6:
-                        pieces.append(v.span("name"))
-                    break
-                pieces += known[v["name"]]
-            else:
-                pieces.append(v.span("bare"))
-            pos = v.end()
-            j = _JOIN.match(text, pos)
-            if not j or "+" not in j[0] and not (v["lit"] and text[j.end() : j.end() + 1] in "\"'`"):
-                break
-            pos = j.end()
-        if not pieces:
+        at = pos = m.end()
+        start = _START.search(m["run"])
+        key = _KEY.search(m["sub"])
+        name = m["run"][start.start() :] if start else ""
+        name = f"{name}.{key[1]}" if key else name
+        if not name:
+            continue
+        if m["op"] == ":" and (typed := _after_type(text, pos)) is not None:
+            pos = typed
+        parts, pos = reader.value(pos)
+        if not parts:
             continue
-        at = max(at, pos)
-        pieces = pieces[:16]
-        known[name] = pieces
+        whole = reader.known[name] = Part.joined(parts)
         how = name_score(name)
-        if how and how * literal_score("".join(text[a:b] for a, b in pieces)) ** 0.5 >= threshold:
-            found.update((a, 3, b) for a, b in pieces)
+        if how >= threshold and how * whole.score() ** 0.5 >= threshold:
+            hits.append(whole)
+            at = max(at, pos)
+    found, seen = set(), set()
+    while hits:
+        part = hits.pop()
+        if id(part) not in seen:
+            seen.add(id(part))
+            hits += part.parts
+            if not part.parts:
+                found.add((part.a, 3, part.b))
     return sorted(found)
 
 
