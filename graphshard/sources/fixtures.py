@@ -61,10 +61,14 @@ def part_supplier(spark: SparkSession, sf_dir: str) -> Graph:
 
 
 def user_step(spark: SparkSession, sf_dir: str) -> Graph:
-    """Each user's page of events follows the one before it in time; days are the units, so no global window is needed."""
+    """Each user's page of events follows the one before it in time. Days are sorted apart, and the last event of a day is followed by the first of
+    the next day that has any, so only one row a day is in a window of the whole table."""
     ev = table(spark, sf_dir, "events").select(F.col("user_id").alias("src"), "ts", "event_id", F.to_date("ts").alias("day"))
     w = Window.partitionBy("day").orderBy("ts", "event_id")
-    steps = ev.withColumn("dst", F.lead("src").over(w)).where("dst is not null")
+    order = F.struct("ts", "event_id")
+    days = ev.groupBy("day").agg(F.max_by("src", order).alias("src"), F.min_by("src", order).alias("first"))
+    across = days.select("src", F.lead("first").over(Window.orderBy("day")).alias("dst"))
+    steps = ev.select("src", F.lead("src").over(w).alias("dst")).unionByName(across).where("dst is not null")
     n = int(table(spark, sf_dir, "events").agg(F.max("user_id")).first()[0] or 0) + 1
     return Graph(merged(steps.select("src", "dst")), n)
 
