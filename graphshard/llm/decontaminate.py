@@ -5,8 +5,8 @@ has a bounded similarity to some window however long the document is. MinHash ba
 probability of at most ``MISS``; each is then verified by exact shingle containment in the whole document.
 A window that holds no shingle of any item of its class can share no minimum with one and is passed over.
 
-Words are runs of letters and digits of the lower-cased text, shingles five of them. Items of fewer words are too short to be
-evidence and are not searched. Null and empty texts contain nothing; equal items are reported each; repeated rows each.
+Words are runs of letters and digits of the lower-cased text, shingles five of them. An item of one to four words is one
+shingle, its whole sequence, and is looked up among the runs of as many words of every document. Null and empty texts contain nothing; equal items are reported each; repeated rows each.
 Items are searched in blocks of about ``BLOCK_ITEMS``, one scan of the documents a block, so what is broadcast is bounded.
 """
 
@@ -30,17 +30,29 @@ _FILTER_BITS = 22
 RESULT = "doc_id long, item_id long, shared long, item_shingles long"
 
 
-def hashes(text: str | None) -> np.ndarray:
-    """Shingle hashes in text order; none for fewer than WIDTH words."""
-    ws = _WORD.findall(text.lower()) if text else []
-    return shingle_hashes(word_hashes(ws), WIDTH) if len(ws) >= WIDTH else np.zeros(0, U64)
+def text_words(text: str | None) -> np.ndarray:
+    """Word hashes in text order."""
+    return word_hashes(_WORD.findall(text.lower()) if text else [])
+
+
+def runs(h: np.ndarray, width: int = WIDTH) -> np.ndarray:
+    """Shingle hashes in text order; none for fewer than ``width`` words."""
+    return shingle_hashes(h, width) if len(h) >= width else np.zeros(0, U64)
 
 
 class Index:
-    """The items of a block: their sets, the shingles of each class and the items behind each band key."""
+    """The items of a block: their sets, the shingles of each class and the items behind each band key; ``short`` has the items of
+    fewer than WIDTH words, by number of words and hash."""
 
     def __init__(self, items: list[tuple[int, str | None]], percent: int, miss: float):
-        sets = [(i, u) for i, t in items if len(u := np.unique(hashes(t)))]
+        texts = [(i, text_words(t)) for i, t in items]
+        self.short: dict[int, dict[int, list[int]]] = defaultdict(lambda: defaultdict(list))
+        for i, h in texts:
+            if 0 < len(h) < WIDTH:
+                self.short[len(h)][int(runs(h, len(h))[0])].append(i)
+        self.short = {w: dict(by) for w, by in self.short.items()}
+        self.short_keys = {w: np.sort(np.fromiter(by, U64, len(by))) for w, by in self.short.items()}
+        sets = [(i, u) for i, h in texts if len(u := np.unique(runs(h)))]
         self.percent, self.ids, self.sets = percent, [i for i, _ in sets], [u for _, u in sets]
         by = defaultdict(list)
         for k, u in enumerate(self.sets):
@@ -85,13 +97,15 @@ class Index:
 
     def contained(self, text: str | None) -> list[tuple[int, int, int]]:
         """(item_id, shared, item shingles) of each item contained in a text."""
-        h = hashes(text)
+        ws = text_words(text)
+        found = [(i, 1, 1) for w, keys in self.short_keys.items() for g in np.intersect1d(runs(ws, w), keys).tolist() for i in self.short[w][g]]
+        h = runs(ws)
         cand = self.candidates(h)
         if not cand:
-            return []
+            return found
         u = np.unique(h)
         both = [(k, overlap(self.sets[k], u)) for k in sorted(cand)]
-        return [(self.ids[k], n, len(self.sets[k])) for k, n in both if 100 * n >= self.percent * len(self.sets[k])]
+        return found + [(self.ids[k], n, len(self.sets[k])) for k, n in both if 100 * n >= self.percent * len(self.sets[k])]
 
 
 def _blocks(items: DataFrame, percent: int, miss: float) -> Iterator[Index]:
