@@ -1,4 +1,4 @@
-"""What the corpus operators share: reading, words, shingle hashes and durable intermediate tables.
+"""What the corpus operators share: reading, words, shingle hashes, and giving memory back between tasks.
 
 Words are defined on bytes: ASCII letters are lower-cased and words are maximal runs of anything
 but space and 0x09-0x0D, so that Python, the JVM and SQL agree on them in every language.
@@ -6,8 +6,9 @@ but space and 0x09-0x0D, so that Python, the JVM and SQL agree on them in every
 
 from __future__ import annotations
 
-import tempfile
-import uuid
+import ctypes
+import gc
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -15,48 +16,71 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from graphshard.plans.storage import drop_durable, durable, shared_dir  # noqa: F401
+
 U64 = np.uint64
 _ODD = U64(0x9E3779B97F4A7C15)
 _M1, _M2 = U64(0xBF58476D1CE4E5B9), U64(0x94D049BB133111EB)
 #: Entries a worker keeps of any word cache before it starts afresh.
 CACHE_WORDS = 100_000
-#: Rows of an Arrow batch while a durable table is written: whole texts make wide rows, and a task holds several copies of a batch.
-ARROW_ROWS, BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", 1_000
+
+Batches = Iterator[pa.RecordBatch]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; a temporary one only where that is unset (local tests)."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        found = f"file://{tempfile.gettempdir()}/graphshard-shared"
-    return found.rstrip("/")
+#: Caches of this worker that ``release`` empties.
+_CACHES: list[dict] = []
+
 
+def remembered(cache: dict) -> dict:
+    """Registers a cache that a worker holds only while a partition lasts."""
+    _CACHES.append(cache)
+    return cache
 
-def durable(df: DataFrame, label: str) -> DataFrame:
-    """Writes ``df`` as Parquet under the shared folder and reads it again: its lineage ends there, and a lost
-    executor costs only a re-read."""
-    path = f"{shared_dir(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
-    conf, held = df.sparkSession.conf, df.sparkSession.conf.get(ARROW_ROWS)
+
+def release() -> None:
+    """Empties the caches and gives freed memory back to the system: workers are reused, and what one stage leaves the next one pays for."""
+    for c in _CACHES:
+        c.clear()
+    gc.collect()
+    pa.default_memory_pool().release_unused()
     try:
-        if not 0 < int(held) <= BATCH_ROWS:
-            conf.set(ARROW_ROWS, str(BATCH_ROWS))
-        df.write.parquet(path)
-    finally:
-        conf.set(ARROW_ROWS, held)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # only glibc has it
+        pass
+
+
+def freed(run: Callable[[Batches], Batches]) -> Callable[[Batches], Batches]:
+    """A partition function that releases its worker's caches when the partition ends."""
+
+    def work(batches: Batches) -> Batches:
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return work
+
+
+class HashIndex:
+    """Positions of 64-bit hashes in a sorted array without repeats."""
+
+    def __init__(self, hashes: np.ndarray):
+        self.hashes = hashes
+
+    def find(self, wanted: np.ndarray) -> np.ndarray:
+        """The position of each wanted hash, -1 where it is not there."""
+        if not len(self.hashes):
+            return np.full(len(wanted), -1)
+        at = np.minimum(np.searchsorted(self.hashes, wanted), len(self.hashes) - 1)
+        return np.where(self.hashes[at] == wanted, at, -1)
 
 
-def drop_durable(df: DataFrame) -> None:
-    """Removes the files of a durable table that nothing will read again."""
-    jvm = df.sparkSession._jvm
-    conf = df.sparkSession._jsc.hadoopConfiguration()
-    for parent in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
-        path = jvm.org.apache.hadoop.fs.Path(parent)
-        path.getFileSystem(conf).delete(path, True)
+def hashes_of(items: Iterable[bytes | str]) -> np.ndarray:
+    return np.fromiter(map(xxhash.xxh3_64_intdigest, items), U64)
 
 
 class IdFilter:
@@ -122,7 +146,7 @@ class WordHashes(dict):
         return h
 
 
-_HASHES = WordHashes()
+_HASHES = remembered(WordHashes())
 
 
 def word_hashes(ws: list[bytes]) -> np.ndarray:

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphshard.llm import tokens
-from graphshard.llm.common import durable, table
+from graphshard.llm.common import durable, freed, table
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 LIMIT, OPEN, CUT_GAP, MERGE = 4096, 64, 64, 8
@@ -142,7 +142,7 @@ def pack(docs: DataFrame, limit: int = LIMIT, open_windows: int = OPEN, cut_gap:
         yield from pack_partition(batches, TaskContext.get().partitionId(), limit, open_windows, cut_gap, tokenizer, end_id)
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    placed = durable(rows.mapInArrow(run, f"{PIECES}, done boolean"), "packing")
+    placed = durable(rows.mapInArrow(freed(run), f"{PIECES}, done boolean"), "packing")
     left = placed.where("not done").withColumn("grp", F.expr(f"cast(shiftright(sequence_id, 33) div {merge_parts} as int)"))
     merged = left.groupBy("grp").applyInPandas(lambda pdf: merge_leftovers(pdf, limit), PIECES)
     return placed.where("done").drop("done").unionByName(merged)

@@ -1,24 +1,31 @@
 """Token ids of a public vocabulary, as little-endian 32-bit bytes.
 
-Text of plain Latin letters is tokenised chunk by chunk (a chunk: no white space inside): the vocabulary's rules never
-reach across white space, so each distinct chunk is encoded once and remembered. Any text with other characters, or
-with the spelling of a special token, is encoded whole by the library.
+Where a vocabulary folds case, drops white space and splits words as ``FOLDS`` says, its rules never reach across white space, so text of plain
+Latin letters is tokenised chunk by chunk (a chunk: no white space inside) and each distinct chunk is encoded once while it is remembered. Any other
+vocabulary, and any text with other characters or with the spelling of a special token, is encoded whole by the library.
 """
 
 from __future__ import annotations
 
+import json
 import os
 from collections.abc import Callable
-from functools import cache
 
 import numpy as np
 import regex
 
+from graphshard.llm.common import remembered
+
 WORD_BPE = "word_bpe_49k.json"
+# What a vocabulary's file must say for chunks to be independent.
+FOLDS = {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]}
+SPLIT = "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"
+SPLITS = {"type": "Sequence", "pretokenizers": [{"type": "Split", "pattern": {"Regex": SPLIT}, "behavior": "Removed", "invert": True}, {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False}]}
 #: Anything outside white space, printable ASCII and the composed Latin letters, where folding and white space need care.
 _UNSAFE = regex.compile(r"[^\x09-\x0d\x20-\x7e\xa1-ɏ]|<\|")
-_PARTS = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+")
-CHUNKS = 600_000
+_PARTS = regex.compile(SPLIT)
+#: Remembered chunks and their parts, about 200 bytes each; a worker gives them back when its partition ends.
+CHUNKS, PARTS = 60_000, 100_000
 
 
 def place(name: str) -> str:
@@ -37,33 +44,40 @@ def _byte_letters() -> str:
     return "".join(chr(b if b in prints else next(rest)) for b in range(256))
 
 
-class Chunked:
-    """Both caches keep what they learn first - the frequent words come early - and stop growing at CHUNKS entries."""
+class Whole:
+    """Every text by the library."""
 
     def __init__(self, name: str):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.lib = Tokenizer.from_file(place(name))
+
+    def __call__(self, text: str) -> bytes:
+        return np.asarray(self.lib.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+
+
+class Chunked(Whole):
+    """Both caches keep what they learn first - the frequent words come early - and stop growing when full."""
+
+    def __init__(self, name: str):
+        super().__init__(name)
         self.ids = [i.to_bytes(4, "little") for i in range(self.lib.get_vocab_size())]
         self.letters = _byte_letters()
         self.parts: dict[str, bytes] = {}
         self.chunks: dict[str, bytes] = {}
 
-    def whole(self, text: str) -> bytes:
-        return np.asarray(self.lib.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-
     def part(self, p: str) -> bytes:
         if (known := self.parts.get(p)) is None:
             spelled = p.encode().decode("latin-1").translate(self.letters)
             known = b"".join([self.ids[t.id] for t in self.lib.model.tokenize(spelled)])
-            if len(self.parts) < CHUNKS:
+            if len(self.parts) < PARTS:
                 self.parts[p] = known
         return known
 
     def __call__(self, text: str) -> bytes:
         if _UNSAFE.search(text):
-            return self.whole(text)
+            return super().__call__(text)
         found, have = text.split(), self.chunks
         try:
             return b"".join(map(have.__getitem__, found))
@@ -75,6 +89,14 @@ class Chunked:
         return b"".join([have[c] if c in have else new[c] for c in found])
 
 
-@cache
+_ENCODERS: dict[str, Callable[[str], bytes]] = remembered({})
+
+
 def encoder(name: str) -> Callable[[str], bytes]:
-    return Chunked(name)
+    """The encoder of a vocabulary, kept by a worker while its partition lasts."""
+    if name not in _ENCODERS:
+        with open(place(name), encoding="utf-8") as f:
+            said = json.load(f)
+        chunked = said.get("normalizer") == FOLDS and said.get("pre_tokenizer") == SPLITS and said["model"].get("end_of_word_suffix") == "</w>"
+        _ENCODERS[name] = (Chunked if chunked else Whole)(name)
+    return _ENCODERS[name]

@@ -1,35 +1,35 @@
 """Toxic passages as maximum-scoring segments.
 
 Each token has a log-odds weight: how much likelier it is in toxic than in other labelled text. Both rates have
-Dirichlet priors of ``ALPHA`` pseudo-counts, divided between the classes as the word's spelling stem (its first
+Dirichlet priors of ``alpha`` pseudo-counts, divided between the classes as the word's spelling stem (its first
 ``STEM`` letters) is, which in turn starts from no difference; so an unseen word falls back on its stem, an unseen
 stem on nothing. With a drift taken off every token, random text scores below zero and the maximal segments of a text - found in one linear
 scan - are its suspicious passages. The best segment of clean text of n tokens follows an extreme-value law; its
 parameters, fitted on the labelled clean texts, turn a segment's score into its chance in clean text. A text's score
-joins the chances of its significant segments, calibrated on the labelled rows.
+joins the chances of its significant segments, calibrated on the labelled rows. Prior and drift are those of ``PRIORS`` and ``DRIFTS`` that explain
+best the labels of the half of the sample whose words the weights have not seen.
 
-Learning uses at most ``max_docs`` labelled rows per label (the least hashes of their ids); everything else covers all rows.
-Null and empty texts get the score of a text without segments. Labels other than 0 or 1 are not learned from. Without rows
-of both labels every score is 0. Repeated rows are scored once each.
+Learning uses at most ``max_docs`` labelled rows per label (the least hashes of their ids), every word of them; everything else covers all rows.
+Null and empty texts get the score of a text without segments. Labels other than 0 or 1, and ids labelled both ways, are not learned from. Without rows
+of both labels every score is 0. Repeated rows are scored once each. Work and memory grow in proportion to a text's length.
 """
 
 from __future__ import annotations
 
 import math
 from collections import Counter
-from collections.abc import Iterator
+from itertools import product
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphshard.llm.common import CACHE_WORDS, remainder, table
+from graphshard.llm.common import CACHE_WORDS, Batches, HashIndex, drop_durable, durable, freed, hashes_of, remainder, remembered, table
 
 RESULT = "doc_id long, held_out boolean, score double, predicted int, n_segments int, best_start int, best_end int, best_score double, p_value double"
-MAX_DOCS, STEM, DRIFT, ALPHA, CUT = 6_000, 4, 0.7, 4.0, 0.01
-#: Bounds of the model that is sent to the executors, whatever the sample holds.
-MAX_WORDS, MAX_STEMS, LEAST = 150_000, 100_000, 3
+MAX_DOCS, STEM, CUT = 6_000, 4, 0.01
+PRIORS, DRIFTS = (4.0, 16.0, 64.0), (1.0, 2.0, 3.0)
 _STRIP = b".,;:!?\"'()[]{}*%&$#@-_/\\<>|~`^+="
 
 
@@ -37,64 +37,84 @@ def tokens(text: str | None) -> list[bytes]:
     return text.lower().encode("utf-8", "surrogatepass").split() if text else []
 
 
-class Weights(dict):
-    """token -> drifted log-odds, kept once computed; plain tables of words and stems behind it are bounded by the sample."""
+def stem(bare: bytes) -> bytes:
+    return bare.decode("utf-8", "ignore")[:STEM].encode()
 
-    def __init__(self, word: dict[bytes, float], stem: dict[str, float]):
-        self.word, self.stem = word, stem
 
-    def __missing__(self, token: bytes) -> float:
-        bare = token.strip(_STRIP)
-        w = self.word.get(bare)
-        if w is None:
-            w = self.stem.get(bare.decode("utf-8", "ignore")[:STEM], 0.0) if bare else 0.0
-        w -= DRIFT
-        if len(self) < CACHE_WORDS:
-            self[token] = w
-        return w
+class Words:
+    """Tokens of a text as rows of the vocabulary: words first, then stems, then one row for what is neither."""
 
+    #: token -> row, for one vocabulary at a time; a worker keeps it while its partition lasts.
+    _ROWS: dict[tuple, dict[bytes, int]] = remembered({})
 
-def stem(bare: bytes) -> str:
-    return bare.decode("utf-8", "ignore")[:STEM]
+    def __init__(self, words: np.ndarray, stems: np.ndarray):
+        self.words, self.stems, self.other = HashIndex(words), HashIndex(stems), len(words) + len(stems)
 
+    def _look_up(self, found: list[bytes]) -> list[int]:
+        bare = [t.strip(_STRIP) for t in found]
+        row = self.words.find(hashes_of(bare))
+        new = np.flatnonzero(row < 0)
+        by_stem = self.stems.find(hashes_of(stem(bare[i]) for i in new))
+        row[new] = np.where(by_stem < 0, self.other, by_stem + len(self.words.hashes))
+        return row.tolist()
 
-def log_odds(toxic: dict[bytes, int], clean: dict[bytes, int], stems: dict[str, list[int]]) -> tuple[dict[bytes, float], dict[str, float]]:
-    """Weights of words and of stems from token counts of both labels (``stems``: [clean, toxic] by stem)."""
-    nt, nc = max(1, sum(x[1] for x in stems.values())), max(1, sum(x[0] for x in stems.values()))
-    share = {s: ((t / nt + ALPHA / (nt + nc)) / (t / nt + c / nc + 2 * ALPHA / (nt + nc))) for s, (c, t) in stems.items()}
-    stem_w = {s: math.log((t + ALPHA * nt / (nt + nc)) / nt) - math.log((c + ALPHA * nc / (nt + nc)) / nc) for s, (c, t) in stems.items()}
-    word_w = {}
-    for w in toxic.keys() | clean.keys():
-        r = share.get(stem(w), 0.5)
-        a, b = r * nt / (r * nt + (1 - r) * nc), (1 - r) * nc / (r * nt + (1 - r) * nc)
-        word_w[w] = math.log((toxic.get(w, 0) + ALPHA * a) / nt) - math.log((clean.get(w, 0) + ALPHA * b) / nc)
-    return word_w, stem_w
+    def rows(self, text: str | None) -> np.ndarray:
+        found = tokens(text)
+        have = self._ROWS.setdefault((id(self),), {})
+        try:
+            return np.fromiter(map(have.__getitem__, found), np.int64, len(found))
+        except KeyError:
+            new = list(set(found).difference(have))
+        if len(have) + len(new) > CACHE_WORDS:
+            have.clear()
+            new = list(set(found))
+        have.update(zip(new, self._look_up(new), strict=True))
+        return np.fromiter(map(have.__getitem__, found), np.int64, len(found))
+
+
+def log_odds(clean: np.ndarray, toxic: np.ndarray, stem_of: np.ndarray, stems: int, alpha: float) -> np.ndarray:
+    """Weights of words, of stems, and of anything else (0), from token counts of both labels; ``stem_of``: the stem of each word."""
+    nt, nc = max(1.0, toxic.sum()), max(1.0, clean.sum())
+    t, c = np.bincount(stem_of, toxic, stems), np.bincount(stem_of, clean, stems)
+    even = alpha / (nt + nc)
+    share = ((t / nt + even) / (t / nt + c / nc + 2 * even))[stem_of]
+    a = share * nt / (share * nt + (1 - share) * nc)
+    word = np.log((toxic + alpha * a) / nt) - np.log((clean + alpha * (1 - a)) / nc)
+    by_stem = np.log((t + even * nt) / nt) - np.log((c + even * nc) / nc)
+    return np.concatenate([word, by_stem, [0.0]]).astype(np.float32)
 
 
 def segments(w: np.ndarray) -> list[tuple[float, int, int]]:
     """All maximal-scoring segments (score, start, end) of a row of weights, in one scan.
 
-    Runs between positive weights count as one step, so the scan is over positive weights only.
+    Runs between positive weights count as one step. Each kept segment links to the nearest earlier one with a lower left total, so that a
+    search skips all others; what a search passes is never passed again, and the scan is linear.
     """
     up = np.flatnonzero(w > 0)
     if not len(up):
         return []
-    total = np.concatenate(([0.0], np.cumsum(w)))
-    # Each: running total before it, after it, first and last position. Invariant: of two kept, the later one's left
-    # total never lies above an earlier right total that it could be joined with.
-    kept: list[list] = []
-    for i in up.tolist():
-        left, right, a = float(total[i]), float(total[i + 1]), i
-        while True:
-            j = len(kept) - 1
-            while j >= 0 and kept[j][0] >= left:
-                j -= 1
-            if j < 0 or kept[j][1] >= right:
-                break
-            left, a = kept[j][0], kept[j][2]
-            del kept[j:]
-        kept.append([left, right, a, i])
-    return [(r - lo, a, b + 1) for lo, r, a, b in kept]
+    total = np.concatenate(([0.0], np.cumsum(w, dtype=np.float64)))
+    lows, highs = total[up].tolist(), total[up + 1].tolist()
+    # Of each kept segment: total before it, total after it, first and last position, and its link.
+    left: list[float] = []
+    right: list[float] = []
+    first: list[int] = []
+    last: list[int] = []
+    link: list[int] = []
+    for i, lo, hi in zip(up.tolist(), lows, highs, strict=True):
+        a, j = i, len(left) - 1
+        while j >= 0 and left[j] >= lo:
+            j = link[j]
+        while j >= 0 and right[j] < hi:
+            lo, a, before = left[j], first[j], link[j]
+            del left[j:], right[j:], first[j:], last[j:], link[j:]
+            j = before
+        left.append(lo)
+        right.append(hi)
+        first.append(a)
+        last.append(i)
+        link.append(j)
+    return [(r - lo, a, b + 1) for lo, r, a, b in zip(left, right, first, last, strict=True)]
 
 
 class Law:
@@ -116,28 +136,35 @@ class Law:
         k = math.exp(min(50.0, rate * float((x - ln / rate).mean()) - 0.5772156649))
         return cls(rate, max(k * have.mean(), 1e-9))
 
-    def surprise(self, x: float, n: int) -> float:
+    def surprise(self, x: np.ndarray, n: int) -> np.ndarray:
         """-log10 of the chance of a best segment of x or more in clean text of n tokens."""
-        e = self.k * max(n, 1) * math.exp(-min(self.rate * x, 700.0))
-        return -math.log10(max(-math.expm1(-e), 1e-300))
+        e = self.k * max(n, 1) * np.exp(-np.minimum(self.rate * x, 700.0))
+        return -np.log10(np.maximum(-np.expm1(-e), 1e-300))
 
 
 def features(segs: list[tuple[float, int, int]], n: int, law: Law) -> tuple[float, float, int, float]:
     """Surprise of the best segment, summed surprise of the significant ones, their number, and the best score."""
-    s = sorted((law.surprise(x, n) for x, _, _ in segs), reverse=True)
-    strong = [x for x in s if x >= -math.log10(CUT)]
-    return (s[0] if s else 0.0, sum(strong), len(strong), max((x for x, _, _ in segs), default=0.0))
+    if not segs:
+        return 0.0, 0.0, 0, 0.0
+    x = np.array([s[0] for s in segs])
+    s = law.surprise(x, n)
+    strong = s[s >= -math.log10(CUT)]
+    return float(s.max()), float(strong.sum()), len(strong), float(x.max())
 
 
 def _row(f: tuple[float, float, int, float]) -> np.ndarray:
     return np.array([1.0, math.log1p(f[0]), math.log1p(f[1]), math.log1p(f[3])])
 
 
+def _chances(x: np.ndarray, b: np.ndarray) -> np.ndarray:
+    return 1 / (1 + np.exp(-np.clip(x @ b, -40, 40)))
+
+
 def calibrate(x: np.ndarray, y: np.ndarray, weight: np.ndarray) -> np.ndarray:
     """Ridge logistic weights by Newton steps; ``weight`` gives each label its share among all labelled rows."""
     b = np.zeros(x.shape[1])
     for _ in range(50):
-        p = 1 / (1 + np.exp(-np.clip(x @ b, -40, 40)))
+        p = _chances(x, b)
         h = (x * (weight * p * (1 - p))[:, None]).T @ x + 0.01 * np.eye(len(b))
         step = np.linalg.solve(h, x.T @ (weight * (y - p)) - 0.01 * b)
         b = b + np.clip(step, -3, 3)
@@ -150,103 +177,119 @@ def _sample(docs: DataFrame, labels: DataFrame, max_docs: int) -> DataFrame:
     """(doc_id, text, toxic, fold) of at most max_docs training rows a label."""
     key = F.xxhash64(F.col("doc_id"))
     rows = labels.where(remainder("doc_id") != 0).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic"))
-    rows = rows.where("doc_id is not null and toxic in (0, 1)").dropDuplicates(["doc_id"])
+    rows = rows.where("doc_id is not null and toxic in (0, 1)").groupBy("doc_id").agg(F.min("toxic").alias("toxic"), F.max("toxic").alias("most")).where("toxic = most").drop("most")
     some = rows.where("toxic = 1").orderBy(key, "doc_id").limit(max_docs).unionByName(rows.where("toxic = 0").orderBy(key, "doc_id").limit(max_docs))
     some = some.withColumn("fold", F.pmod(key, F.lit(2)).cast("int"))  # at most 2 * max_docs narrow rows, so a broadcast is bounded
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(some), "doc_id")
 
 
 class Model:
-    def __init__(self, word: dict[bytes, float], stem_w: dict[str, float]):
-        self.word, self.stem_w = word, stem_w
+    def __init__(self, words: Words, weights: np.ndarray, drift: float):
+        self.words, self.weights, self.drift = words, weights, drift
         self.law, self.beta = Law(1.0, 0.1), np.array([-30.0, 0.0, 0.0, 0.0])
-        self._weights: Weights | None = None
 
-    def weigh(self, text: str | None) -> tuple[np.ndarray, list[bytes]]:
-        if self._weights is None:
-            self._weights = Weights(self.word, self.stem_w)
-        t = tokens(text)
-        return np.fromiter(map(self._weights.__getitem__, t), float, len(t)), t
+    def weigh(self, text: str | None) -> np.ndarray:
+        return self.weights[self.words.rows(text)] - np.float32(self.drift)
 
     def score(self, f: tuple[float, float, int, float]) -> float:
-        return 1 / (1 + math.exp(-max(-40.0, min(40.0, float(_row(f) @ self.beta)))))
+        return float(_chances(_row(f), self.beta))
 
-    def __getstate__(self):
-        return self.__dict__ | {"_weights": None}
+
+def _counted(c: Counter) -> pa.RecordBatch:
+    ks = list(c)
+    columns = [hashes_of(k[0] for k in ks).view(np.int64), hashes_of(stem(k[0]) for k in ks).view(np.int64), np.array([k[1] for k in ks], np.int32), np.array([k[2] for k in ks], np.int32), np.fromiter(c.values(), np.int64, len(ks))]
+    return pa.RecordBatch.from_arrays([pa.array(x) for x in columns], names=["word", "stem", "toxic", "fold", "n"])
 
 
-def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Token counts by label and fold; one batch a partition of the bounded sample."""
+def _count(batches: Batches) -> Batches:
+    """Token counts by label and fold, words and stems as hashes."""
     c: Counter = Counter()
     for b in batches:
         for text, toxic, fold in zip(b.column("text"), b.column("toxic").to_pylist(), b.column("fold").to_pylist(), strict=True):
             for t, n in Counter(tokens(text.as_py())).items():
                 if bare := t.strip(_STRIP):
                     c[bare, toxic, fold] += n
-    ks = list(c)
-    yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in ks], pa.binary()), pa.array([stem(k[0]) for k in ks], pa.string()), pa.array([k[1] for k in ks], pa.int32()), pa.array([k[2] for k in ks], pa.int32()), pa.array([c[k] for k in ks], pa.int64())], names=["word", "stem", "toxic", "fold", "n"])
-
+            if len(c) > CACHE_WORDS:
+                yield _counted(c)
+                c.clear()
+    yield _counted(c)
 
-def _cell(y: int, f: int):
-    return F.sum(F.when((F.col("toxic") == y) & (F.col("fold") == f), F.col("n")).otherwise(0)).alias(f"n{y}{f}")
 
+def _judged(sample: DataFrame, words: Words, weights: dict[float, list[np.ndarray]], laws: list[Law] | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Labels, lengths, and for each prior and drift the best score (without laws) or the four features, of every text of the sample,
+    by the weights of the other half."""
+    held = sample.sparkSession.sparkContext.broadcast((words, weights, laws))
+    combos = list(product(PRIORS, DRIFTS))
 
-def train(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS) -> Model:
-    from graphshard.llm.common import durable, drop_durable
-
-    sample = _sample(docs, labels, max_docs)
-    counts = durable(sample.mapInArrow(_count, "word binary, stem string, toxic int, fold int, n long"), "toxic-counts")
-    cells = [_cell(y, f) for y in (0, 1) for f in (0, 1)]
-    most = F.desc(F.col("n00") + F.col("n01") + F.col("n10") + F.col("n11"))
-    ws = counts.groupBy("word").agg(*cells).where(f"n00 + n01 + n10 + n11 >= {LEAST}").orderBy(most, "word").limit(MAX_WORDS).toArrow().to_pandas()
-    ss = counts.groupBy("stem").agg(*cells).orderBy(most, "stem").limit(MAX_STEMS).toArrow().to_pandas()
-    drop_durable(counts)
-
-    def model(folds: tuple[int, ...]) -> Model:
-        def pick(d, y):
-            return sum(d[f"n{y}{f}"] for f in folds)
-
-        w = [bytes(x) for x in ws["word"]]
-        return Model(*log_odds(dict(zip(w, pick(ws, 1).tolist(), strict=True)), dict(zip(w, pick(ws, 0).tolist(), strict=True)), {s: [c, t] for s, c, t in zip(ss["stem"], pick(ss, 0).tolist(), pick(ss, 1).tolist(), strict=True)}))
+    def run(batches: Batches) -> Batches:
+        words, weights, laws = held.value
+        for b in batches:
+            out, n = [], []
+            for text, fold in zip(b.column("text"), b.column("fold").to_pylist(), strict=True):
+                rows, found = words.rows(text.as_py()), []
+                for i, (alpha, drift) in enumerate(combos):
+                    s = segments(weights[alpha][1 - fold][rows] - np.float32(drift))
+                    found += [max(s, default=(0.0,))[0]] if laws is None else features(s, len(rows), laws[i])
+                n.append(len(rows))
+                out.append(found)
+            yield pa.RecordBatch.from_arrays([b.column("toxic"), pa.array(n, pa.int64()), pa.array(out, pa.list_(pa.float64()))], names=["toxic", "n", "found"])
+
+    got = sample.mapInArrow(freed(run), "toxic int, n long, found array<double>").toArrow()  # at most 2 * max_docs ids, a few numbers each
+    held.unpersist()
+    found = got.column("found").combine_chunks()
+    return got.column("toxic").to_numpy(), got.column("n").to_numpy(), found.flatten().to_numpy().reshape(len(found), len(combos), -1)
 
-    full = model((0, 1))
-    if not len(ws) or not len(ss):
-        return full
-    halves = docs.sparkSession.sparkContext.broadcast([model((1,)), model((0,))])  # each judged on the fold it has not seen
 
-    def best(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            out = []
-            for text, toxic, fold in zip(b.column("text"), b.column("toxic").to_pylist(), b.column("fold").to_pylist(), strict=True):
-                w, _ = halves.value[fold].weigh(text.as_py())
-                s = sorted((x for x, _, _ in segments(w)), reverse=True)[:64]
-                out.append((toxic, len(w), s))
-            yield pa.RecordBatch.from_arrays([pa.array([o[0] for o in out], pa.int32()), pa.array([o[1] for o in out], pa.int64()), pa.array([o[2] for o in out], pa.list_(pa.float64()))], names=["toxic", "n", "best"])
-
-    got = sample.mapInArrow(best, "toxic int, n long, best array<double>").toArrow().to_pandas()  # at most 2 * max_docs rows of 64 numbers
-    halves.unpersist()
-    y = got["toxic"].to_numpy()
+def train(docs: DataFrame, labels: DataFrame, max_docs: int = MAX_DOCS) -> Model:
+    sample = durable(_sample(docs, labels, max_docs), "toxic-sample")
+    counts = sample.mapInArrow(freed(_count), "word long, stem long, toxic int, fold int, n long")
+    cells = [F.sum(F.when((F.col("toxic") == y) & (F.col("fold") == f), F.col("n")).otherwise(0)).cast("long").alias(f"n{y}{f}") for y in (0, 1) for f in (0, 1)]
+    got = counts.groupBy("word").agg(F.min("stem").alias("stem"), *cells).toArrow()  # the words of a bounded sample, numbers only
+    hashes = got.column("word").to_numpy().view(np.uint64)
+    order = np.argsort(hashes)
+    n = {(y, f): got.column(f"n{y}{f}").to_numpy()[order].astype(float) for y in (0, 1) for f in (0, 1)}
+    stems, stem_of = np.unique(got.column("stem").to_numpy().view(np.uint64)[order], return_inverse=True)
+    words = Words(hashes[order], stems)
+
+    def weights(folds: tuple[int, ...], alpha: float) -> np.ndarray:
+        return log_odds(sum(n[0, f] for f in folds), sum(n[1, f] for f in folds), stem_of, len(stems), alpha)
+
+    blank = Model(words, weights((0, 1), PRIORS[0]), DRIFTS[0])
+    if not len(order):
+        return blank
+    halves = {alpha: [weights((f,), alpha) for f in (0, 1)] for alpha in PRIORS}
+    y, length, top = _judged(sample, words, halves, None)
     if len(set(y.tolist())) < 2:
-        return full
-    top = np.array([b[0] if len(b) else 0.0 for b in got["best"]])
-    n = got["n"].to_numpy()
-    full.law = Law.fit(top[y == 0], n[y == 0])
-    x = np.array([_row(features([(s, 0, 0) for s in b], k, full.law)) for b, k in zip(got["best"], n, strict=True)])
+        return blank
+    clean = y == 0
+    laws = [Law.fit(top[clean, i, 0], length[clean]) for i in range(top.shape[1])]
+    y, _, found = _judged(sample, words, halves, laws)
+    drop_durable(sample)
     share = {r["y"]: r["n"] for r in labels.where(remainder("doc_id") != 0).groupBy(F.col("toxic").cast("int").alias("y")).agg(F.count("*").alias("n")).where("y in (0, 1)").collect()}
     weight = np.where(y == 1, share.get(1, 1) / max(1, (y == 1).sum()), share.get(0, 1) / max(1, (y == 0).sum()))
-    full.beta = calibrate(x, y.astype(float), weight)
-    return full
+    best = None
+    for i, (alpha, drift) in enumerate(product(PRIORS, DRIFTS)):
+        x = np.array([_row(tuple(f)) for f in found[:, i]])
+        beta = calibrate(x, y.astype(float), weight)
+        p = np.clip(_chances(x, beta), 1e-9, 1 - 1e-9)
+        loss = -float((weight * np.where(y == 1, np.log(p), np.log1p(-p))).sum())
+        if best is None or loss < best[0]:
+            best = (loss, alpha, drift, laws[i], beta)
+    _, alpha, drift, law, beta = best
+    model = Model(words, weights((0, 1), alpha), drift)
+    model.law, model.beta = law, beta
+    return model
 
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
     """Scores every row of docs, whole texts; the best passage is given in tokens."""
     held = docs.sparkSession.sparkContext.broadcast(model)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Batches) -> Batches:
         for b in batches:
             m, out = held.value, []
             for text in b.column(1):
-                w, _ = m.weigh(text.as_py())
+                w = m.weigh(text.as_py())
                 segs = segments(w)
                 f = features(segs, len(w), m.law)
                 s = m.score(f)
@@ -257,7 +300,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), *(pa.array(c, t) for c, t in zip(cols, kinds, strict=True))], names=["doc_id", "held_out", "score", "predicted", "n_segments", "best_start", "best_end", "best_score", "p_value"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), (remainder("doc_id") == 0).alias("held_out"))
-    return rows.mapInArrow(run, RESULT)
+    return rows.mapInArrow(freed(run), RESULT)
 
 
 def keep_clean(docs: DataFrame, model: Model) -> DataFrame:
@@ -265,16 +308,16 @@ def keep_clean(docs: DataFrame, model: Model) -> DataFrame:
     held = docs.sparkSession.sparkContext.broadcast(model)
     at = docs.columns.index("text")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Batches) -> Batches:
         for b in batches:
             m = held.value
             keep = []
             for text in b.column(at):
-                w, _ = m.weigh(text.as_py())
+                w = m.weigh(text.as_py())
                 keep.append(m.score(features(segments(w), len(w), m.law)) < 0.5)
             yield b.filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(freed(run), docs.schema)
 
 
 def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
