@@ -7,7 +7,6 @@ but space and 0x09-0x0D, so that Python, the JVM and SQL agree on them in every
 from __future__ import annotations
 
 import ctypes
-import gc
 from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
@@ -45,7 +44,6 @@ def release() -> None:
     """Empties the caches and gives freed memory back to the system: workers are reused, and what one stage leaves the next one pays for."""
     for c in _CACHES:
         c.clear()
-    gc.collect()
     pa.default_memory_pool().release_unused()
     try:
         ctypes.CDLL(None).malloc_trim(0)

@@ -13,20 +13,19 @@
 With ``ROWS`` registers a band and ``BANDS`` bands a pair of similarity 0.8 shares a bucket with probability 0.99995.
 
 Null and empty texts (no words) have no shingles and are linked with nothing. With fewer words than ``width`` the whole sequence is the only
-shingle. Rows with a null id take no part: their component is null and they are kept. Rows that repeat an id count as one document.
+shingle. Rows with a null id take no part: their component is null and they are kept. There is one result row per row: rows that repeat an id
+with the same set of shingles are one document, rows that repeat it with another set are documents of their own that only text links.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphshard.llm import sketch
-from graphshard.llm.common import IdFilter, drop_durable, durable, mix, overlap, shingle_set, table
+from graphshard.llm.common import Batches, IdFilter, drop_durable, durable, freed, mix, overlap, shingle_set, table
 from graphshard.llm.graph import components
 
 BANDS, ROWS, MARGIN, BLOCK = 25, 5, 4.0, 256
@@ -43,14 +42,14 @@ def _set_row(u: np.ndarray) -> tuple[int, int, int, bytes]:
 def sketches(docs: DataFrame, width: int) -> DataFrame:
     """(doc_id, n, f1, f2, sketch) of every row."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Batches) -> Batches:
         for b in batches:
             rows = [_set_row(shingle_set(t.as_py(), width)) for t in b.column(1)]
             cols = list(zip(*rows, strict=True)) if rows else [[]] * 4
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.binary())
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, t) for c, t in zip(cols, kinds, strict=True))], names=["doc_id", "n", "f1", "f2", "sketch"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n long, f1 long, f2 long, sketch binary")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(freed(run), "doc_id long, n long, f1 long, f2 long, sketch binary")
 
 
 def _regs(col: pa.Array) -> np.ndarray:
@@ -60,13 +59,13 @@ def _regs(col: pa.Array) -> np.ndarray:
 def _band_rows(reps: DataFrame, bands: int, rows: int) -> DataFrame:
     """(key, rep): a row a band."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Batches) -> Batches:
         for b in batches:
             keys = sketch.bands(_regs(b.column(1)), bands, rows)
             rep = np.repeat(b.column(0).to_numpy(), bands)
             yield pa.RecordBatch.from_arrays([pa.array(keys.ravel().view(np.int64)), pa.array(rep)], names=["key", "rep"])
 
-    return reps.select("rep", "sketch").mapInArrow(run, "key long, rep long")
+    return reps.select("rep", "sketch").mapInArrow(freed(run), "key long, rep long")
 
 
 def _likely(ra: np.ndarray, rb: np.ndarray, na: np.ndarray, nb: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
@@ -81,7 +80,7 @@ def _likely(ra: np.ndarray, rb: np.ndarray, na: np.ndarray, nb: np.ndarray, perc
 def _estimated(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     """(a, b, est) of the pairs that may reach the threshold."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Batches) -> Batches:
         for t in batches:
             if t.num_rows:
                 est, ok = _likely(_regs(t.column("sa")), _regs(t.column("sb")), t.column("na").to_numpy(), t.column("nb").to_numpy(), percent)
@@ -89,7 +88,7 @@ def _estimated(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
 
     a = reps.select(F.col("rep").alias("a"), F.col("n").alias("na"), F.col("sketch").alias("sa"))
     b = reps.select(F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("sketch").alias("sb"))
-    return pairs.join(a, "a").join(b, "b").select("a", "b", "na", "nb", "sa", "sb").mapInArrow(run, "a long, b long, est double")
+    return pairs.join(a, "a").join(b, "b").select("a", "b", "na", "nb", "sa", "sb").mapInArrow(freed(run), "a long, b long, est double")
 
 
 def _texts(docs: DataFrame, ids: DataFrame) -> DataFrame:
@@ -104,7 +103,7 @@ def _texts(docs: DataFrame, ids: DataFrame) -> DataFrame:
 def _confirmed(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> DataFrame:
     """(a, b) of the pairs that reach the threshold on their full shingle sets, recomputed from the whole texts."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Batches) -> Batches:
         last, held = None, None
         for t in batches:
             keep = []
@@ -119,7 +118,7 @@ def _confirmed(pairs: DataFrame, docs: DataFrame, width: int, percent: int) -> D
     pairs = durable(pairs.select("a", "b"), "pairs")
     texts = _texts(docs, pairs.select(F.explode(F.array("a", "b")).alias("id")))
     a, b = texts.select(F.col("id").alias("a"), F.col("text").alias("ta")), texts.select(F.col("id").alias("b"), F.col("text").alias("tb"))
-    return pairs.join(a, "a").join(b, "b").select("a", "b", "ta", "tb").mapInArrow(run, "a long, b long").distinct()
+    return pairs.join(a, "a").join(b, "b").select("a", "b", "ta", "tb").mapInArrow(freed(run), "a long, b long").distinct()
 
 
 def _shared(reps: DataFrame, bands: int, rows: int) -> DataFrame:
@@ -161,11 +160,11 @@ def _cells(shared: DataFrame, labels: DataFrame) -> DataFrame:
 def _by_cell(cells: DataFrame, work, schema: str) -> DataFrame:
     """Applies ``work(cell table) -> batch or None`` to each cell, streaming over sorted partitions."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Batches) -> Batches:
         held: list[pa.RecordBatch] = []
         last = None
 
-        def flush() -> Iterator[pa.RecordBatch]:
+        def flush() -> Batches:
             if held and (out := work(pa.Table.from_batches(held).combine_chunks())) is not None:
                 yield out
             held.clear()
@@ -183,7 +182,7 @@ def _by_cell(cells: DataFrame, work, schema: str) -> DataFrame:
                 held.append(b.slice(x, y - x))
         yield from flush()
 
-    return cells.repartition(*CELL).sortWithinPartitions(*CELL, "probe", "rep").mapInArrow(run, schema)
+    return cells.repartition(*CELL).sortWithinPartitions(*CELL, "probe", "rep").mapInArrow(freed(run), schema)
 
 
 class Cell:
@@ -244,6 +243,12 @@ def _cross_links(shared: DataFrame, reps: DataFrame, labels: DataFrame, docs: Da
     return _by_cell(part.join(texts.withColumnRenamed("id", "rep"), "rep"), confirm, "a long, b long").distinct()
 
 
+def _conflicting(every: DataFrame) -> bool:
+    """Whether some id comes with two sets of shingles."""
+    sets = every.where("doc_id is not null").groupBy("doc_id").agg(*(f(c).alias(f"{f.__name__}_{c}") for c in ("n", "f1", "f2") for f in (F.min, F.max)))
+    return bool(sets.where("min_n <> max_n or min_f1 <> max_f1 or min_f2 <> max_f2").limit(1).count())
+
+
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = PERCENT, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept): one row per row of ``docs``.
 
@@ -252,6 +257,19 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = PERCENT, ban
     if bands * rows > sketch.BUCKETS:
         raise ValueError("a sketch has too few registers for so many bands")
     every = durable(sketches(docs, width), "sketches")
+    if _conflicting(every):  # an id does not tell documents apart: rows get numbers of their own, fixed by writing them
+        drop_durable(every)
+        keyed = durable(docs.where("doc_id is not null").select(F.monotonically_increasing_id().alias("doc_id"), F.col("doc_id").cast("long").alias("own"), F.col("text").cast("string").alias("text")), "rows")
+        found = durable(_linked(keyed, durable(sketches(keyed, width), "sketches"), width, percent, bands, rows), "by-row").join(keyed.select("doc_id", "own"), "doc_id")
+        least = found.groupBy("component_id").agg(F.min("own").alias("least"))
+        found = found.join(least, "component_id").select(F.col("own").alias("doc_id"), "n_shingles", F.col("least").alias("component_id"), (F.col("own") == F.col("least")).alias("kept"))
+        null = sketches(docs.where("doc_id is null"), width).select("doc_id", F.col("n").alias("n_shingles"), F.lit(None).cast("long").alias("component_id"), F.lit(True).alias("kept"))
+        return found.unionByName(null)
+    return _linked(docs, every, width, percent, bands, rows)
+
+
+def _linked(docs: DataFrame, every: DataFrame, width: int, percent: int, bands: int, rows: int) -> DataFrame:
+    """The result for documents whose ids tell their sets apart."""
     reps = durable(every.where("n > 0 and doc_id is not null").groupBy("n", "f1", "f2").agg(F.min("doc_id").alias("rep"), F.first("sketch").alias("sketch")), "classes")
 
     shared = _shared(reps, bands, rows)
@@ -273,16 +291,29 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = PERCENT, ban
     return out.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id"), F.coalesce(F.col("doc_id") == own, F.lit(True)).alias("kept"))
 
 
+def _keep_one_row(docs: DataFrame, width: int, percent: int) -> DataFrame:
+    """``keep_one`` where ids repeat: of a component the row of least id stays, of equal ids that with the least hash of its text."""
+    keyed = durable(docs.withColumn("_row", F.monotonically_increasing_id()), "rows")
+    known = keyed.where("doc_id is not null")
+    found = near_duplicates(known.select(F.col("_row").alias("doc_id"), "text"), width, percent)
+    order = known.select("_row", F.struct(F.col("doc_id").cast("long").alias("id"), F.xxhash64("text").alias("h"), "_row").alias("o"))
+    first = found.select(F.col("doc_id").alias("_row"), F.col("component_id").alias("c")).join(order, "_row").groupBy("c").agg(F.min("o").alias("o")).select(F.col("o._row").alias("_row"))
+    return known.join(first, "_row", "left_semi").select(docs.columns).unionByName(keyed.where("doc_id is null").select(docs.columns))
+
+
 def keep_one(docs: DataFrame, width: int = 5, percent: int = PERCENT) -> DataFrame:
-    """The rows of ``docs`` without all but the least id of each component; rows that repeat an id go too."""
+    """The rows of ``docs`` without all but one of each component, the one of least id; rows with a null id stay.
+
+    Rows that repeat an id with another text go only where they are near copies of one that stays.
+    """
+    ids = docs.where("doc_id is not null").groupBy(F.col("doc_id").cast("long").alias("id")).count()
+    if ids.where("count > 1").limit(1).count():
+        return _keep_one_row(docs, width, percent)
     found = durable(near_duplicates(docs, width, percent), "near")
     gone = IdFilter(found.where("not kept"), "doc_id")
-    kept = found.where("kept and doc_id is not null").select(F.col("doc_id").alias("_kept_id")).distinct()
+    kept = found.where("kept and doc_id is not null").select(F.col("doc_id").alias("_kept_id"))
     doubtful = gone.rows(docs, "doc_id", inside=True)
-    out = gone.rows(docs, "doc_id", inside=False).unionByName(doubtful.join(kept, doubtful["doc_id"].cast("long") == kept["_kept_id"], "left_semi"))
-    if found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").limit(1).count():
-        out = out.where("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(out.where("doc_id is null"))
-    return out
+    return gone.rows(docs, "doc_id", inside=False).unionByName(doubtful.join(kept, doubtful["doc_id"].cast("long") == kept["_kept_id"], "left_semi"))
 
 
 def op5_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
