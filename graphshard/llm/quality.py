@@ -13,7 +13,6 @@ import math
 import unicodedata
 import zlib
 from collections import Counter
-from collections.abc import Iterator
 from functools import cache
 
 import numpy as np
@@ -22,7 +21,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphshard.llm.common import durable, table
+from graphshard.llm.common import CACHE_WORDS, Batches, drop_durable, durable, freed, remembered, table
 
 MAX_DOCS, BITS, EPOCHS = 6_000, 16, 8
 ABSTAIN, BAD, GOOD = 0, 1, 2
@@ -128,12 +127,12 @@ class Slots(dict):
     def __missing__(self, w: str) -> int:
         mask = (1 << BITS) - 1
         v = (zlib.crc32(w.lower().encode("utf-8", "surrogatepass")) & mask) << BITS | zlib.crc32(b"s" + _shape(w).encode("utf-8", "surrogatepass")) & mask
-        if len(self) < 400_000:
+        if len(self) < CACHE_WORDS:
             self[w] = v
         return v
 
 
-_SLOTS = Slots()
+_SLOTS = remembered(Slots())
 
 
 def features(text: str | None) -> tuple[np.ndarray, np.ndarray]:
@@ -164,24 +163,25 @@ def fit_linear(rows: list[tuple[np.ndarray, np.ndarray]], good: np.ndarray, epoc
 
 
 def train(docs: DataFrame, max_docs: int = MAX_DOCS) -> tuple[LabelModel, np.ndarray]:
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Batches) -> Batches:
         for b in batches:
             got = ["".join(map(str, votes(t.as_py()))) for t in b.column(1)]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(got, pa.string())], names=["doc_id", "votes"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    voted = durable(rows.mapInArrow(run, "doc_id long, votes string"), "votes")
+    voted = durable(rows.mapInArrow(freed(run), "doc_id long, votes string"), "votes")
     counted = voted.groupBy("votes").count().collect()  # at most 3 ** 8 rows
     patterns = np.array([[int(c) for c in r["votes"]] for r in counted]).reshape(len(counted), len(NAMES)).astype(int)
     model = LabelModel.fit(patterns, np.array([r["count"] for r in counted], float))
     some = voted.where("doc_id is not null").orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_docs)
 
-    def vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def vectors(batches: Batches) -> Batches:
         for b in batches:
             got = [features(t.as_py()) for t in b.column("text")]
             yield pa.RecordBatch.from_arrays([b.column("votes"), pa.array([g[0] for g in got], pa.list_(pa.int64())), pa.array([g[1] for g in got], pa.list_(pa.float64()))], names=["votes", "ids", "x"])
 
-    sample = rows.join(F.broadcast(some), "doc_id").select("votes", "text").mapInArrow(vectors, "votes string, ids array<long>, x array<double>").limit(max_docs).toArrow().to_pandas()
+    sample = rows.join(F.broadcast(some), "doc_id").select("votes", "text").mapInArrow(freed(vectors), "votes string, ids array<long>, x array<double>").limit(max_docs).toArrow().to_pandas()
+    drop_durable(voted)
     if not len(sample):
         return model, np.zeros((1 << BITS) + 1)
     good = model.posterior(np.array([[int(c) for c in v] for v in sample["votes"]]))
@@ -191,7 +191,7 @@ def train(docs: DataFrame, max_docs: int = MAX_DOCS) -> tuple[LabelModel, np.nda
 def classify(docs: DataFrame, model: LabelModel, weights: np.ndarray) -> DataFrame:
     held = docs.sparkSession.sparkContext.broadcast((model, weights))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Batches) -> Batches:
         for b in batches:
             m, w = held.value
             said, score = [], []
@@ -203,7 +203,7 @@ def classify(docs: DataFrame, model: LabelModel, weights: np.ndarray) -> DataFra
             post = m.posterior(np.array(said).reshape(len(said), len(NAMES)))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(score, pa.float64()), pa.array([int(s >= 0.5) for s in score], pa.int32()), pa.array(["".join(map(str, v)) for v in said], pa.string()), pa.array(post, pa.float64())], names=["doc_id", "score", "predicted", "votes", "posterior"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, RESULT)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(freed(run), RESULT)
 
 
 def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -21,13 +21,12 @@ import hashlib
 import math
 import re
 from collections import Counter
-from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphshard.llm.common import table
+from graphshard.llm.common import Batches, freed, table
 
 KINDS = ("assign", "access", "hex", "lexed")
 RESULT = "doc_id long, n_assign long, n_access long, n_hex long, n_lexed long, base_sha256 string, spans string"
@@ -242,7 +241,7 @@ def _written(spans: list[tuple[int, int, int]]) -> str:
     return ",".join(f"{KINDS[k]}:{a}:{b}" for a, k, b in spans)
 
 
-def _scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _scan(batches: Batches) -> Batches:
     for b in batches:
         out = []
         for text in b.column(1):
@@ -257,7 +256,7 @@ def _scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def scan(docs: DataFrame) -> DataFrame:
     """One row per document with its span counts and spans. Row by row: no shuffle, nothing kept."""
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(_scan, RESULT)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(freed(_scan), RESULT)
 
 
 def redacted(text: str, mark: str = "[REDACTED]") -> str:
@@ -277,7 +276,7 @@ def redact(docs: DataFrame, mark: str = "[REDACTED]") -> DataFrame:
     at = docs.columns.index("text")
     sized = docs.columns.index("n_chars") if "n_chars" in docs.columns else None
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def run(batches: Batches) -> Batches:
         for b in batches:
             cols = list(b.columns)
             texts = [t if t is None else redacted(t, mark) for t in cols[at].to_pylist()]
@@ -287,7 +286,7 @@ def redact(docs: DataFrame, mark: str = "[REDACTED]") -> DataFrame:
                 cols[sized] = pa.array([o if t is None else len(t) for t, o in zip(texts, old, strict=True)], b.schema.field(sized).type)
             yield pa.RecordBatch.from_arrays(cols, names=b.schema.names)
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(freed(run), docs.schema)
 
 
 def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
