@@ -33,6 +33,8 @@ d AS (SELECT DISTINCT doc_id, unnest({_FIVE}) AS g FROM dw), i AS (SELECT DISTIN
 n AS (SELECT item_id, count(*) AS n FROM i GROUP BY 1)
 SELECT doc_id, item_id, count(*) AS shared, any_value(n) AS item_shingles
 FROM d JOIN i USING (g) JOIN n USING (item_id) GROUP BY 1, 2 HAVING 100 * count(*) >= 80 * any_value(n)
+UNION ALL SELECT doc_id, item_id, 1, 1 FROM iw JOIN dw ON len(iw.ws) BETWEEN 1 AND 4 AND len(dw.ws) >= len(iw.ws)
+  AND contains(' ' || array_to_string(dw.ws, ' ') || ' ', ' ' || array_to_string(iw.ws, ' ') || ' ')
 """
 
 
