@@ -1,7 +1,8 @@
 """License scans with DataFrame expressions only.
 
 Templates are partitioned by size and texts are read through overlapping windows that fit each size class (see ``windows``); MinHash bands of a
-window retrieve templates with a miss probability of at most ``MISS``, and the exact containment of the template's shingles in the window decides.
+window retrieve templates, and the exact containment of the template's shingles in the whole text decides. There are bands enough that a window with half
+of what a match needs misses its template with a probability of at most ``MISS``, so that a notice split in two by a page break or a side note is found too.
 
 Everything up to the last small aggregation happens inside a row: no shuffle of texts, no skew. Two exact short cuts keep it cheap: a text that has no anchor
 word (one word of every template shingle is an anchor) holds no template shingle, and a window that holds no shingle of its class
@@ -39,6 +40,12 @@ TEMPLATES = {
     "cc-by-4-notice": "This work is licensed under a Creative Commons Attribution 4.0 International License.",
     "bsd-conditions": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met",
     "mpl-2-header": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at http://mozilla.org/MPL/2.0/.",
+    "gpl-2-header": "This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version.",
+    "lgpl-header": "This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation; either version 2.1 of the License, or (at your option) any later version.",
+    "agpl-3-header": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+    "cc-by-sa-4-notice": "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License.",
+    "unlicense": "This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means.",
+    "bsd-disclaimer": "THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS \"AS IS\" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED.",
     "isc-grant": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.",
 }
 
@@ -92,7 +99,10 @@ def _blocks(templates: dict[str, str]) -> list[dict[str, str]]:
 
 
 def find_licenses(docs: DataFrame, templates: dict[str, str] | None = None, percent: int = PERCENT, miss: float = MISS) -> DataFrame:
-    """(doc_id, license, shared, template_shingles, word_at): best window of each template found in a document."""
+    """(doc_id, license, shared, template_shingles, word_at): templates found in a document, their shingles there, and where their best window starts.
+
+    Licenses that share wording are reported each; the one with all its shingles is the one that is there.
+    """
     found = None
     for block in _blocks(TEMPLATES if templates is None else templates):
         part = _find(docs, block, percent, miss)
@@ -109,7 +119,7 @@ def _find(docs: DataFrame, templates: dict[str, str], percent: int, miss: float)
     for t in sets.values():
         by_class.setdefault(windows.size_class(len(t)), set()).update(t)
     classes = sorted(by_class)
-    bands = windows.bands_for(classes, percent / 100, 1, miss)
+    bands = windows.bands_for(classes, percent / 200, 1, miss)
     anchors = sorted(set().union(*(_anchors(templates[n]) for n in sets))) if sets else []
 
     size_class = F.lit(None).cast("int")
@@ -120,6 +130,9 @@ def _find(docs: DataFrame, templates: dict[str, str], percent: int, miss: float)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), words_of(F.col("text").cast("string")).alias("w"))
     texts = texts.where(F.arrays_overlap("w", F.array(*(F.lit(a) for a in anchors))) if anchors else F.lit(False))
     texts = texts.select("doc_id", shingles_of(F.col("w")).alias("h"))
+    every = _longs(sorted(set().union(*by_class.values()))) if by_class else F.array().cast("array<bigint>")
+    texts = texts.withColumn("own", F.array_intersect("h", every))  # at most the block's shingles
+    texts = texts.where("size(own) > 0")
 
     def starts(h: Column, c: int) -> Column:
         """The windows of class c that hold one of its template shingles."""
@@ -134,11 +147,11 @@ def _find(docs: DataFrame, templates: dict[str, str], percent: int, miss: float)
         return let(F.array_intersect(h, _longs(sorted(by_class[c]))), around)
 
     spots = texts.withColumn("spot", F.explode(let(F.col("h"), lambda h: F.flatten(F.array(*(starts(h, c) for c in classes)))))) if classes else texts.withColumn("spot", F.lit(None).cast("struct<class:int,at:int,length:int>")).where(F.lit(False))
-    cut = spots.select("doc_id", "spot.at", "spot.class", F.expr("slice(h, spot.at + 1, spot.length)").alias("win"))
-    keyed = cut.select("doc_id", "at", "win", F.explode(minima(F.col("win"), bands, F.col("class"))).alias("key"))
-    hits = keyed.join(F.broadcast(index), "key").withColumn("shared", F.size(F.array_intersect("win", "t")))
-    sure = hits.where(100 * F.col("shared") >= percent * F.size("t"))
-    return sure.groupBy("doc_id", "license").agg(F.max("shared").cast("long").alias("shared"), F.max(F.size("t")).cast("long").alias("template_shingles"), F.max_by("at", F.struct("shared", -F.col("at"))).cast("long").alias("word_at"))
+    cut = spots.select("doc_id", "own", "spot.at", "spot.class", F.expr("slice(h, spot.at + 1, spot.length)").alias("win"))
+    keyed = cut.select("doc_id", "at", "own", "win", F.explode(minima(F.col("win"), bands, F.col("class"))).alias("key"))
+    hits = keyed.join(F.broadcast(index), "key").withColumn("shared", F.size(F.array_intersect("own", "t")))
+    sure = hits.where(100 * F.col("shared") >= percent * F.size("t")).withColumn("here", F.size(F.array_intersect("win", "t")))
+    return sure.groupBy("doc_id", "license").agg(F.max("shared").cast("long").alias("shared"), F.max(F.size("t")).cast("long").alias("template_shingles"), F.max_by("at", F.struct("here", -F.col("at"))).cast("long").alias("word_at"))
 
 
 def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
