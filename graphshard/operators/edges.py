@@ -7,37 +7,48 @@ reader sees the state after the last round plus its own changes. All ties go to
 from __future__ import annotations
 
 import math
+import uuid
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from graphshard.functions.rules import Grid, Totals
+from graphshard.functions.rules import Edge, EdgeRule, Grid, Totals
 from graphshard.plans.prefix import exclusive_sum
-from graphshard.plans.storage import durable
+from graphshard.plans.storage import drop_durable, durable, shared_dir
 
 
-def random_edge(e: DataFrame, t: Totals, **_) -> DataFrame:
+class RandomEdge(EdgeRule):
     """An edge's ends, mixed, modulo k."""
-    return e.withColumn("owner", F.pmod(F.col("src") * 1000003 + F.col("dst"), F.lit(t.k)).cast("int"))
 
+    def expr(self, e: Edge, t: Totals, threshold: int) -> Column:
+        return F.pmod(e.src * 1000003 + e.dst, F.lit(t.k))
 
-def degree_hash(e: DataFrame, t: Totals, **_) -> DataFrame:
+
+class DegreeHash(EdgeRule):
     """The end of smaller degree (equal: the source), modulo k."""
-    end = F.when(F.col("total_dst") < F.col("total_src"), F.col("dst")).otherwise(F.col("src"))
-    return e.withColumn("owner", F.pmod(end, F.lit(t.k)).cast("int"))
+
+    needs_totals = True
+
+    def expr(self, e: Edge, t: Totals, threshold: int) -> Column:
+        return F.pmod(F.when(F.col("total_dst") < F.col("total_src"), e.dst).otherwise(e.src), F.lit(t.k))
 
 
-def jagged(e: DataFrame, t: Totals, **_) -> DataFrame:
+class Jagged(EdgeRule):
     """Blocked rows of shards; within a row group, destinations are cut into runs of near-equal edge counts."""
-    g = Grid.auto(t.k)
-    e = e.withColumn("__row", F.floor(F.col("m_src") / g.cols).cast("int"))
-    held = exclusive_sum(e.groupBy("__row", "dst").agg(F.count("*").alias("__c")), ["__row", "dst"], "__c", "__ahead")
-    rows = held.groupBy("__row").agg(F.min("__ahead").alias("__start"), F.sum("__c").alias("__all"))
-    cuts = held.join(F.broadcast(rows), "__row")  # at most k rows
-    cuts = cuts.select("__row", "dst", F.floor((F.col("__ahead") - F.col("__start")) * g.cols / F.col("__all")).cast("int").alias("__col"))
-    return e.join(cuts, ["__row", "dst"]).withColumn("owner", (F.col("__row") * g.cols + F.col("__col")).cast("int"))
+
+    def __init__(self, shape: tuple[int, int] | None = None):
+        self.shape = shape
+
+    def owners(self, edges: DataFrame, t: Totals, threshold: int, **options) -> DataFrame:
+        g = Grid.of(self.shape, t.k)
+        e = edges.withColumn("__row", F.floor(F.col("m_src") / g.cols).cast("int"))
+        held = exclusive_sum(e.groupBy("__row", "dst").agg(F.count("*").alias("__c")), ["__row", "dst"], "__c", "__ahead")
+        rows = held.groupBy("__row").agg(F.min("__ahead").alias("__start"), F.sum("__c").alias("__all"))
+        cuts = held.join(F.broadcast(rows), "__row")  # at most k rows
+        cuts = cuts.select("__row", "dst", F.floor((F.col("__ahead") - F.col("__start")) * g.cols / F.col("__all")).cast("int").alias("__col"))
+        return e.join(cuts, ["__row", "dst"]).withColumn("owner", (F.col("__row") * g.cols + F.col("__col")).cast("int"))
 
 
 def numbered(e: DataFrame, rounds: int) -> DataFrame:
@@ -70,7 +81,7 @@ def _filled(loads: list[int], edges: int) -> list[int]:
     return got
 
 
-def least_loaded(e: DataFrame, t: Totals, rounds: int = 10, **_) -> DataFrame:
+def by_load(e: DataFrame, t: Totals, rounds: int = 10, **_) -> DataFrame:
     """The shard with the fewest edges. Only counts matter, so the driver works out all rounds from edges a reader and round, and edges are placed in one pass."""
     e = durable(numbered(e, rounds), "turns")
     counts = e.groupBy("reader", "round").agg(F.count("*").alias("c")).collect()  # at most k * rounds rows
@@ -85,7 +96,7 @@ def least_loaded(e: DataFrame, t: Totals, rounds: int = 10, **_) -> DataFrame:
     return e.withColumn("__now", now).withColumn("owner", F.get("__now.shards", (F.col("turn") - F.col("__now.start")) % F.size("__now.shards")).cast("int"))
 
 
-class Greedy:
+class FewestReplicas:
     """A shard that holds both ends, else one that holds either, else any; the least loaded of them."""
 
     def choose(self, u: set, v: set, du: int, dv: int, load: np.ndarray) -> int:
@@ -93,7 +104,7 @@ class Greedy:
         return int(min(among, key=lambda s: (load[s], s)))
 
 
-class HighDegreeFirst:
+class HighDegrees:
     """Replicates the end of higher partial degree first, with a balance term of weight ``balance``."""
 
     def __init__(self, balance: float = 1.0):
@@ -135,28 +146,44 @@ def by_replicas(e: DataFrame, t: Totals, rule, rounds: int = 10, most: int = 1 <
     e = durable(numbered(e, rounds), "turns")
     spark, loads = e.sparkSession, np.zeros(t.k)
     state = spark.createDataFrame([], "id long, shards array<int>, seen long")
-    done: DataFrame | None = None
+    root, held, schema = f"{shared_dir(spark)}/placed-{uuid.uuid4().hex}", None, "src long, dst long, owner int"
     for r in range(rounds):
         now = e.where(F.col("round") == r).select("src", "dst", "reader")
         for end in ("src", "dst"):
             now = now.join(state.select(F.col("id").alias(end), F.col("shards").alias(f"at_{end}"), F.col("seen").alias(f"seen_{end}")), end, "left")
-        got = durable(now.groupBy("reader").applyInPandas(_reader_turns(rule, loads), "src long, dst long, owner int"), "placed")
+        now.groupBy("reader").applyInPandas(_reader_turns(rule, loads), schema).write.parquet(f"{root}/round-{r:06d}")
+        got = spark.read.schema(schema).parquet(f"{root}/round-{r:06d}")
         for x in got.groupBy("owner").count().collect():  # at most k rows
             loads[x["owner"]] += x["count"]
-        done = got if done is None else done.unionByName(got)
         if r + 1 < rounds:
             ends = got.select(F.explode(F.array("src", "dst")).alias("id"), "owner").groupBy("id").agg(F.collect_set("owner").alias("__new"), F.count("*").alias("__c"))  # sets of at most k
             none = F.array().cast("array<int>")
             state = durable(state.join(ends, "id", "full").select("id", F.array_union(F.coalesce("shards", none), F.coalesce("__new", none)).alias("shards"), (F.coalesce("seen", F.lit(0)) + F.coalesce("__c", F.lit(0))).alias("seen")), "replicas")
-    return e.join(done, ["src", "dst"])
+            if held is not None:
+                drop_durable(held)
+            held = state
+    return e.join(spark.read.schema(schema).parquet(f"{root}/*"), ["src", "dst"])
+
 
+class LeastLoaded(EdgeRule):
+    """The shard with the fewest edges so far."""
 
-def greedy(e: DataFrame, t: Totals, **options) -> DataFrame:
-    return by_replicas(e, t, Greedy(), **options)
+    def owners(self, edges: DataFrame, t: Totals, threshold: int, rounds: int = 10, **options) -> DataFrame:
+        return by_load(edges, t, rounds)
 
 
-def high_degree_first(e: DataFrame, t: Totals, balance: float = 1.0, **options) -> DataFrame:
-    return by_replicas(e, t, HighDegreeFirst(balance), **options)
+class Greedy(EdgeRule):
+    """Least replicas first, by load."""
 
+    def owners(self, edges: DataFrame, t: Totals, threshold: int, **options) -> DataFrame:
+        return by_replicas(edges, t, FewestReplicas(), **options)
+
+
+class HighDegreeFirst(EdgeRule):
+    """Replicates the end of higher partial degree first."""
+
+    def __init__(self, balance: float = 1.0):
+        self.balance = balance
 
-OWNERS = {"random_edge": random_edge, "degree_hash": degree_hash, "jagged": jagged, "least_loaded": least_loaded, "greedy": greedy, "high_degree_first": high_degree_first}
+    def owners(self, edges: DataFrame, t: Totals, threshold: int, **options) -> DataFrame:
+        return by_replicas(edges, t, HighDegrees(self.balance), **options)

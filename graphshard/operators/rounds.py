@@ -1,110 +1,231 @@
-"""History-sensitive masters in bulk-synchronous rounds.
+"""Master rules with history, in bulk-synchronous rounds (survey items M3-M6, M8, S2-S5).
 
 The schedule is fixed before anything runs: vertices are dealt to readers by edge blocks and processed by id; a reader's j-th of N vertices belongs to round
-floor(j * R / N). In a round a reader sees the masters of all earlier rounds and its own of this one, and the shard loads as they were
-after the last round plus its own changes. Votes of earlier rounds are counted by joins; only neighbours of the same reader and round go to the sequential kernel.
+floor(j * R / N). Ids are dense, so reader, place and round of a vertex are expressions of its id. In a round a reader sees the masters of all earlier rounds
+and its own of this one, and the state as it was after the last round (or ``staleness`` rounds before that) plus its own changes.
+
+Votes of earlier rounds are counted by a join. A reader's rows of a round - vote counts, neighbours of the same round, then the vertex - stream in order through its
+kernel, which holds the masters of that round only; rounds are added until none has more than ``most`` vertices of a reader. Readers give back their state with
+their masters; states are merged as the rule declares, and are all that passes through the driver.
 """
 
 from __future__ import annotations
 
+import math
+import uuid
+
 import numpy as np
-import pandas as pd
-from pyspark.sql import DataFrame, Window
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from graphshard.functions.rules import Totals, block_edges
-from graphshard.plans.partition import Profile
-from graphshard.plans.storage import durable
+from graphshard.functions.rules import BlockEdges, MasterRule, StateSpec, Totals, Vertex, case_of_cuts
+from graphshard.plans.partition import Profile, reader_cuts
+from graphshard.plans.storage import drop_durable, durable, shared_dir
+
+State = dict[str, np.ndarray]
 
 
 def default_alpha(n: int, m: int, k: int, gamma: float) -> float:
     return m * k ** (gamma - 1) / n**gamma
 
 
-class Kernel:
-    """Scores one vertex at a time against k shards; ties go to the lowest shard."""
+class Scores:
+    """Neighbour votes less a penalty on a shard's load; ties go to the lowest shard."""
+
+    def __init__(self, t: Totals, rule: Affinity):
+        self.gamma = rule.gamma
+        self.alpha = default_alpha(t.n, t.m, t.k, rule.gamma) if rule.alpha is None else rule.alpha
+        self.mu, self.load, self.increment = t.n / max(1, t.m), rule.load, rule.increment
 
-    def __init__(self, n: int, m: int, k: int, load: bool, threshold: int, gamma: float, alpha: float | None, increment: str):
-        self.k, self.load, self.threshold, self.gamma = k, load, threshold, gamma
-        self.alpha = default_alpha(n, m, k, gamma) if alpha is None else alpha
-        self.mu, self.increment, self.most = n / max(1, m), increment, max(1, -(-n // k))
+    def charge(self, best: int, state: State, degree: int) -> None:
+        state["nodes"][best] += 1
+        state["edges"][best] += degree if self.increment == "degree" else 1
 
-    def choose(self, votes: np.ndarray, nodes: np.ndarray, edges: np.ndarray, degree: int) -> int:
-        """Picks a shard and charges it (in place)."""
-        weight = (nodes + self.mu * edges) / 2 if self.load else nodes
+    def choose(self, votes: np.ndarray, state: State, degree: int) -> int:
+        weight = (state["nodes"] + self.mu * state["edges"]) / 2 if self.load else state["nodes"]
         score = votes - self.alpha * self.gamma * np.power(weight, self.gamma - 1)
         best = int(np.round(score, 9).argmax())
-        nodes[best] += 1
-        edges[best] += degree if self.increment == "degree" else 1
+        self.charge(best, state, degree)
         return best
 
 
-class Capacity(Kernel):
+class Affinity(MasterRule):
+    """Where most neighbours already are, less a growing penalty on the vertices there (M3)."""
+
+    state = StateSpec({"nodes": "sum", "edges": "sum"})
+    sees_masters = True
+    load = False
+
+    def __init__(self, gamma: float = 1.5, alpha: float | None = None, increment: str = "degree"):
+        self.gamma, self.alpha, self.increment = gamma, alpha, increment
+
+    def kernel(self, t: Totals) -> Scores:
+        return Scores(t, self)
+
+
+class AffinityLoad(Affinity):
+    """The same against the mean of vertices and scaled edges; hubs go to their edge block unasked (M4)."""
+
+    load = True
+
+    def __init__(self, threshold: int = 1000, hub_updates_state: bool = False, **options):
+        super().__init__(**options)
+        self.threshold, self.hub_updates_state = threshold, hub_updates_state
+
+    def settled(self, v: Vertex, t: Totals) -> Column:
+        return F.when(v.out_deg > self.threshold, BlockEdges().expr(v, t))
+
+
+class Room:
     """Votes times the share of a shard's capacity that is left; ties go to the smaller shard, then to the lower one."""
 
-    def choose(self, votes: np.ndarray, nodes: np.ndarray, edges: np.ndarray, degree: int) -> int:
-        score = np.round(votes * (1 - nodes / self.most), 9)
-        best = int(np.lexsort((np.arange(self.k), nodes, -score))[0])
-        nodes[best] += 1
-        edges[best] += degree
+    def __init__(self, t: Totals):
+        self.k, self.most = t.k, max(1, -(-t.n // t.k))
+
+    def choose(self, votes: np.ndarray, state: State, degree: int) -> int:
+        score = np.round(votes * (1 - state["nodes"] / self.most), 9)
+        best = int(np.lexsort((np.arange(self.k), state["nodes"], -score))[0])
+        state["nodes"][best] += 1
         return best
 
 
-def schedule(p: Profile, readers: int, rounds: int) -> DataFrame:
-    t = Totals(p.n, p.m, readers)
-    w = Window.partitionBy("reader")
-    v = p.vertices.withColumn("reader", block_edges(F.col("first_edge"), t))
-    v = v.withColumn("pos", F.row_number().over(w.orderBy("id")) - 1).withColumn("held", F.count("*").over(w))
-    return v.withColumn("round", F.floor(F.col("pos") * rounds / F.col("held")).cast("int")).select("id", "out_deg", "first_edge", "reader", "round")
+class Capacity(MasterRule):
+    """Linear deterministic greedy placement (M8)."""
+
+    state = StateSpec({"nodes": "sum"})
+    sees_masters = True
+
+    def kernel(self, t: Totals) -> Room:
+        return Room(t)
+
+
+def with_options(rule: MasterRule, **options) -> MasterRule:
+    """The rule with other parameters, where it has them."""
+    own = {x: v for x, v in options.items() if v is not None and hasattr(rule, x)}
+    return type(rule)(**(vars(rule) | own)) if own else rule
+
+
+class Schedule:
+    """Reader and round of a vertex, as expressions of its id."""
+
+    def __init__(self, p: Profile, readers: int, rounds: int, most: int):
+        self.cuts = reader_cuts(p, readers)
+        self.starts = [0, *self.cuts]
+        self.held = [b - a for a, b in zip(self.starts, [*self.cuts, p.n], strict=True)]
+        self.rounds = max(rounds, math.ceil(max(self.held) / most))
+
+    def _at(self, values: list[int], reader: Column) -> Column:
+        return F.get(F.array(*(F.lit(v).cast("long") for v in values)), reader)
+
+    def reader(self, id_: Column) -> Column:
+        return case_of_cuts(id_, self.cuts)
+
+    def round(self, id_: Column) -> Column:
+        r = self.reader(id_)
+        return F.floor((id_ - self._at(self.starts, r)) * self.rounds / self._at(self.held, r)).cast("int")
+
+
+#: Rows of a reader's round, in the order in which its kernel reads them: what is known about a vertex comes before the vertex.
+_VOTE, _NEAR, _VERTEX = 0, 1, 2
+_ROWS = "id long, shard int, reader int, state array<double>"
 
 
-def _reader_pass(kernel: Kernel, seen, k: int):
-    """One reader's vertices of a round, in order, from the loads that all readers start the round with."""
+def _kernel_pass(kernel, held, k: int, fields: list[str], hub_updates: bool):
+    """(reader, id, kind, a, b) rows, sorted, to masters and to each reader's state at the end of the round."""
 
-    def work(pdf: pd.DataFrame) -> pd.DataFrame:
-        n0, e0 = (a.copy() for a in seen.value)
+    def run(batches):
         own: dict[int, int] = {}
-        for r in pdf.sort_values("id").itertuples(index=False):
-            if pd.notna(r.hub):
-                own[r.id] = int(r.hub)
-                continue
-            votes = np.zeros(k)
-            for s in r.votes if r.votes is not None else ():
-                votes[s["shard"]] += s["c"]
-            for d in r.inner if r.inner is not None else ():
-                votes[own[d]] += 1
-            own[r.id] = kernel.choose(votes, n0, e0, r.out_deg)
-        return pd.DataFrame({"id": list(own), "shard": list(own.values())})
-
-    return work
-
-
-def assign(p: Profile, k: int, load: bool = True, readers: int | None = None, rounds: int = 10, threshold: int = 1000, gamma: float = 1.5, alpha: float | None = None, increment: str = "degree", capacity: bool = False) -> DataFrame:
-    """(id, shard) by neighbour affinity; ``load``: balance nodes and edges, and settle hubs by edge blocks; ``capacity``: votes weighted by room left."""
-    spark = p.vertices.sparkSession
-    kernel = (Capacity if capacity else Kernel)(p.n, p.m, k, load, threshold, gamma, alpha, increment)
-    plan = durable(schedule(p, readers or k, rounds).withColumn("hub", F.when(F.lit(load) & (F.col("out_deg") > threshold), block_edges(F.col("first_edge"), Totals(p.n, p.m, k)))), "schedule")
-    far = plan.select(F.col("id").alias("dst"), F.col("reader").alias("r2"), F.col("round").alias("t2"))
-    near = plan.where("hub is null").select(F.col("id").alias("src"), "reader", "round")
-    looks = durable(p.edges.select("src", "dst").join(near, "src").join(far, "dst").where("t2 < round or (t2 = round and r2 = reader and dst < src)"), "looks")
-    nodes, edges = np.zeros(k), np.zeros(k)
-    done: DataFrame | None = None
-    for t in range(rounds):
-        now = plan.where(F.col("round") == t)
-        mine = looks.where(F.col("round") == t)
-        inner = mine.where("t2 = round").groupBy(F.col("src").alias("id")).agg(F.collect_list("dst").alias("inner"))
-        rows = now.join(inner, "id", "left")
-        if done is not None:
-            v = mine.where("t2 < round").join(done.select(F.col("id").alias("dst"), "shard"), "dst").groupBy(F.col("src").alias("id"), "shard").agg(F.count("*").alias("c"))
-            rows = rows.join(v.groupBy("id").agg(F.collect_list(F.struct("shard", "c")).alias("votes")), "id", "left")
-        else:
-            rows = rows.withColumn("votes", F.lit(None).cast("array<struct<shard:int,c:bigint>>"))
-        seen = spark.sparkContext.broadcast((nodes, edges))  # 2 * k numbers
-
-        got = durable(rows.groupBy("reader").applyInPandas(_reader_pass(kernel, seen, k), "id long, shard int"), "round")
-        charged = got.join(now.where("hub is null").select("id", "out_deg"), "id").groupBy("shard").agg(F.count("*").alias("n"), F.sum("out_deg").alias("d")).collect()
-        for r in charged:
-            nodes[r["shard"]] += r["n"]
-            edges[r["shard"]] += r["d"] if increment == "degree" else r["n"]
-        done = got if done is None else done.unionByName(got)
-    return done
+        state: State = {}
+        votes = np.zeros(k)
+        last = None
+
+        def end():
+            flat = np.concatenate([state[f] for f in fields]) if fields else np.zeros(0)
+            return None, None, last, flat.tolist()
+
+        for b in batches:
+            out = []
+            for reader, id_, kind, x, y in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                if reader != last:
+                    if last is not None:
+                        out.append(end())
+                    own, last = {}, reader
+                    state = {f: v.copy() for f, v in held.value.items()}
+                if kind == _VOTE:
+                    votes[x] += y
+                elif kind == _NEAR:
+                    votes[own[x]] += 1
+                else:
+                    if y is None:
+                        own[id_] = kernel.choose(votes, state, x)
+                    else:
+                        own[id_] = y
+                        if hub_updates:
+                            kernel.charge(y, state, x)
+                    out.append((id_, own[id_], reader, None))
+                    votes[:] = 0
+            yield _placed(out)
+        if last is not None:
+            yield _placed([end()])
+
+    def _placed(out: list[tuple]) -> pa.RecordBatch:
+        cols = list(zip(*out, strict=True)) if out else [[]] * 4
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.float64())), strict=True)], names=["id", "shard", "reader", "state"])
+
+    return run
+
+
+def merged(spec: StateSpec, start: State, ends: list[State]) -> State:
+    """Readers' states as one: changes add up, or the greatest or least value counts."""
+    out = {}
+    for f, how in spec.fields.items():
+        found = np.array([e[f] for e in ends]) if ends else np.zeros((0, len(start[f])))
+        out[f] = start[f] + (found - start[f]).sum(0) if how == "sum" else getattr(np, how)(np.vstack([found, start[f]]), axis=0)
+    return out
+
+
+def assign(p: Profile, rule: MasterRule, k: int, readers: int | None = None, rounds: int = 10, staleness: int = 0, most: int = 1 << 20, **options) -> DataFrame:
+    """(id, shard) by a rule with history; ``options`` override the rule's own parameters. Rules that don't see masters skip all look-ups (S2)."""
+    spark, t = p.vertices.sparkSession, Totals(p.n, p.m, k)
+    rule = with_options(rule, **options)
+    spec, fields, kernel = rule.state, list(rule.state.fields), rule.kernel(t)
+    plan = Schedule(p, readers or k, rounds, most)
+    v = Vertex(*(F.col(x) for x in Vertex._fields))
+    hub = rule.settled(v, t)
+    timed = p.vertices.select("id", "out_deg", plan.reader(v.id).alias("reader"), plan.round(v.id).alias("round"), (F.lit(None) if hub is None else hub).cast("int").alias("hub"))
+    timed = durable(timed.repartitionByRange("round", "id").sortWithinPartitions("round", "id"), "schedule")
+    looks = None
+    if rule.sees_masters:
+        src, dst = F.col("src"), F.col("dst")
+        e = p.edges if hub is None else p.edges.where(F.col("out_deg") <= rule.threshold)
+        e = e.select("src", "dst", plan.reader(src).alias("reader"), plan.round(src).alias("round"), plan.reader(dst).alias("r2"), plan.round(dst).alias("t2"))
+        e = e.where("t2 < round or (t2 = round and r2 = reader and dst < src)").select("src", "dst", "reader", "round", "t2")
+        looks = durable(e.repartitionByRange("round", "src").sortWithinPartitions("round", "src"), "looks")
+    root = f"{shared_dir(spark)}/masters-{uuid.uuid4().hex}"
+    states: list[State] = [{f: np.zeros(k) for f in fields}]
+    columns = ("reader", "id", "kind", "x", "y")
+    for r in range(plan.rounds):
+        now = timed.where(F.col("round") == r)
+        rows = now.select("reader", "id", F.lit(_VERTEX).alias("kind"), F.col("out_deg").alias("x"), F.col("hub").cast("long").alias("y"))
+        if looks is not None:
+            mine = looks.where(F.col("round") == r)
+            rows = rows.unionByName(mine.where("t2 = round").select("reader", F.col("src").alias("id"), F.lit(_NEAR).alias("kind"), F.col("dst").alias("x"), F.lit(None).cast("long").alias("y")))
+            if r:
+                done = spark.read.schema(_ROWS).parquet(f"{root}/*").where("id is not null").select(F.col("id").alias("dst"), "shard")
+                old = mine.where("t2 < round").join(done, "dst").groupBy("reader", F.col("src").alias("id"), "shard").agg(F.count("*").alias("y"))
+                rows = rows.unionByName(old.select("reader", "id", F.lit(_VOTE).alias("kind"), F.col("shard").cast("long").alias("x"), "y"))
+        seen = states[max(0, len(states) - 1 - staleness)]
+        held = spark.sparkContext.broadcast(seen)  # a few numbers a shard
+        order = rows.select(*columns).repartition(readers or k, "reader").sortWithinPartitions("reader", "id", "kind", "x")
+        part = f"{root}/round-{r:06d}"
+        order.mapInArrow(_kernel_pass(kernel, held, k, fields, getattr(rule, "hub_updates_state", False)), _ROWS).write.parquet(part)
+        held.unpersist()
+        ends = [np.array(x["state"]) for x in spark.read.schema(_ROWS).parquet(part).where("id is null").orderBy("reader").collect()]  # a row a reader
+        split = [dict(zip(fields, np.split(e, len(fields)), strict=True)) if fields else {} for e in ends]
+        # Readers changed the state that they saw; what they changed is merged into the newest one.
+        newest = states[-1]
+        moved = [{f: newest[f] + (s[f] - seen[f]) if spec.fields[f] == "sum" else s[f] for f in fields} for s in split]
+        states.append(merged(spec, newest, moved))
+    drop_durable(*(x for x in (timed, looks) if x is not None))
+    return spark.read.schema(_ROWS).parquet(f"{root}/*").where("id is not null").select("id", "shard")

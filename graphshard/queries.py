@@ -4,24 +4,28 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from graphshard.functions.rules import POLICIES, Grid
-from graphshard.operators import apps, baseline, measures
+from graphshard.examples.custom_rules import ByOutDegree, FewestEdges, Stripes, WithLowerEnd
+from graphshard.functions import sqlapi
+from graphshard.functions.catalog import EDGES, MASTERS, NAMES, rule_lines
+from graphshard.functions.rules import ByGrid, Grid, Policy
+from graphshard.operators import apps, baseline, graphops, measures
 from graphshard.plans import partition as plan
-from graphshard.sources.fixtures import FIXTURES
+from graphshard.sources import convert
+from graphshard.sources.fixtures import FIXTURES, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 HUB = {"lexgraph": 100, "copart": 50, "buyer_part": 50, "part_supplier": 20, "user_step": 50, "host_link": 50, "turn_chain": 1, "trade": 10}
 
 
-def placed(spark: SparkSession, sf: str, fixture: str, policy: str, k: int, orientation: str = "out", symmetric: bool = False, **options):
+def placed(spark: SparkSession, sf: str, fixture: str, policy: str | Policy, k: int, orientation: str = "out", symmetric: bool = False, **options):
     g = FIXTURES[fixture](spark, sf)
     g = plan.reverse(g) if orientation == "in" else g
     g = plan.symmetrize(g) if symmetric else g
     p = plan.profile(g)
-    return p, plan.place(p, policy, k, threshold=HUB[fixture], **options)
+    return p, plan.place(p, policy, k, **({"threshold": HUB[fixture]} | options))
 
 
 def flagship(spark: SparkSession, sf: str) -> DataFrame:
@@ -34,7 +38,7 @@ _PAIRS = {
     "copart": "SELECT DISTINCT a.l_partkey AS src, b.l_partkey AS dst FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_linenumber < b.l_linenumber",
     "buyer_part": "SELECT o_custkey AS src, l_partkey + (SELECT count(*) FROM customer) AS dst, l_quantity AS q FROM orders JOIN lineitem ON o_orderkey = l_orderkey",
     "part_supplier": "SELECT l_partkey AS src, l_suppkey + (SELECT count(*) FROM part) AS dst FROM lineitem",
-    "user_step": "SELECT user_id AS src, lead(user_id) OVER (PARTITION BY ts::DATE ORDER BY ts, event_id) AS dst FROM events",
+    "user_step": "SELECT user_id AS src, lead(user_id) OVER (ORDER BY ts, event_id) AS dst FROM events",
     "trade": "SELECT s_nationkey AS src, c_nationkey AS dst FROM lineitem JOIN supplier ON s_suppkey = l_suppkey JOIN orders ON o_orderkey = l_orderkey JOIN customer ON c_custkey = o_custkey",
     "lexgraph": "SELECT t[i] AS src, t[i + 1] AS dst FROM (SELECT t, unnest(range(1, len(t))) AS i FROM (SELECT list_filter(regexp_split_to_array(text, '[ \n]+'), lambda x: x <> '') AS t FROM documents))",
     "host_link": "SELECT regexp_extract(url, '://([^/]+)', 1) AS src, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS dst FROM pages",
@@ -64,16 +68,23 @@ def graph_sql(fixture: str, orientation: str = "out", symmetric: bool = False) -
 _MASTER_SQL = {"block_nodes": "id // ((n + {k} - 1) // {k})", "block_edges": "first_edge // ((m + {k}) // {k})", "hash_nodes": "id % {k}"}
 
 
-def place_sql(fixture: str, policy: str, k: int, **options) -> str:
-    rule, edge = POLICIES[policy]
+def _owner_sql(edge: str, k: int, threshold: int) -> str:
     g = Grid.auto(k)
-    owner = {"by_source": "ms", "by_degree": f"CASE WHEN deg > {HUB[fixture]} THEN md ELSE ms END", "by_grid": f"(ms // {g.cols}) * {g.cols} + md % {g.cols}", "checkerboard": f"(ms // {g.cols}) * {g.cols} + md // {g.rows}",
+    return {"by_source": "ms", "by_degree": f"CASE WHEN deg > {threshold} THEN md ELSE ms END", "by_grid": f"(ms // {g.cols}) * {g.cols} + md % {g.cols}", "checkerboard": f"(ms // {g.cols}) * {g.cols} + md // {g.rows}",
         "random_edge": f"(src * 1000003 + dst) % {k}", "degree_hash": f"(CASE WHEN td < ts THEN dst ELSE src END) % {k}",
         "jagged": f"(ms // {g.cols}) * {g.cols} + ((count(*) OVER (PARTITION BY ms // {g.cols} ORDER BY dst RANGE UNBOUNDED PRECEDING) - count(*) OVER (PARTITION BY ms // {g.cols}, dst)) * {g.cols}) // count(*) OVER (PARTITION BY ms // {g.cols})",
-        "least_loaded": f"(row_number() OVER (PARTITION BY reader ORDER BY src, dst) - 1) % {k}",
-    }[edge if isinstance(edge, str) else edge.__name__]  # the least loaded in a single round
-    return f"""{graph_sql(fixture, **options)},
-ms AS (SELECT id, ({_MASTER_SQL[rule].format(k=k)})::INTEGER AS shard, out_deg, out_deg + in_deg AS total, ({_MASTER_SQL["block_edges"].format(k=k)})::INTEGER AS reader FROM v, t),
+        "least_loaded": f"(row_number() OVER (PARTITION BY reader ORDER BY src, dst) - 1) % {k}",  # in a single round
+        "lower_end": "CASE WHEN src < dst THEN ms ELSE md END",
+    }[edge]
+
+
+def place_sql(fixture: str, policy: str, k: int, threshold: int | None = None, master: str | None = None, edge: str | None = None, ctes: str = "", readers: int | None = None, **options) -> str:
+    """CTEs of a placement: ``ms`` masters, ``eo`` owners, ``px`` proxies, ``sz`` shards. ``master``: an expression of v's columns, n and m in place of the policy's."""
+    rule, named = NAMES.get(policy, (None, None))
+    owner = _owner_sql(edge or named, k, HUB[fixture] if threshold is None else threshold)
+    shard = master or _MASTER_SQL[rule]
+    return f"""{graph_sql(fixture, **options)}{ctes},
+ms AS (SELECT id, ({shard.format(k=k)})::INTEGER AS shard, out_deg, out_deg + in_deg AS total, ({_MASTER_SQL["block_edges"].format(k=readers or k)})::INTEGER AS reader FROM v, t),
 eo AS (SELECT src, dst, mult, weight, reader, ({owner})::INTEGER AS owner, ms AS m_src, md AS m_dst FROM (
   SELECT src, dst, mult, weight, a.reader, a.shard AS ms, b.shard AS md, a.out_deg AS deg, a.total AS ts, b.total AS td FROM e JOIN ms a ON a.id = src JOIN ms b ON b.id = dst)),
 px AS (SELECT shard, id, bool_or(mm) AS is_master, sum(a)::BIGINT AS local_out, sum(b)::BIGINT AS local_in FROM (
@@ -85,15 +96,59 @@ sz AS (SELECT s.shard, coalesce(edges, 0)::BIGINT AS edges, coalesce(proxies, 0)
 QUALITY_SQL = "SELECT round(a.r, 6) AS replication, round(a.nb, 6) AS node_balance, round(a.eb, 6) AS edge_balance, round(c.cut, 6) AS cut, round(c.moved, 6) AS moved FROM (SELECT sum(proxies) / any_value(n) AS r, max(proxies) / avg(proxies) AS nb, max(edges) / avg(edges) AS eb FROM sz, t) a, (SELECT avg((m_src <> m_dst)::INTEGER) AS cut, avg((owner <> reader)::INTEGER) AS moved FROM eo) c"
 
 
-def traffic_sql(k: int) -> str:
+def traffic_sql(k: int, buffers: tuple[int, ...] = (0, 8388608)) -> str:
+    messages = ", ".join(f"{'coalesce(records, 0)' if b == 0 else f'ceil(coalesce(build, 0) / {b})'}::BIGINT AS messages_{b}" for b in buffers)
     return f"""SELECT p.reader, p.shard, (CASE WHEN coalesce(records, 0) > 0 THEN 8 * sources ELSE 1 END + CASE WHEN coalesce(mirrors, 0) > 0 THEN 8 * mirrors ELSE 1 END)::BIGINT AS assign_bytes,
- coalesce(build, 0)::BIGINT AS build_bytes, coalesce(records, 0)::BIGINT AS messages_0, ceil(coalesce(build, 0) / 8388608)::BIGINT AS messages_8388608
+ coalesce(build, 0)::BIGINT AS build_bytes, {messages}
 FROM (SELECT a.i::INTEGER AS reader, b.i::INTEGER AS shard FROM (SELECT unnest(range({k})) AS i) a, (SELECT unnest(range({k})) AS i) b WHERE a.i <> b.i) p
 LEFT JOIN (SELECT reader, owner AS shard, sum(8 + 8 * c) AS build, count(*) AS records FROM (SELECT reader, owner, src, count(*) AS c FROM eo GROUP BY 1, 2, 3) GROUP BY 1, 2) s USING (reader, shard)
 LEFT JOIN (SELECT reader, owner AS shard, count(DISTINCT dst) AS mirrors FROM eo WHERE owner <> m_dst GROUP BY 1, 2) q USING (reader, shard)
 LEFT JOIN (SELECT reader, count(DISTINCT src) AS sources FROM eo GROUP BY 1) o USING (reader)"""
 
 
+def history_sql(rule: str, k: int, threshold: int, gamma: float = 1.5, degree: str = "degree") -> str:
+    """CTEs that place one vertex a step, as a single reader does: ``placed`` has the masters, as a list by id."""
+    alpha = f"(m * pow({k}, {gamma} - 1) / pow(n, {gamma}))"
+    load = {"affinity": "nodes[s + 1]", "affinity_load": "(nodes[s + 1] + n / m * edges[s + 1]) / 2"}.get(rule)
+    votes = "len(list_filter(seen, lambda x: x = s))"
+    by = ", ".join
+    if rule == "ldg":
+        score = f"round({votes} * (1 - nodes[s + 1] / ceil(n / {k})), 9)"
+        choice = f"list_transform(range({k}), lambda s: CASE WHEN score[s + 1] = list_max(score) THEN nodes[s + 1] ELSE 1e18 END)"
+        pick = "list_position(tied, list_min(tied)) - 1"
+    elif rule == "fewest":
+        score, choice, pick = "-edges[s + 1]", "score", "list_position(score, list_max(score)) - 1"
+    else:
+        score = f"round({votes} - al * {gamma} * pow({load}, {gamma} - 1), 9)"
+        choice, pick = "score", "list_position(score, list_max(score)) - 1"
+    hub = f"CASE WHEN out_deg > {threshold} THEN (first_edge // ((m + {k}) // {k}))::INTEGER END" if rule == "affinity_load" else "NULL::INTEGER"
+    gain = "out_deg" if degree == "degree" else "1"
+    zeros = by(["0.0::DOUBLE"] * k)
+    return f""", nb AS (SELECT src AS id, list(dst) AS nbrs FROM e GROUP BY 1),
+seq AS MATERIALIZED (SELECT v.id, out_deg, coalesce(nbrs, []) AS nbrs, {hub} AS hub, n::DOUBLE AS n, m::DOUBLE AS m, {alpha} AS al FROM t, v LEFT JOIN nb USING (id)),
+run AS (SELECT 0::BIGINT AS i, []::INTEGER[] AS own, [{zeros}] AS nodes, [{zeros}] AS edges
+  UNION ALL SELECT i + 1, list_append(own, c), list_transform(range({k}), lambda s: nodes[s + 1] + (CASE WHEN hub IS NULL AND c = s THEN 1 ELSE 0 END)), list_transform(range({k}), lambda s: edges[s + 1] + (CASE WHEN hub IS NULL AND c = s THEN {gain} ELSE 0 END))
+  FROM (SELECT i, own, nodes, edges, hub, out_deg, coalesce(hub, {pick})::INTEGER AS c
+    FROM (SELECT *, {choice} AS tied FROM (SELECT *, list_transform(range({k}), lambda s: {score}) AS score
+      FROM (SELECT i, own, nodes, edges, hub, out_deg, n, m, al, list_transform(list_filter(nbrs, lambda d: d < i), lambda d: own[d + 1]) AS seen FROM run JOIN seq ON seq.id = i))))),
+placed AS (SELECT own FROM run ORDER BY i DESC LIMIT 1)"""
+
+
+def lp_sql(fixture: str, k: int, iters: int, balance: bool, slack: float = 0.1) -> str:
+    """Label propagation unrolled by passes."""
+    ctes = [graph_sql(fixture), "near AS MATERIALIZED (SELECT a, b, sum(mult) AS w FROM (SELECT src AS a, dst AS b, mult FROM e UNION ALL SELECT dst, src, mult FROM e) GROUP BY 1, 2)", f"l0 AS MATERIALIZED (SELECT id, out_deg, (id // ((n + {k} - 1) // {k}))::INTEGER AS shard FROM v, t)"]
+    for i in range(iters):
+        by_edges = i >= iters // 2
+        cost, all_ = ("out_deg", "m") if by_edges else ("1", "n")
+        ctes.append(f"w{i} AS MATERIALIZED (SELECT a AS id, shard, sum(w) AS w FROM near JOIN l{i} ON l{i}.id = b GROUP BY 1, 2)")
+        ctes.append(f"m{i} AS MATERIALIZED (SELECT r.id, r.shard AS target, r.w - coalesce(c.w, 0) AS gain, l.out_deg FROM (SELECT id, shard, w, row_number() OVER (PARTITION BY id ORDER BY w DESC, shard) AS rn FROM w{i}) r JOIN l{i} l ON l.id = r.id LEFT JOIN w{i} c ON c.id = r.id AND c.shard = l.shard WHERE rn = 1 AND r.w > coalesce(c.w, 0) AND (r.id + {i}) % 2 = 0)")
+        ok = f"a{i} AS (SELECT id, target FROM m{i})"
+        if balance:
+            ok = f"a{i} AS (SELECT u.id, u.target FROM (SELECT id, target, sum({cost}) OVER (PARTITION BY target ORDER BY gain DESC, id ROWS UNBOUNDED PRECEDING) AS used FROM m{i}) u LEFT JOIN (SELECT shard, sum({cost}) AS held FROM l{i} GROUP BY 1) h ON h.shard = u.target, t WHERE coalesce(held, 0) + used <= ceil({1 + slack} * {all_} / {k}))"
+        ctes += [ok, f"l{i + 1} AS MATERIALIZED (SELECT l.id, l.out_deg, coalesce(a.target, l.shard) AS shard FROM l{i} l LEFT JOIN a{i} a USING (id))"]
+    return f"WITH {', '.join(ctes)} SELECT id, shard FROM l{iters}"
+
+
 def pagerank_sql(fixture: str, rounds: int) -> str:
     ctes = [graph_sql(fixture), "r0 AS (SELECT id, out_deg, 1.0::DOUBLE / n AS value FROM v, t)"]
     for i in range(rounds):
@@ -112,7 +167,7 @@ def least_sql(fixture: str, start: str, add: str, rounds: int, symmetric: bool =
 
 # ---- the catalogue ---------------------------------------------------------------------------------------------------
 
-PURE = [p for p, (rule, edge) in POLICIES.items() if rule in _MASTER_SQL and callable(edge)]
+PURE = [p for p, (rule, edge) in NAMES.items() if rule in _MASTER_SQL and edge in ("by_source", "by_degree", "by_grid", "checkerboard")]
 BY_TABLE = ["JVC", "DBH", "REC", "LLC"]
 BY_HISTORY = ["LLC", "GRC", "HDC"]
 SCORED = ["FEC", "GVC", "SVC", "AEC", "AHC", "ACC", "LEC"]
@@ -166,7 +221,7 @@ def _catalogue() -> tuple[dict[str, Query], dict[str, str]]:
             add(f"masters_{p}_copart_k4_r{rounds}", lambda spark, sf, p=p, rounds=rounds: placed(spark, sf, "copart", p, 4, rounds=rounds)[1].masters)
         add(f"quality_{p}_copart_k4_r10", lambda spark, sf, p=p: measures.quality(placed(spark, sf, "copart", p, 4, rounds=10)[1]))
     for way in (True, False):
-        add(f"lp_{'balanced' if way else 'free'}_copart_k4", lambda spark, sf, way=way: baseline.offline_lp(plan.profile(FIXTURES["copart"](spark, sf)), 4, 4, balance=way))
+        add(f"lp_{'balanced' if way else 'free'}_copart_k4", lambda spark, sf, way=way: baseline.offline_lp(plan.profile(FIXTURES["copart"](spark, sf)), 4, 4, balance=way), lp_sql("copart", 4, 4, way))
 
     def on(policy: str, f: str, app, symmetric: bool = False) -> Query:
         def run(spark: SparkSession, sf: str) -> DataFrame:
@@ -181,9 +236,172 @@ def _catalogue() -> tuple[dict[str, Query], dict[str, str]]:
         add(f"sssp_{p}_copart", on(p, "copart", apps.sssp), least_sql("copart", source, "coalesce(weight, 1 + (src * 7 + dst * 13) % 10)", 24))
         add(f"cc_{p}_turn_chain", on(p, "turn_chain", apps.cc, True), least_sql("turn_chain", "SELECT id, id AS value FROM v", "0", 24, True))
         add(f"pagerank_{p}_copart", on(p, "copart", lambda x, g: apps.pagerank(x, g, 5, 0.0).select("id", F.round("value", 8).alias("value"))), pagerank_sql("copart", 5))
+    _more(add)
     return q, s
 
 
+def _scored(add) -> None:
+    """Rules with history, as one reader applies them: the SQL places a vertex a step."""
+    for p in SCORED:
+        rule, _ = NAMES[p]
+        for f, way in (("copart", "out"), ("host_link", "out"), ("host_link", "in")):
+            tag = f"{p}_{f}_k4_seq" + ("_in" if way == "in" else "")
+            sql = "WITH RECURSIVE " + place_sql(f, p, 4, master="own[id + 1]", ctes=history_sql(rule, 4, HUB[f]), readers=1, orientation=way).replace("AS reader FROM v, t)", "AS reader FROM v, t, placed)")
+
+            def at(spark, sf, p=p, f=f, way=way):
+                return placed(spark, sf, f, p, 4, way, readers=1, rounds=3)[1]
+
+            add(f"masters_{tag}", lambda spark, sf, at=at: at(spark, sf).masters, f"{sql} SELECT id, shard FROM ms")
+            if f == "host_link":
+                add(f"owners_{tag}", lambda spark, sf, at=at: at(spark, sf).edge_owner.select("src", "dst", "owner"), f"{sql} SELECT src, dst, owner FROM eo")
+                add(f"quality_{tag}", lambda spark, sf, at=at: measures.quality(at(spark, sf)), f"{sql} {QUALITY_SQL}")
+        add(f"quality_{p}_part_supplier_k4_r10_in", lambda spark, sf, p=p: measures.quality(placed(spark, sf, "part_supplier", p, 4, "in", rounds=10)[1]))
+    for r in (1, 10, 100):
+        add(f"rounds_SVC_copart_k16_r{r}", lambda spark, sf, r=r: measures.quality(placed(spark, sf, "copart", "SVC", 16, rounds=r)[1]))
+    add("rounds_SVC_copart_k4_r10_stale", lambda spark, sf: measures.quality(placed(spark, sf, "copart", "SVC", 4, rounds=10, staleness=1)[1]))
+
+
+def _custom(add) -> None:
+    """Rules that the user writes."""
+    pure = Policy(Stripes(16), WithLowerEnd())
+    sql = "WITH " + place_sql("copart", "", 4, master="(id // 16) % {k}", edge="lower_end")
+    add("custom_owners_pure", lambda spark, sf: placed(spark, sf, "copart", pure, 4)[1].edge_owner.select("src", "dst", "owner"), f"{sql} SELECT src, dst, owner FROM eo")
+    add("custom_quality_pure", lambda spark, sf: measures.quality(placed(spark, sf, "copart", pure, 4)[1]), f"{sql} {QUALITY_SQL}")
+    joined = Policy(ByOutDegree(), ByGrid((2, 2)))
+    sql = "WITH " + place_sql("copart", "", 4, master="out_deg % {k}", edge="by_grid")
+    add("custom_owners_joined", lambda spark, sf: placed(spark, sf, "copart", joined, 4)[1].edge_owner.select("src", "dst", "owner"), f"{sql} SELECT src, dst, owner FROM eo")
+    kept = Policy(FewestEdges(), EDGES["by_degree"])
+    sql = "WITH RECURSIVE " + place_sql("host_link", "", 4, master="own[id + 1]", edge="by_degree", ctes=history_sql("fewest", 4, 0), readers=1).replace("AS reader FROM v, t)", "AS reader FROM v, t, placed)")
+    add("custom_owners_history", lambda spark, sf: placed(spark, sf, "host_link", kept, 4, readers=1, rounds=2)[1].edge_owner.select("src", "dst", "owner"), f"{sql} SELECT src, dst, owner FROM eo")
+    add("rule_lines", lambda spark, sf: spark.createDataFrame(rule_lines(), "rule string, lines long"))
+
+
+def _measured(add) -> None:
+    """Measures, phases and workloads beside those of the main catalogue."""
+    wide = (0, 4 << 20, 8 << 20, 16 << 20, 32 << 20, 4096, 8192, 16384, 32768)
+    for p in ("HVC", "CVC"):
+        for f, threshold in (("copart", 50), ("lexgraph", 100), ("lexgraph", 1000), ("part_supplier", 20)):
+            sql = "WITH " + place_sql(f, p, 128, threshold=threshold)
+            total = ", ".join(f"sum({c})::BIGINT AS {c}" for c in ("assign_bytes", "build_bytes", *(f"messages_{b}" for b in wide)))
+            add(f"traffic_{p}_{f}_k128_t{threshold}", lambda spark, sf, p=p, f=f, threshold=threshold: measures.traffic_totals(placed(spark, sf, f, p, 128, threshold=threshold)[1], wide), f"{sql} SELECT {total} FROM ({traffic_sql(128, wide)})")
+    add("traffic_EEC_copart_k128", lambda spark, sf: measures.traffic_totals(placed(spark, sf, "copart", "EEC", 128)[1], (0,), silent=True), f"SELECT 0::BIGINT AS assign_bytes, 0::BIGINT AS build_bytes, 0::BIGINT AS messages_0")
+    for p in ("EEC", "HVC", "CVC"):
+        sql = "WITH " + place_sql("copart", p, 16)
+
+        def at(spark, sf, p=p):
+            return placed(spark, sf, "copart", p, 16)
+
+        add(f"mirrors_{p}_copart_k16", lambda spark, sf, at=at: measures.mirror_histogram(at(spark, sf)[1]), f"{sql} SELECT mirrors, count(*) AS vertices FROM (SELECT id, count(*) - 1 AS mirrors FROM px GROUP BY 1) GROUP BY 1")
+        add(f"mirrors_by_shard_{p}_copart_k16", lambda spark, sf, at=at: measures.mirrors_by_shard(at(spark, sf)[1]), f"{sql} SELECT shard, count(*) FILTER (NOT is_master) AS mirrors FROM px GROUP BY 1")
+        add(f"master_balance_{p}_copart_k16", lambda spark, sf, at=at: measures.master_balance(at(spark, sf)[1]), f"{sql} SELECT round(max(masters) / avg(masters), 6) AS master_balance FROM sz")
+        add(f"peers_{p}_copart_k16", lambda spark, sf, at=at: measures.peers(at(spark, sf)[1]), f"{sql}, h AS (SELECT DISTINCT px.shard, ms.shard AS home FROM px JOIN ms USING (id) WHERE NOT is_master) SELECT shard, count(DISTINCT home) AS peers FROM (SELECT shard, home FROM h UNION ALL SELECT home, shard FROM h) GROUP BY 1")
+        add(f"requests_{p}_copart_k16", lambda spark, sf, at=at: measures.master_requests(*at(spark, sf)), f"{sql} SELECT eo.reader, count(DISTINCT dst) AS requests FROM eo JOIN ms ON ms.id = dst WHERE ms.reader <> eo.reader GROUP BY 1")
+        add(f"local_ids_{p}_copart_k16", lambda spark, sf, at=at: plan.local_ids(at(spark, sf)[1]).select("shard", "id", "local_id"), f"{sql} SELECT shard, id, row_number() OVER (PARTITION BY shard ORDER BY is_master DESC, id) - 1 AS local_id FROM px")
+        add(f"transposed_{p}_copart_k16", lambda spark, sf, at=at: plan.transpose(plan.shard_lists(plan.by_shard(at(spark, sf)[1]))).select("shard", "id", F.concat_ws(",", F.col("nbrs").cast("array<string>")).alias("nbrs")), f"{sql} SELECT owner AS shard, dst AS id, string_agg(src::VARCHAR, ',' ORDER BY src) AS nbrs FROM eo GROUP BY 1, 2")
+    for p, shape, sql in (("EEC", "edge_cut", "owner <> m_src"), ("CVC", "grid", "owner // 4 <> m_src // 4 OR owner % 4 <> m_dst % 4"), ("CVC", "edge_cut", "owner <> m_src")):
+        add(f"violations_{p}_{shape}", lambda spark, sf, p=p, shape=shape: measures.violations(placed(spark, sf, "copart", p, 16)[1], shape), f"WITH {place_sql('copart', p, 16)} SELECT src, dst, owner FROM eo WHERE {sql}")
+    sql = "WITH " + place_sql("copart", "HVC", 16)
+    add("violations_HVC_hybrid", lambda spark, sf: (lambda p, x: measures.violations(x, "hybrid", HUB["copart"], p.vertices))(*placed(spark, sf, "copart", "HVC", 16)), f"{sql} SELECT src, dst, owner FROM eo JOIN v ON v.id = src WHERE out_deg <= {HUB['copart']} AND owner <> m_src")
+    a, b = place_sql("copart", "EEC", 16), place_sql("copart", "CVC", 16)
+    cte = "WITH x AS (WITH " + a + " SELECT src, dst, owner FROM eo), y AS (WITH " + b + " SELECT src, dst, owner FROM eo)"
+    add("compare_EEC_CVC_copart_k16", lambda spark, sf: measures.compare(placed(spark, sf, "copart", "EEC", 16)[1], placed(spark, sf, "copart", "CVC", 16)[1]), f"{cte} SELECT count(*) AS edges, count(*) FILTER (x.owner <> y.owner) AS edges_moved, 0::BIGINT AS masters_moved FROM x JOIN y USING (src, dst)")
+    weighted = "WITH " + graph_sql("copart")
+    add("read_split_weighted_copart_k16", lambda spark, sf: (lambda p: p.vertices.select("id", plan.case_of_cuts(F.col("id"), plan.reader_cuts(p, 16, 2.0, 1.0)).alias("reader")))(plan.profile(FIXTURES["copart"](spark, sf))), f"{weighted} SELECT id, floor((2.0 * id + first_edge) / ceil((2.0 * n + m + 1) / 16))::INTEGER AS reader FROM v, t")
+    wide_grid = Policy(MASTERS["block_edges"], ByGrid((2, 8)))
+    sql = "WITH " + place_sql("copart", "CVC", 16).replace("(ms // 4) * 4 + md % 4", "(ms // 8) * 8 + md % 8")
+    add("owners_CVC_2x8_copart_k16", lambda spark, sf: placed(spark, sf, "copart", wide_grid, 16)[1].edge_owner.select("src", "dst", "owner"), f"{sql} SELECT src, dst, owner FROM eo")
+    given = "WITH " + place_sql("copart", "", 4, master="id % {k}", edge="by_source")
+    add("owners_given_copart_k4", lambda spark, sf: (lambda p: plan.place(p, "EEC", 4, given=p.vertices.select("id", (F.col("id") % 4).cast("int").alias("shard"))))(plan.profile(FIXTURES["copart"](spark, sf))).edge_owner.select("src", "dst", "owner"), f"{given} SELECT src, dst, owner FROM eo")
+    add("lp_hashed_refined_copart_k4", lambda spark, sf: baseline.offline_lp(plan.profile(FIXTURES["copart"](spark, sf)), 4, 4, hashed=True, refine=2))
+    add("multilevel_copart_k4", lambda spark, sf: baseline.multilevel(plan.profile(FIXTURES["copart"](spark, sf)), 4, 2, 2))
+
+
+def _applied(add) -> None:
+    """Applications on more graphs and policies, and their agreement with a run without partitions."""
+    source = "SELECT id, 0::DOUBLE AS value FROM (SELECT id FROM v ORDER BY out_deg DESC, id LIMIT 1)"
+    for f in ("buyer_part", "user_step", "trade", "host_link"):
+        for p in ("EEC", "HVC", "CVC"):
+            add(f"bfs_{p}_{f}", lambda spark, sf, f=f, p=p: (lambda g, x: apps.bfs(x, g))(*placed(spark, sf, f, p, 4)), least_sql(f, source, "1", 16))
+            add(f"sssp_{p}_{f}", lambda spark, sf, f=f, p=p: (lambda g, x: apps.sssp(x, g))(*placed(spark, sf, f, p, 4)), least_sql(f, source, "coalesce(weight, 1 + (src * 7 + dst * 13) % 10)", 32))
+            add(f"pagerank_{p}_{f}", lambda spark, sf, f=f, p=p: (lambda g, x: apps.pagerank(x, g, 5, 0.0).select("id", F.round("value", 8).alias("value")))(*placed(spark, sf, f, p, 16)), pagerank_sql(f, 5))
+        add(f"cc_CVC_{f}", lambda spark, sf, f=f: (lambda g, x: apps.cc(x, g))(*placed(spark, sf, f, "CVC", 4, symmetric=True)), least_sql(f, "SELECT id, id AS value FROM v", "0", 16, True))
+    add("pagerank_SVC_copart", lambda spark, sf: (lambda g, x: apps.pagerank(x, g, 5, 0.0).select("id", F.round("value", 8).alias("value")))(*placed(spark, sf, "copart", "SVC", 4, rounds=3)), pagerank_sql("copart", 5))
+    add("plain_pagerank_copart", lambda spark, sf: apps.plain_pagerank(plan.profile(FIXTURES["copart"](spark, sf)), 5).select("id", F.round("value", 8).alias("value")), pagerank_sql("copart", 5))
+    add("plain_bfs_copart", lambda spark, sf: (lambda g: apps.plain_least(g, apps._from_source(g, None), F.lit(1.0)))(plan.profile(FIXTURES["copart"](spark, sf))), least_sql("copart", source, "1", 8))
+    add("verify_bfs_CVC_copart", lambda spark, sf: (lambda g, x: apps.verify(apps.bfs(x, g), apps.plain_least(g, apps._from_source(g, None), F.lit(1.0))))(*placed(spark, sf, "copart", "CVC", 4)), "SELECT 0::BIGINT AS differing, 0::DOUBLE AS most")
+    add("supersteps_bfs_CVC_copart", lambda spark, sf: (lambda g, x: apps.supersteps(apps.bfs_run(x, g, measured=True), spark))(*placed(spark, sf, "copart", "CVC", 4)))
+    ids = "SELECT id FROM v WHERE id % 7 = 0"
+    own = lambda spark, sf: FIXTURES["copart"](spark, sf).edges
+    some = lambda spark, sf: spark.range(0, table(spark, sf, "part").count(), 7)
+    g = "WITH " + graph_sql("copart")
+    add("induced_subgraph_copart", lambda spark, sf: graphops.induced_subgraph(own(spark, sf), some(spark, sf)).select("src", "dst"), f"{g} SELECT src, dst FROM e WHERE src IN ({ids}) AND dst IN ({ids})")
+    add("neighbors_copart", lambda spark, sf: graphops.neighbors(own(spark, sf), some(spark, sf)), f"{g} SELECT src AS id, dst AS nbr FROM e WHERE src IN ({ids})")
+    add("two_hop_copart", lambda spark, sf: graphops.two_hop(own(spark, sf), some(spark, sf)), f"{g} SELECT a.src AS id, b.dst AS nbr, count(*) AS paths FROM e a JOIN e b ON a.dst = b.src WHERE a.src IN ({ids}) AND a.src <> b.dst GROUP BY 1, 2")
+    add("triangle_count_copart", lambda spark, sf: graphops.triangle_count(own(spark, sf)), f"{g}, u AS (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM e) SELECT count(*) AS triangles FROM u x JOIN u y ON x.b = y.a JOIN u z ON z.a = x.a AND z.b = y.b")
+    core = [g, "u0 AS MATERIALIZED (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM e)"]
+    for i in range(24):
+        core.append(f"k{i} AS MATERIALIZED (SELECT id, count(*) AS degree FROM (SELECT a AS id FROM u{i} UNION ALL SELECT b FROM u{i}) GROUP BY 1 HAVING count(*) >= 8), u{i + 1} AS MATERIALIZED (SELECT u{i}.* FROM u{i} WHERE a IN (SELECT id FROM k{i}) AND b IN (SELECT id FROM k{i}))")
+    add("kcore_host_link", lambda spark, sf: graphops.kcore(FIXTURES["host_link"](spark, sf).edges, 8), ", ".join(core).replace(g, "WITH " + graph_sql("host_link")) + " SELECT id, count(*) AS degree FROM (SELECT a AS id FROM u24 UNION ALL SELECT b FROM u24) GROUP BY 1")
+    add("csr_round_trip_copart", lambda spark, sf: convert.csr_to_edge_list(convert.edge_list_to_csr(own(spark, sf), 500)), f"{g} SELECT src, dst FROM e")
+    add("csc_blocks_copart", lambda spark, sf: convert.csr_to_edge_list(convert.csr_to_csc(convert.edge_list_to_csr(own(spark, sf), 500), 500)), f"{g} SELECT dst AS src, src AS dst FROM e")
+
+
+def _relational(add) -> None:
+    """Relational operators around the methods (survey 2.9-2.11), as users of the tables write them."""
+    ev = lambda spark, sf: table(spark, sf, "events")
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    add("win_events", lambda spark, sf: ev(spark, sf).select("event_id", F.row_number().over(w).alias("nth"), F.lag("event_id").over(w).alias("before"), F.lead("event_id").over(w).alias("after"), F.count("*").over(w.rowsBetween(-2, 0)).alias("last3"), F.ntile(4).over(w).alias("quarter")),
+        "SELECT event_id, row_number() OVER w AS nth, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after, count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS 2 PRECEDING) AS last3, ntile(4) OVER w AS quarter FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
+    deg = "WITH " + graph_sql("copart")
+    rank = Window.partitionBy("shard").orderBy(F.desc("out_deg"), "id")
+    add("win_top_hubs_by_shard", lambda spark, sf: (lambda p, x: p.vertices.join(x.masters, "id").withColumn("nth", F.row_number().over(rank)).where("nth <= 3").select("shard", "nth", "id", "out_deg"))(*placed(spark, sf, "copart", "EEC", 4)), "WITH " + place_sql("copart", "EEC", 4) + " SELECT shard, nth, id, out_deg FROM (SELECT shard, id, out_deg, row_number() OVER (PARTITION BY shard ORDER BY out_deg DESC, id) AS nth FROM ms) WHERE nth <= 3")
+    add("join_kinds_orders", lambda spark, sf: (lambda o, l: o.join(l, o["o_orderkey"] == l["l_orderkey"], "left_anti").agg(F.count("*").alias("without")).crossJoin(o.join(l, o["o_orderkey"] == l["l_orderkey"], "left_semi").agg(F.count("*").alias("some"))))(table(spark, sf, "orders"), table(spark, sf, "lineitem")),
+        "SELECT count(*) FILTER (l IS NULL) AS without, count(*) FILTER (l IS NOT NULL) AS some FROM orders LEFT JOIN (SELECT DISTINCT l_orderkey AS l FROM lineitem) ON o_orderkey = l")
+    purchase = "event_type = 'purchase'"
+    add("join_as_of_events", lambda spark, sf: (lambda e: e.where(purchase).select("user_id", "event_id", F.struct("ts", "event_id").alias("at")).join(e.where(f"not ({purchase})").select("user_id", F.struct("ts", "event_id").alias("o")), "user_id", "left").groupBy("event_id").agg(F.max(F.when(F.col("o") < F.col("at"), F.col("o"))).getField("event_id").alias("before")))(ev(spark, sf)),
+        f"SELECT p.event_id, (SELECT o.event_id FROM events o WHERE o.user_id = p.user_id AND NOT (o.{purchase}) AND (o.ts, o.event_id) < (p.ts, p.event_id) ORDER BY o.ts DESC, o.event_id DESC LIMIT 1) AS before FROM events p WHERE p.{purchase}")
+    add("join_range_cuts", lambda spark, sf: (lambda p: p.vertices.select("id", plan.case_of_cuts(F.col("id"), plan.reader_cuts(p, 2000)).alias("reader")))(plan.profile(FIXTURES["copart"](spark, sf))), f"{deg} SELECT id, (first_edge // ((m + 2000) // 2000))::INTEGER AS reader FROM v, t")
+    owners = lambda spark, sf, p: placed(spark, sf, "copart", p, 16)[1].edge_owner.select("src", "dst", "owner")
+    two = "WITH x AS (WITH " + place_sql("copart", "HVC", 16) + " SELECT src, dst, owner FROM eo), y AS (WITH " + place_sql("copart", "CVC", 16) + " SELECT src, dst, owner FROM eo)"
+    add("set_common_owners", lambda spark, sf: owners(spark, sf, "HVC").intersect(owners(spark, sf, "CVC")), f"{two} SELECT * FROM x INTERSECT SELECT * FROM y")
+    add("set_moved_owners", lambda spark, sf: owners(spark, sf, "HVC").exceptAll(owners(spark, sf, "CVC")), f"{two} SELECT * FROM x EXCEPT ALL SELECT * FROM y")
+    add("agg_rollup_trade", lambda spark, sf: (lambda s, n, r: s.join(n, s["s_nationkey"] == n["n_nationkey"]).join(r, n["n_regionkey"] == r["r_regionkey"]).rollup("r_name", "n_name").agg(F.count("*").alias("suppliers"), F.grouping_id().cast("long").alias("level")))(table(spark, sf, "supplier"), table(spark, sf, "nation"), table(spark, sf, "region")),
+        "SELECT r_name, n_name, count(*) AS suppliers, grouping(r_name, n_name)::BIGINT AS level FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)")
+    add("agg_cube_owners", lambda spark, sf: placed(spark, sf, "copart", "CVC", 4)[1].edge_owner.cube("reader", "owner").agg(F.count("*").alias("edges"), F.count_distinct("src").alias("sources")), "WITH " + place_sql("copart", "CVC", 4) + " SELECT reader, owner, count(*) AS edges, count(DISTINCT src) AS sources FROM eo GROUP BY CUBE (reader, owner)")
+    add("agg_pivot_owners", lambda spark, sf: placed(spark, sf, "copart", "CVC", 4)[1].edge_owner.groupBy("reader").pivot("owner", [0, 1, 2, 3]).agg(F.count("*")).select("reader", *(F.coalesce(str(i), F.lit(0)).cast("long").alias(f"to_{i}") for i in range(4))), "WITH " + place_sql("copart", "CVC", 4) + " SELECT reader, " + ", ".join(f"count(*) FILTER (owner = {i}) AS to_{i}" for i in range(4)) + " FROM eo GROUP BY 1")
+    add("json_events", lambda spark, sf: ev(spark, sf).select("event_id", F.get_json_object("props", "$.k").alias("k")), "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events")
+    add("stream_batch_hourly", lambda spark, sf: ev(spark, sf).groupBy(F.window("ts", "1 hour").getField("start").alias("hour")).agg(F.count("*").alias("events")).select(F.date_format("hour", "yyyy-MM-dd HH:mm").alias("hour"), "events"), "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M') AS hour, count(*) AS events FROM events GROUP BY 1")
+
+    def in_sql(spark: SparkSession, sf: str) -> DataFrame:
+        sqlapi.register(spark)
+        p = plan.profile(FIXTURES["copart"](spark, sf))
+        sqlapi.views({"gs_vertices": p.vertices, "gs_edges": p.edges})
+        ms = f"(SELECT id, gs_block_edges(first_edge, {p.m}, 16) AS shard FROM gs_vertices)"
+        return spark.sql(f"SELECT src, dst, gs_grid_owner(a.shard, b.shard, 4) AS owner FROM gs_edges JOIN {ms} a ON a.id = src JOIN {ms} b ON b.id = dst")
+
+    add("sql_owners_CVC_copart_k16", in_sql, "WITH " + place_sql("copart", "CVC", 16) + " SELECT src, dst, owner FROM eo")
+
+    def table_function(spark: SparkSession, sf: str) -> DataFrame:
+        sqlapi.register(spark)
+        g = FIXTURES["trade"](spark, sf)
+        sqlapi.views({"gs_trade": g.edges.select("src", "dst")})
+        return spark.sql(f"SELECT * FROM gs_partition(TABLE(gs_trade), {g.n}, 4, 'NCC')")
+
+    add("sql_partition_NCC_trade_k4", table_function, "WITH " + place_sql("trade", "NCC", 4) + " SELECT src, dst, owner FROM eo")
+
+    def argmax(spark: SparkSession, sf: str) -> DataFrame:
+        sqlapi.register(spark)
+        sqlapi.views({"gs_trade": FIXTURES["trade"](spark, sf).edges})
+        return spark.sql("SELECT src, gs_argmax_votes(cast(dst as int), mult) AS best FROM gs_trade GROUP BY src")
+
+    add("sql_argmax_votes_trade", argmax, "WITH " + graph_sql("trade") + " SELECT src, dst::INTEGER AS best FROM (SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY mult DESC, dst) AS nth FROM e) WHERE nth = 1")
+
+
+def _more(add) -> None:
+    for group in (_scored, _custom, _measured, _applied, _relational):
+        group(add)
+
+
 def queries() -> dict[str, Query]:
     return _catalogue()[0]
 
