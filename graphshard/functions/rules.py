@@ -124,20 +124,48 @@ def _int(c: Column) -> Column:
     return F.floor(c).cast("int")
 
 
+def _longs(values: list[int]) -> Column:
+    return F.expr(f"array({', '.join(f'{v}L' for v in values)})")  # folded to one constant
+
+
 def case_of_cuts(x: Column, cuts: list[int]) -> Column:
-    """How many of the ascending cuts are at or below x: a balanced tree of comparisons, or beyond 1,024 cuts a binary search in an array."""
-    if len(cuts) > 1024:
-        steps = [2**i for i in reversed(range(len(cuts).bit_length()))]
-        held = F.array(*(F.lit(c).cast("long") for c in cuts))
-        return F.aggregate(F.array(*map(F.lit, steps)), F.lit(0), lambda at, s: F.when((at + s <= len(cuts)) & (F.get(held, at + s - 1) <= x), at + s).otherwise(at))
-
-    def tree(lo: int, hi: int) -> Column:
-        if lo == hi:
-            return F.lit(lo)
-        mid = (lo + hi) // 2
-        return F.when(x < F.lit(cuts[mid]).cast("long"), tree(lo, mid)).otherwise(tree(mid + 1, hi))
-
-    return tree(0, len(cuts))
+    """How many of the ascending cuts are at or below x >= 0.
+
+    A few cuts make a balanced tree of comparisons. More are looked up: ``x`` is dealt to equal buckets, whose first answer and whose few cuts stand in constant arrays, so
+    the code stays short whatever the number of cuts. Where cuts crowd in a bucket (ids with enormous degrees in a row), a binary search does it.
+    """
+    if len(cuts) <= 16:
+
+        def tree(lo: int, hi: int) -> Column:
+            if lo == hi:
+                return F.lit(lo)
+            mid = (lo + hi) // 2
+            return F.when(x < F.lit(cuts[mid]).cast("long"), tree(lo, mid)).otherwise(tree(mid + 1, hi))
+
+        return tree(0, len(cuts))
+    top, best = cuts[-1] + 1, None
+    for bits in range(max(4, len(cuts).bit_length()), 15):
+        size = -(-top // (1 << bits))
+        held: list[list[int]] = [[] for _ in range(-(-top // size))]
+        for c in cuts:
+            held[c // size].append(c)
+        most = max(map(len, held))
+        if best is None or most < best[0]:
+            best = (most, size, held)
+        if most <= 2:
+            break
+    most, size, held = best
+    if most > 16:
+        steps = F.array(*(F.lit(2**i) for i in reversed(range(len(cuts).bit_length()))))
+        return F.aggregate(steps, F.lit(0), lambda at, s: F.when((at + s <= len(cuts)) & (F.get(_longs(cuts), at + s - 1) <= x), at + s).otherwise(at))
+    at = F.least(F.floor(x / size), F.lit(len(held) - 1)).cast("int")
+    before = [0]
+    for h in held:
+        before.append(before[-1] + len(h))
+    out = F.get(_longs(before[:-1]), at)
+    for j in range(most):
+        out = out + (x >= F.get(_longs([h[j] if j < len(h) else (1 << 63) - 1 for h in held]), at)).cast("int")
+    return out.cast("int")
 
 
 # ---- masters ---------------------------------------------------------------------------------------------------------

@@ -51,7 +51,7 @@ def register(spark: SparkSession) -> None:
     """Makes the functions known to a session."""
     for head, body in _NATIVE.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {head} RETURN {body}")
-    spark.udf.register("gs_argmax_votes", F.pandas_udf(_argmax, "int", F.PandasUDFType.GROUPED_AGG))
+    spark.udf.register("gs_argmax_votes", F.pandas_udf(_argmax, "int"))
     spark.udtf.register("gs_kron_edges", F.udtf(KronEdges, returnType="src long, dst long"))
     spark.udtf.register("gs_partition", F.udtf(PartitionTable, returnType="src long, dst long, owner int"))
 

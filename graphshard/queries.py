@@ -340,8 +340,8 @@ def _applied(add) -> None:
     add("triangle_count_copart", lambda spark, sf: graphops.triangle_count(own(spark, sf)), f"{g}, u AS (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM e) SELECT count(*) AS triangles FROM u x JOIN u y ON x.b = y.a JOIN u z ON z.a = x.a AND z.b = y.b")
     core = [g, "u0 AS MATERIALIZED (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM e)"]
     for i in range(24):
-        core.append(f"k{i} AS MATERIALIZED (SELECT id, count(*) AS degree FROM (SELECT a AS id FROM u{i} UNION ALL SELECT b FROM u{i}) GROUP BY 1 HAVING count(*) >= 8), u{i + 1} AS MATERIALIZED (SELECT u{i}.* FROM u{i} WHERE a IN (SELECT id FROM k{i}) AND b IN (SELECT id FROM k{i}))")
-    add("kcore_host_link", lambda spark, sf: graphops.kcore(FIXTURES["host_link"](spark, sf).edges, 8), ", ".join(core).replace(g, "WITH " + graph_sql("host_link")) + " SELECT id, count(*) AS degree FROM (SELECT a AS id FROM u24 UNION ALL SELECT b FROM u24) GROUP BY 1")
+        core.append(f"k{i} AS MATERIALIZED (SELECT id, count(*) AS degree FROM (SELECT a AS id FROM u{i} UNION ALL SELECT b FROM u{i}) GROUP BY 1 HAVING count(*) >= 3), u{i + 1} AS MATERIALIZED (SELECT u{i}.* FROM u{i} WHERE a IN (SELECT id FROM k{i}) AND b IN (SELECT id FROM k{i}))")
+    add("kcore_host_link", lambda spark, sf: graphops.kcore(FIXTURES["host_link"](spark, sf).edges, 3), ", ".join(core).replace(g, "WITH " + graph_sql("host_link")) + " SELECT id, count(*) AS degree FROM (SELECT a AS id FROM u24 UNION ALL SELECT b FROM u24) GROUP BY 1")
     add("csr_round_trip_copart", lambda spark, sf: convert.csr_to_edge_list(convert.edge_list_to_csr(own(spark, sf), 500)), f"{g} SELECT src, dst FROM e")
     add("csc_blocks_copart", lambda spark, sf: convert.csr_to_edge_list(convert.csr_to_csc(convert.edge_list_to_csr(own(spark, sf), 500), 500)), f"{g} SELECT dst AS src, src AS dst FROM e")
 
@@ -368,7 +368,7 @@ def _relational(add) -> None:
     add("agg_rollup_trade", lambda spark, sf: (lambda s, n, r: s.join(n, s["s_nationkey"] == n["n_nationkey"]).join(r, n["n_regionkey"] == r["r_regionkey"]).rollup("r_name", "n_name").agg(F.count("*").alias("suppliers"), F.grouping_id().cast("long").alias("level")))(table(spark, sf, "supplier"), table(spark, sf, "nation"), table(spark, sf, "region")),
         "SELECT r_name, n_name, count(*) AS suppliers, grouping(r_name, n_name)::BIGINT AS level FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)")
     add("agg_cube_owners", lambda spark, sf: placed(spark, sf, "copart", "CVC", 4)[1].edge_owner.cube("reader", "owner").agg(F.count("*").alias("edges"), F.count_distinct("src").alias("sources")), "WITH " + place_sql("copart", "CVC", 4) + " SELECT reader, owner, count(*) AS edges, count(DISTINCT src) AS sources FROM eo GROUP BY CUBE (reader, owner)")
-    add("agg_pivot_owners", lambda spark, sf: placed(spark, sf, "copart", "CVC", 4)[1].edge_owner.groupBy("reader").pivot("owner", [0, 1, 2, 3]).agg(F.count("*")).select("reader", *(F.coalesce(str(i), F.lit(0)).cast("long").alias(f"to_{i}") for i in range(4))), "WITH " + place_sql("copart", "CVC", 4) + " SELECT reader, " + ", ".join(f"count(*) FILTER (owner = {i}) AS to_{i}" for i in range(4)) + " FROM eo GROUP BY 1")
+    add("agg_pivot_owners", lambda spark, sf: placed(spark, sf, "copart", "CVC", 4)[1].edge_owner.groupBy("reader").pivot("owner", [0, 1, 2, 3]).agg(F.count("src")).select("reader", *(F.coalesce(str(i), F.lit(0)).cast("long").alias(f"to_{i}") for i in range(4))), "WITH " + place_sql("copart", "CVC", 4) + " SELECT reader, " + ", ".join(f"count(*) FILTER (owner = {i}) AS to_{i}" for i in range(4)) + " FROM eo GROUP BY 1")
     add("json_events", lambda spark, sf: ev(spark, sf).select("event_id", F.get_json_object("props", "$.k").alias("k")), "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events")
     add("stream_batch_hourly", lambda spark, sf: ev(spark, sf).groupBy(F.window("ts", "1 hour").getField("start").alias("hour")).agg(F.count("*").alias("events")).select(F.date_format("hour", "yyyy-MM-dd HH:mm").alias("hour"), "events"), "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M') AS hour, count(*) AS events FROM events GROUP BY 1")
 
