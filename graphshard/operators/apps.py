@@ -146,7 +146,7 @@ def plain_pagerank(p: Profile, iters: int, damping: float = 0.85) -> DataFrame:
     """The same without any partition (B8)."""
     rank = p.vertices.select("id", "out_deg", F.lit(1.0 / p.n).alias("value"))
     for _ in range(iters):
-        got = p.edges.select("src", "dst").join(rank.select(F.col("id").alias("src"), (F.col("value") / F.col("out_deg")).alias("s")), "src").groupBy(F.col("dst").alias("id")).agg(F.sum("s").alias("s"))
+        got = p.edges.select("src", "dst").join(rank.where("out_deg > 0").select(F.col("id").alias("src"), (F.col("value") / F.col("out_deg")).alias("s")), "src").groupBy(F.col("dst").alias("id")).agg(F.sum("s").alias("s"))
         rank = durable(rank.join(got, "id", "left").select("id", "out_deg", ((1 - damping) / p.n + damping * F.coalesce("s", F.lit(0.0))).alias("value")), "plain-rank")
     return rank.select("id", "value")
 

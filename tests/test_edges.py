@@ -5,10 +5,11 @@ import math
 import numpy as np
 import pytest
 
+from graphshard.functions.catalog import MASTERS
 from graphshard.functions.rules import Grid
 from graphshard.operators import measures
 from graphshard.operators.edges import _filled, _segments
-from graphshard.operators.rounds import assign
+from graphshard.operators.rounds import Capacity, assign
 from graphshard.plans import partition as plan
 from graphshard.sources.fixtures import kron
 
@@ -99,7 +100,7 @@ def test_more_rounds_where_a_reader_holds_much(p):
 
 def test_jagged_and_degree_hash(p):
     k, g = 4, Grid.auto(4)
-    masters = {r["id"]: r["shard"] for r in plan.masters(p, "block_edges", k).collect()}
+    masters = {r["id"]: r["shard"] for r in plan.masters(p, MASTERS["block_edges"], k).collect()}
     edges = [(r["src"], r["dst"]) for r in p.edges.collect()]
     groups = {}
     for s, d in edges:
@@ -111,7 +112,7 @@ def test_jagged_and_degree_hash(p):
 
 
 def test_capacity_masters(p):
-    got = {r["id"]: r["shard"] for r in assign(p, 4, load=False, readers=1, rounds=2, capacity=True).collect()}
+    got = {r["id"]: r["shard"] for r in assign(p, Capacity(), 4, readers=1, rounds=2).collect()}
     nbrs, own, nodes = {}, {}, [0] * 4
     for r in p.edges.collect():
         nbrs.setdefault(r["src"], []).append(r["dst"])

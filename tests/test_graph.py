@@ -5,9 +5,9 @@ import math
 import pytest
 from pyspark.sql import functions as F
 
-from graphshard.functions.rules import Grid, Totals, block_edges
+from graphshard.functions.rules import BlockEdges, Grid, Totals, Vertex
 from graphshard.operators import apps, baseline, measures
-from graphshard.operators.rounds import Kernel, assign
+from graphshard.operators.rounds import Affinity, AffinityLoad, assign
 from graphshard.plans import partition as plan
 from graphshard.sources.fixtures import Graph, kron
 from graphshard.streaming.route import route_edges
@@ -44,7 +44,7 @@ def test_golden_policies(p, policy, owners, replication):
 @pytest.mark.parametrize("k, load, increment, masters", [(2, False, "degree", "01010100"), (4, False, "degree", "01230120"), (2, True, "degree", "00101101"), (2, True, "one", "00101010"), (4, True, "degree", "00123013")])
 def test_golden_affinity(p, k, load, increment, masters):
     for rounds in (1, 3):  # one reader: rounds make no difference
-        got = assign(p, k, load=load, readers=1, rounds=rounds, threshold=2, increment=increment)
+        got = assign(p, AffinityLoad() if load else Affinity(), k, readers=1, rounds=rounds, threshold=2, increment=increment)
         assert "".join(str(r["shard"]) for r in got.orderBy("id").collect()) == masters
 
 
@@ -53,12 +53,12 @@ def test_rounds_follow_their_definition(spark):
 
     p = plan.profile(kron(spark, 7, 4))
     k, readers, rounds = 4, 4, 3
-    got = {r["id"]: r["shard"] for r in assign(p, k, load=True, readers=readers, rounds=rounds, threshold=30).collect()}
+    got = {r["id"]: r["shard"] for r in assign(p, AffinityLoad(), k, readers=readers, rounds=rounds, threshold=30).collect()}
     v = p.vertices.orderBy("id").collect()
     nbrs = {}
     for r in p.edges.collect():
         nbrs.setdefault(r["src"], []).append(r["dst"])
-    own, kernel = {}, Kernel(p.n, p.m, k, True, 30, 1.5, None, "degree")
+    own, kernel = {}, AffinityLoad(30).kernel(Totals(p.n, p.m, k))
     slices = {r: [x for x in v if x["first_edge"] // math.ceil((p.m + 1) / readers) == r] for r in range(readers)}
     nodes, edges = np.zeros(k), np.zeros(k)
     for t in range(rounds):
@@ -76,7 +76,7 @@ def test_rounds_follow_their_definition(spark):
                     s = before.get(d, mine.get(d) if d < x["id"] else None)
                     if s is not None:
                         votes[s] += 1
-                mine[x["id"]] = kernel.choose(votes, n0, e0, x["out_deg"])
+                mine[x["id"]] = kernel.choose(votes, {"nodes": n0, "edges": e0}, x["out_deg"])
             new |= mine
             deltas.append((n0 - nodes, e0 - edges))
         own |= new
@@ -127,7 +127,7 @@ def test_offline_baseline_keeps_its_ceilings(spark):
 def test_stream_routes_as_batch(spark, p, tmp_path):
     p.edges.select("src", "dst").repartition(3).write.parquet(str(tmp_path / "in"))
     x = plan.place(p, "CVC", 4)
-    ms = p.vertices.select("id", "out_deg", block_edges(F.col("first_edge"), Totals(p.n, p.m, 4)).alias("shard"))
+    ms = p.vertices.select("id", "out_deg", BlockEdges().expr(Vertex(F.col("id"), F.col("first_edge"), F.col("out_deg")), Totals(p.n, p.m, 4)).alias("shard"))
     stream = spark.readStream.schema("src long, dst long").parquet(str(tmp_path / "in"))
     q = route_edges(stream, ms, "CVC", x.totals).writeStream.format("memory").queryName("routed").trigger(availableNow=True).start()
     q.awaitTermination()
