@@ -217,11 +217,12 @@ def assign(p: Profile, rule: MasterRule, k: int, readers: int | None = None, rou
                 rows = rows.unionByName(old.select("reader", "id", F.lit(_VOTE).alias("kind"), F.col("shard").cast("long").alias("x"), "y"))
         seen = states[max(0, len(states) - 1 - staleness)]
         held = spark.sparkContext.broadcast(seen)  # a few numbers a shard
-        order = rows.select(*columns).repartition(readers or k, "reader").sortWithinPartitions("reader", "id", "kind", "x")
+        order = rows.select(*columns).repartition(min(readers or k, max(8, spark.sparkContext.defaultParallelism)), "reader").sortWithinPartitions("reader", "id", "kind", "x")
         part = f"{root}/round-{r:06d}"
         order.mapInArrow(_kernel_pass(kernel, held, k, fields, getattr(rule, "hub_updates_state", False)), _ROWS).write.parquet(part)
         held.unpersist()
-        ends = [np.array(x["state"]) for x in spark.read.schema(_ROWS).parquet(part).where("id is null").orderBy("reader").collect()]  # a row a reader
+        found = spark.read.schema(_ROWS).parquet(part).where("id is null").collect()  # a row a reader
+        ends = [np.array(x["state"]) for x in sorted(found, key=lambda x: x["reader"])]
         split = [dict(zip(fields, np.split(e, len(fields)), strict=True)) if fields else {} for e in ends]
         # Readers changed the state that they saw; what they changed is merged into the newest one.
         newest = states[-1]

@@ -11,12 +11,16 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from graphshard.functions.rules import BlockEdges, MasterRule, Policy, Totals, Vertex, case_of_cuts
+from graphshard.functions.rules import BlockEdges, BySource, MasterRule, Policy, Totals, Vertex, case_of_cuts
 from graphshard.plans.prefix import exclusive_sum
 from graphshard.plans.storage import durable
 from graphshard.sources.fixtures import Graph
 
 
+#: Most neighbours of one list.
+CHUNK = 1 << 20
+
+
 class Profile(NamedTuple):
     """vertices(id, out_deg, in_deg, first_edge) of every id 0..n-1, edges(src, dst, mult, weight, out_deg: of the source), the totals, and known cut points."""
 
@@ -47,11 +51,15 @@ def profile(g: Graph) -> Profile:
 
 
 class Placed(NamedTuple):
-    """masters(id, shard) and edge_owner(src, dst, mult, weight, reader, owner, m_src, m_dst) of a policy."""
+    """masters(id, shard) and edge_owner(src, dst, mult, weight, reader, owner, m_src, m_dst) of a policy.
+
+    ``lists``: where a source's edges all stay together on a shard that its id tells, the neighbour lists are those that were read.
+    """
 
     masters: DataFrame
     edge_owner: DataFrame
     totals: Totals
+    lists: DataFrame | None = None
 
 
 
@@ -123,7 +131,19 @@ def place(p: Profile, policy: str | Policy, k: int, threshold: int = 1000, given
         for end in ("src", "dst"):
             e = e.join(total.select(F.col("id").alias(end), F.col("total").alias(f"total_{end}")), end)
     e = policy.edge.owners(e, t, threshold, **options)
-    return Placed(ms, e.select("src", "dst", "mult", "weight", "reader", "owner", "m_src", "m_dst"), t)
+    lists = None
+    if type(policy.edge) is BySource and given is None and ends[0] is not None and ("lists", CHUNK) in p.known:
+        lists = neighbour_lists(p).select(ends[0].cast("int").alias("shard"), F.col("src").alias("id"), "chunk_no", "nbrs")
+    return Placed(ms, e.select("src", "dst", "mult", "weight", "reader", "owner", "m_src", "m_dst"), t, lists)
+
+
+def neighbour_lists(p: Profile, chunk: int = CHUNK) -> DataFrame:
+    """(src, chunk_no, nbrs): the graph as rows of sorted lists, made once and kept; what a reader of stored lists starts from."""
+    if ("lists", chunk) not in p.known:
+        rows = p.edges.select(F.lit(0).alias("shard"), F.col("src").alias("id"), F.col("dst").alias("nbr"))
+        made = rows.repartition("id").sortWithinPartitions("id", "nbr").mapInArrow(_lists(chunk), "shard int, id long, chunk_no int, nbrs array<long>")
+        p.known["lists", chunk] = durable(made.select(F.col("id").alias("src"), "chunk_no", "nbrs"), "lists")
+    return p.known["lists", chunk]
 
 
 def requested(p: Profile, x: Placed) -> DataFrame:
@@ -185,8 +205,10 @@ def _lists(chunk: int):
     return run
 
 
-def adjacency(x: Placed, layout: str = "csr", chunk: int = 1 << 20) -> DataFrame:
-    """(shard, id, chunk_no, nbrs): sorted neighbour lists, one exchange; a hub's list is cut, so no array is longer than ``chunk``."""
+def adjacency(x: Placed, layout: str = "csr", chunk: int = CHUNK) -> DataFrame:
+    """(shard, id, chunk_no, nbrs): sorted neighbour lists; a hub's list is cut, so no array is longer than ``chunk``. One exchange, or none where lists stay as read."""
+    if x.lists is not None and layout == "csr" and chunk == CHUNK:
+        return x.lists
     near, far = ("src", "dst") if layout == "csr" else ("dst", "src")
     rows = x.edge_owner.select(F.col("owner").alias("shard"), F.col(near).alias("id"), F.col(far).alias("nbr"))
     return rows.repartition("shard", "id").sortWithinPartitions("shard", "id", "nbr").mapInArrow(_lists(chunk), "shard int, id long, chunk_no int, nbrs array<long>")
@@ -197,12 +219,12 @@ def by_shard(x: Placed) -> DataFrame:
     return x.edge_owner.select(F.col("owner").alias("shard"), "src", "dst").repartition(x.totals.k, "shard")
 
 
-def shard_lists(rows: DataFrame, near: str = "src", far: str = "dst", chunk: int = 1 << 20) -> DataFrame:
+def shard_lists(rows: DataFrame, near: str = "src", far: str = "dst", chunk: int = CHUNK) -> DataFrame:
     """Neighbour lists of rows(shard, src, dst) that lie by shard."""
     return rows.select("shard", F.col(near).alias("id"), F.col(far).alias("nbr")).sortWithinPartitions("shard", "id", "nbr").mapInArrow(_lists(chunk), "shard int, id long, chunk_no int, nbrs array<long>")
 
 
-def transpose(lists: DataFrame, chunk: int = 1 << 20) -> DataFrame:
+def transpose(lists: DataFrame, chunk: int = CHUNK) -> DataFrame:
     """Lists of the other layout, made partition by partition of lists that lie by shard: nothing leaves its shard (P7)."""
     rows = lists.select("shard", F.explode("nbrs").alias("id"), F.col("id").alias("nbr"))
     return rows.sortWithinPartitions("shard", "id", "nbr").mapInArrow(_lists(chunk), "shard int, id long, chunk_no int, nbrs array<long>")

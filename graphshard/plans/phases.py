@@ -37,6 +37,10 @@ def time_policy(p: plan.Profile, policy: str, k: int, **options) -> dict[str, fl
     """Seconds of masters, edge assignment and construction of a policy on a graph that has been read."""
     clock = Clock()
     x = clock("masters", lambda: plan.place(p, policy, k, **options))
+    if x.lists is not None:  # what a reader read is its shard: no edge is looked at by itself
+        clock("assignment", lambda: None)
+        clock("construction", lambda: _write(plan.adjacency(x)))
+        return clock.took
     owned = clock("assignment", lambda: durable(x.edge_owner, "owners"))
     clock("construction", lambda: _write(plan.adjacency(plan.Placed(x.masters, owned, x.totals))))
     drop_durable(owned)
@@ -44,9 +48,11 @@ def time_policy(p: plan.Profile, policy: str, k: int, **options) -> dict[str, fl
 
 
 def time_read(make: Callable[[], Graph]) -> tuple[plan.Profile, float]:
-    """A graph read and profiled, and the seconds that took."""
+    """A graph read, profiled and kept as neighbour lists, and the seconds that took."""
     began = time.perf_counter()
-    return plan.profile(make()), time.perf_counter() - began
+    p = plan.profile(make())
+    plan.neighbour_lists(p)
+    return p, time.perf_counter() - began
 
 
 def repeated(work: Callable[[], dict[str, float]], times: int = 3) -> dict[str, float]:

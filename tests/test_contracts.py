@@ -53,6 +53,14 @@ def test_cut_points(spark, cuts):
     assert {r["x"]: r["n"] for r in got} == {x: sum(c <= x for c in cuts) for x in xs}
 
 
+def test_lists_that_stay_as_read(p):
+    want = sorted((r["shard"], r["id"], r["chunk_no"], r["nbrs"]) for r in plan.adjacency(plan.place(p, "EEC", 4)).collect())
+    plan.neighbour_lists(p)
+    rows = plan.adjacency(plan.place(p, "EEC", 4))
+    assert exchanges(rows) == 0 and sorted((r["shard"], r["id"], r["chunk_no"], r["nbrs"]) for r in rows.collect()) == want
+    p.known.clear()
+
+
 def test_lists_are_never_longer_than_a_chunk(spark):
     star = [(0, i) for i in range(1, 1001)] + [(1, 5), (2, 6), (2, 7)]
     p = plan.profile(Graph(spark.createDataFrame([(a, b, 1, None) for a, b in star], "src long, dst long, mult long, weight double"), 1001))
