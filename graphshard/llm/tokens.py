@@ -25,7 +25,7 @@ SPLITS = {"type": "Sequence", "pretokenizers": [{"type": "Split", "pattern": {"R
 _UNSAFE = regex.compile(r"[^\x09-\x0d\x20-\x7e\xa1-ɏ]|<\|")
 _PARTS = regex.compile(SPLIT)
 #: Remembered chunks and their parts, about 200 bytes each; a worker gives them back when its partition ends.
-CHUNKS, PARTS = 60_000, 100_000
+CHUNKS, PARTS = 150_000, 150_000
 
 
 def place(name: str) -> str:
