@@ -349,12 +349,19 @@ def _applied(add) -> None:
 def _relational(add) -> None:
     """Relational operators around the methods (survey 2.9-2.11), as users of the tables write them."""
     ev = lambda spark, sf: table(spark, sf, "events")
-    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    add("win_events", lambda spark, sf: ev(spark, sf).select("event_id", F.row_number().over(w).alias("nth"), F.lag("event_id").over(w).alias("before"), F.lead("event_id").over(w).alias("after"), F.count("*").over(w.rowsBetween(-2, 0)).alias("last3"), F.ntile(4).over(w).alias("quarter")),
+
+    def numbered(e: DataFrame) -> DataFrame:
+        w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+        return e.select("event_id", F.row_number().over(w).alias("nth"), F.lag("event_id").over(w).alias("before"), F.lead("event_id").over(w).alias("after"), F.count("*").over(w.rowsBetween(-2, 0)).alias("last3"), F.ntile(4).over(w).alias("quarter"))
+
+    def hubs(p: plan.Profile, x: plan.Placed) -> DataFrame:
+        rank = Window.partitionBy("shard").orderBy(F.desc("out_deg"), "id")
+        return p.vertices.join(x.masters, "id").withColumn("nth", F.row_number().over(rank)).where("nth <= 3").select("shard", "nth", "id", "out_deg")
+
+    add("win_events", lambda spark, sf: numbered(ev(spark, sf)),
         "SELECT event_id, row_number() OVER w AS nth, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after, count(*) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS 2 PRECEDING) AS last3, ntile(4) OVER w AS quarter FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
     deg = "WITH " + graph_sql("copart")
-    rank = Window.partitionBy("shard").orderBy(F.desc("out_deg"), "id")
-    add("win_top_hubs_by_shard", lambda spark, sf: (lambda p, x: p.vertices.join(x.masters, "id").withColumn("nth", F.row_number().over(rank)).where("nth <= 3").select("shard", "nth", "id", "out_deg"))(*placed(spark, sf, "copart", "EEC", 4)), "WITH " + place_sql("copart", "EEC", 4) + " SELECT shard, nth, id, out_deg FROM (SELECT shard, id, out_deg, row_number() OVER (PARTITION BY shard ORDER BY out_deg DESC, id) AS nth FROM ms) WHERE nth <= 3")
+    add("win_top_hubs_by_shard", lambda spark, sf: hubs(*placed(spark, sf, "copart", "EEC", 4)), "WITH " + place_sql("copart", "EEC", 4) + " SELECT shard, nth, id, out_deg FROM (SELECT shard, id, out_deg, row_number() OVER (PARTITION BY shard ORDER BY out_deg DESC, id) AS nth FROM ms) WHERE nth <= 3")
     add("join_kinds_orders", lambda spark, sf: (lambda o, l: o.join(l, o["o_orderkey"] == l["l_orderkey"], "left_anti").agg(F.count("*").alias("without")).crossJoin(o.join(l, o["o_orderkey"] == l["l_orderkey"], "left_semi").agg(F.count("*").alias("some"))))(table(spark, sf, "orders"), table(spark, sf, "lineitem")),
         "SELECT count(*) FILTER (l IS NULL) AS without, count(*) FILTER (l IS NOT NULL) AS some FROM orders LEFT JOIN (SELECT DISTINCT l_orderkey AS l FROM lineitem) ON o_orderkey = l")
     purchase = "event_type = 'purchase'"
