@@ -5,11 +5,11 @@ from __future__ import annotations
 import inspect
 
 from graphshard.functions.rules import BlockEdges, BlockNodes, ByDegree, ByGrid, BySource, Checkerboard, HashNodes, Policy
-from graphshard.operators.edges import DegreeHash, Greedy, HighDegreeFirst, Jagged, LeastLoaded, RandomEdge
+from graphshard.operators.edges import DegreeHash, Greedy, HighDegreeFirst, Jagged, LeastLoaded, RandomEdge, Windowed
 from graphshard.operators.rounds import Affinity, AffinityLoad, Capacity
 
 MASTERS = {"block_nodes": BlockNodes(), "block_edges": BlockEdges(), "hash_nodes": HashNodes(), "affinity": Affinity(), "affinity_load": AffinityLoad(), "ldg": Capacity()}
-EDGES = {"by_source": BySource(), "by_degree": ByDegree(), "by_grid": ByGrid(), "checkerboard": Checkerboard(), "jagged": Jagged(), "degree_hash": DegreeHash(), "random_edge": RandomEdge(), "least_loaded": LeastLoaded(), "greedy": Greedy(), "high_degree_first": HighDegreeFirst()}
+EDGES = {"by_source": BySource(), "by_degree": ByDegree(), "by_grid": ByGrid(), "checkerboard": Checkerboard(), "jagged": Jagged(), "degree_hash": DegreeHash(), "random_edge": RandomEdge(), "least_loaded": LeastLoaded(), "greedy": Greedy(), "high_degree_first": HighDegreeFirst(), "windowed": Windowed()}
 #: name -> (master rule, edge rule)
 NAMES = {
     "EEC": ("block_edges", "by_source"), "HVC": ("block_edges", "by_degree"), "CVC": ("block_edges", "by_grid"),

@@ -10,7 +10,7 @@ import math
 import uuid
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -110,49 +110,139 @@ class HighDegrees:
     def __init__(self, balance: float = 1.0):
         self.balance = balance
 
-    def choose(self, u: set, v: set, du: int, dv: int, load: np.ndarray) -> int:
+    def gain(self, u: set, v: set, du: int, dv: int, k: int) -> np.ndarray:
+        out, share = np.zeros(k), du / (du + dv)
+        out[list(u)] += 2 - share
+        out[list(v)] += 1 + share
+        return out
+
+    def room(self, load: np.ndarray) -> np.ndarray:
         top, low = load.max(), load.min()
-        score = self.balance * (top - load) / (1 + top - low)
-        share = du / (du + dv)
-        score[list(u)] += 2 - share
-        score[list(v)] += 1 + share
-        return int(np.round(score, 9).argmax())
-
-
-def _reader_turns(rule, loads: np.ndarray):
-    def work(pdf: pd.DataFrame) -> pd.DataFrame:
-        load, at, deg, owners = loads.copy(), {}, {}, []
-        pdf = pdf.sort_values(["src", "dst"])
-        for r in pdf.itertuples(index=False):
-            for x, shards, d in ((r.src, r.at_src, r.seen_src), (r.dst, r.at_dst, r.seen_dst)):
-                if x not in at:
-                    at[x] = set() if shards is None else set(shards)
-                    deg[x] = 0 if pd.isna(d) else int(d)
-                deg[x] += 1
-            s = rule.choose(at[r.src], at[r.dst], deg[r.src], deg[r.dst], load)
-            at[r.src].add(s)
-            at[r.dst].add(s)
-            load[s] += 1
-            owners.append(s)
-        return pd.DataFrame({"src": pdf["src"], "dst": pdf["dst"], "owner": np.array(owners, dtype=np.int32)})
-
-    return work
-
-
-def by_replicas(e: DataFrame, t: Totals, rule, rounds: int = 10, most: int = 1 << 21) -> DataFrame:
+        return self.balance * (top - load) / (1 + top - low)
+
+    def choose(self, u: set, v: set, du: int, dv: int, load: np.ndarray) -> int:
+        return int(np.round(self.gain(u, v, du, dv, len(load)) + self.room(load), 9).argmax())
+
+
+class Known:
+    """What a reader knows during a round: shards' loads, and of the ends that it has met their shards and the edges seen there."""
+
+    def __init__(self, loads: np.ndarray):
+        self.load, self.at, self.seen = loads.copy(), {}, {}
+
+    def meet(self, end: int, shards: list[int] | None, seen: int | None) -> None:
+        if end not in self.at:
+            self.at[end], self.seen[end] = set(shards or ()), seen or 0
+        self.seen[end] += 1
+
+    def about(self, u: int, v: int) -> tuple[set, set, int, int]:
+        return self.at[u], self.at[v], self.seen[u], self.seen[v]
+
+    def place(self, u: int, v: int, s: int) -> tuple[int, int, int]:
+        self.at[u].add(s)
+        self.at[v].add(s)
+        self.load[s] += 1
+        return u, v, s
+
+
+class InOrder:
+    """Places each edge as it comes."""
+
+    def __init__(self, rule):
+        self.rule = rule
+
+    def start(self, known: Known) -> None:
+        self.known = known
+
+    def take(self, u: int, v: int) -> list[tuple[int, int, int]]:
+        return [self.known.place(u, v, self.rule.choose(*self.known.about(u, v), self.known.load))]
+
+    def rest(self) -> list[tuple[int, int, int]]:
+        return []
+
+
+class BestOfWindow:
+    """Holds ``size`` edges back and places the one whose best shard scores highest (ties: the one that came first, then the lowest shard). A round's end empties the window.
+
+    Gains change only with an end's shards and degree, so after an edge comes or goes only the rows of edges that share an end with it are worked out again.
+    """
+
+    def __init__(self, rule: HighDegrees, size: int):
+        self.rule, self.size = rule, size
+
+    def start(self, known: Known) -> None:
+        self.known, self.edges, self.gains = known, [], []
+
+    def _refresh(self, *ends: int) -> None:
+        for i, (a, b) in enumerate(self.edges):
+            if a in ends or b in ends:
+                self.gains[i] = self.rule.gain(*self.known.about(a, b), len(self.known.load))
+
+    def _best(self) -> tuple[int, int, int]:
+        score = np.round(np.vstack(self.gains) + self.rule.room(self.known.load), 9)
+        i, s = divmod(int(score.argmax()), score.shape[1])
+        u, v = self.edges.pop(i)
+        self.gains.pop(i)
+        out = self.known.place(u, v, s)
+        self._refresh(u, v)
+        return out
+
+    def take(self, u: int, v: int) -> list[tuple[int, int, int]]:
+        self.edges.append((u, v))
+        self.gains.append(None)
+        self._refresh(u, v)
+        return [self._best()] if len(self.edges) >= self.size else []
+
+    def rest(self) -> list[tuple[int, int, int]]:
+        return [self._best() for _ in range(len(self.edges))]
+
+
+_OWNED = "src long, dst long, owner int"
+
+
+def _owned(rows: list[tuple[int, int, int]]) -> pa.RecordBatch:
+    columns = zip(*rows, strict=True) if rows else ([], [], [])
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.int32()), strict=True)], names=["src", "dst", "owner"])
+
+
+def _reader_turns(worker: InOrder | BestOfWindow, loads: np.ndarray):
+    """(reader, src, dst, shards and edges seen of either end) rows, sorted, to owners. Rows stream through; what is held is a round's ends of one reader."""
+
+    def run(batches):
+        last = None
+        for b in batches:
+            out = []
+            for reader, src, dst, at_src, seen_src, at_dst, seen_dst in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                if reader != last:
+                    if last is not None:
+                        out += worker.rest()
+                    last, known = reader, Known(loads)
+                    worker.start(known)
+                known.meet(src, at_src, seen_src)
+                known.meet(dst, at_dst, seen_dst)
+                out += worker.take(src, dst)
+            yield _owned(out)
+        if last is not None:
+            yield _owned(worker.rest())
+
+    return run
+
+
+def by_replicas(e: DataFrame, t: Totals, worker: InOrder | BestOfWindow, rounds: int = 10, most: int = 1 << 21) -> DataFrame:
     """Rules on replica sets. ``most``: edges that a reader takes in one round; rounds are added where readers hold more."""
     biggest = e.groupBy("reader").count().agg(F.max("count")).first()[0] or 0
     rounds = max(rounds, math.ceil(biggest / most))
     e = durable(numbered(e, rounds), "turns")
     spark, loads = e.sparkSession, np.zeros(t.k)
     state = spark.createDataFrame([], "id long, shards array<int>, seen long")
-    root, held, schema = f"{shared_dir(spark)}/placed-{uuid.uuid4().hex}", None, "src long, dst long, owner int"
+    root, held = f"{shared_dir(spark)}/placed-{uuid.uuid4().hex}", None
     for r in range(rounds):
         now = e.where(F.col("round") == r).select("src", "dst", "reader")
         for end in ("src", "dst"):
             now = now.join(state.select(F.col("id").alias(end), F.col("shards").alias(f"at_{end}"), F.col("seen").alias(f"seen_{end}")), end, "left")
-        now.groupBy("reader").applyInPandas(_reader_turns(rule, loads), schema).write.parquet(f"{root}/round-{r:06d}")
-        got = spark.read.schema(schema).parquet(f"{root}/round-{r:06d}")
+        now = now.select("reader", "src", "dst", "at_src", "seen_src", "at_dst", "seen_dst").repartition("reader").sortWithinPartitions("reader", "src", "dst")
+        now.mapInArrow(_reader_turns(worker, loads), _OWNED).write.parquet(f"{root}/round-{r:06d}")
+        got = spark.read.schema(_OWNED).parquet(f"{root}/round-{r:06d}")
         for x in got.groupBy("owner").count().collect():  # at most k rows
             loads[x["owner"]] += x["count"]
         if r + 1 < rounds:
@@ -162,7 +252,7 @@ def by_replicas(e: DataFrame, t: Totals, rule, rounds: int = 10, most: int = 1 <
             if held is not None:
                 drop_durable(held)
             held = state
-    return e.join(spark.read.schema(schema).parquet(f"{root}/*"), ["src", "dst"])
+    return e.join(spark.read.schema(_OWNED).parquet(f"{root}/*"), ["src", "dst"])
 
 
 class LeastLoaded(EdgeRule):
@@ -176,7 +266,7 @@ class Greedy(EdgeRule):
     """Least replicas first, by load."""
 
     def owners(self, edges: DataFrame, t: Totals, threshold: int, **options) -> DataFrame:
-        return by_replicas(edges, t, FewestReplicas(), **options)
+        return by_replicas(edges, t, InOrder(FewestReplicas()), **options)
 
 
 class HighDegreeFirst(EdgeRule):
@@ -186,4 +276,14 @@ class HighDegreeFirst(EdgeRule):
         self.balance = balance
 
     def owners(self, edges: DataFrame, t: Totals, threshold: int, **options) -> DataFrame:
-        return by_replicas(edges, t, HighDegrees(self.balance), **options)
+        return by_replicas(edges, t, InOrder(HighDegrees(self.balance)), **options)
+
+
+class Windowed(EdgeRule):
+    """A window over the stream of edges: the edge placed next is the one of the window that is cheapest to place, with the scores of high-degree-first (B6)."""
+
+    def __init__(self, window: int = 16, balance: float = 1.0):
+        self.window, self.balance = window, balance
+
+    def owners(self, edges: DataFrame, t: Totals, threshold: int, **options) -> DataFrame:
+        return by_replicas(edges, t, BestOfWindow(HighDegrees(self.balance), self.window), **options)

@@ -1,7 +1,7 @@
 """Master rules with history, in bulk-synchronous rounds (survey items M3-M6, M8, S2-S5).
 
 The schedule is fixed before anything runs: vertices are dealt to readers by edge blocks and processed by id; a reader's j-th of N vertices belongs to round
-floor(j * R / N). Ids are dense, so reader, place and round of a vertex are expressions of its id. In a round a reader sees the masters of all earlier rounds
+floor(j * R / N), or to one of rounds that double in size. Ids are dense, so reader, place and round of a vertex are expressions of its id. In a round a reader sees the masters of all earlier rounds
 and its own of this one, and the state as it was after the last round (or ``staleness`` rounds before that) plus its own changes.
 
 Votes of earlier rounds are counted by a join. A reader's rows of a round - vote counts, neighbours of the same round, then the vertex - stream in order through its
@@ -106,14 +106,24 @@ def with_options(rule: MasterRule, **options) -> MasterRule:
     return type(rule)(**(vars(rule) | own)) if own else rule
 
 
+#: Doubling rounds at most: 2 ** 20 times a reader's vertices stay far below a long's limit.
+MAX_DOUBLINGS = 20
+
+
 class Schedule:
-    """Reader and round of a vertex, as expressions of its id."""
+    """Reader and round of a vertex, as expressions of its id.
+
+    ``doubling``: each round is twice the one before, so that few rounds settle much while early ones, in which little is known, stay small. What a reader holds
+    beyond ``most`` vertices follows in rounds of ``most``.
+    """
 
-    def __init__(self, p: Profile, readers: int, rounds: int, most: int):
+    def __init__(self, p: Profile, readers: int, rounds: int, most: int, doubling: bool = False):
         self.cuts = reader_cuts(p, readers)
         self.starts = [0, *self.cuts]
         self.held = [b - a for a, b in zip(self.starts, [*self.cuts, p.n], strict=True)]
-        self.rounds = max(rounds, math.ceil(max(self.held) / most))
+        self.most, self.growing = most, min(rounds, MAX_DOUBLINGS) if doubling else 0
+        biggest = max(self.held)
+        self.rounds = self.growing + math.ceil(max(0, biggest - most) / most) if doubling else max(rounds, math.ceil(biggest / most))
 
     def _at(self, values: list[int], reader: Column) -> Column:
         return F.get(F.array(*(F.lit(v).cast("long") for v in values)), reader)
@@ -123,7 +133,13 @@ class Schedule:
 
     def round(self, id_: Column) -> Column:
         r = self.reader(id_)
-        return F.floor((id_ - self._at(self.starts, r)) * self.rounds / self._at(self.held, r)).cast("int")
+        j, held = id_ - self._at(self.starts, r), self._at(self.held, r)
+        if not self.growing:
+            return F.floor(j * self.rounds / held).cast("int")
+        # Round i of a reader's first ``most`` vertices is twice round i - 1, in whole numbers: the binary digits of a vertex's part of 2 ** growing - 1, plus 1.
+        head = F.least(held, F.lit(self.most).cast("long"))
+        part = F.call_function("div", j * (2**self.growing - 1), head)
+        return F.when(j < head, F.length(F.bin(part + 1)) - 1).otherwise(self.growing + F.call_function("div", j - head, F.lit(self.most).cast("long"))).cast("int")
 
 
 #: Rows of a reader's round, in the order in which its kernel reads them: what is known about a vertex comes before the vertex.
@@ -185,12 +201,12 @@ def merged(spec: StateSpec, start: State, ends: list[State]) -> State:
     return out
 
 
-def assign(p: Profile, rule: MasterRule, k: int, readers: int | None = None, rounds: int = 10, staleness: int = 0, most: int = 1 << 20, **options) -> DataFrame:
+def assign(p: Profile, rule: MasterRule, k: int, readers: int | None = None, rounds: int = 10, staleness: int = 0, most: int = 1 << 20, doubling: bool = False, **options) -> DataFrame:
     """(id, shard) by a rule with history; ``options`` override the rule's own parameters. Rules that don't see masters skip all look-ups (S2)."""
     spark, t = p.vertices.sparkSession, Totals(p.n, p.m, k)
     rule = with_options(rule, **options)
     spec, fields, kernel = rule.state, list(rule.state.fields), rule.kernel(t)
-    plan = Schedule(p, readers or k, rounds, most)
+    plan = Schedule(p, readers or k, rounds, most, doubling)
     v = Vertex(*(F.col(x) for x in Vertex._fields))
     hub = rule.settled(v, t)
     timed = p.vertices.select("id", "out_deg", plan.reader(v.id).alias("reader"), plan.round(v.id).alias("round"), (F.lit(None) if hub is None else hub).cast("int").alias("hub"))

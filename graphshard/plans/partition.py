@@ -122,7 +122,7 @@ def place(p: Profile, policy: str | Policy, k: int, threshold: int = 1000, given
         ms = masters(p, rule, k)
         e = e.withColumn("m_src", ends[0].cast("int")).withColumn("m_dst", ends[1].cast("int"))
     else:
-        of_rounds = {x: options.pop(x) for x in ("rounds", "gamma", "alpha", "increment", "staleness", "hub_updates_state") if x in options and rule.state is not None}
+        of_rounds = {x: options.pop(x) for x in ("rounds", "gamma", "alpha", "increment", "staleness", "hub_updates_state", "doubling") if x in options and rule.state is not None}
         ms = given if given is not None else masters(p, rule, k, threshold=threshold, readers=readers or k, **of_rounds)
         for end in ("src", "dst"):
             e = e.join(ms.select(F.col("id").alias(end), F.col("shard").cast("int").alias(f"m_{end}")), end)

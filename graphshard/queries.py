@@ -12,6 +12,7 @@ from graphshard.functions import sqlapi
 from graphshard.functions.catalog import EDGES, MASTERS, NAMES, rule_lines
 from graphshard.functions.rules import ByGrid, Grid, Policy
 from graphshard.operators import apps, baseline, graphops, measures
+from graphshard.operators.edges import Windowed
 from graphshard.plans import partition as plan
 from graphshard.sources import convert
 from graphshard.sources.fixtures import FIXTURES, table
@@ -258,6 +259,11 @@ def _scored(add) -> None:
         add(f"quality_{p}_part_supplier_k4_r10_in", lambda spark, sf, p=p: measures.quality(placed(spark, sf, "part_supplier", p, 4, "in", rounds=10)[1]))
     for r in (1, 10, 100):
         add(f"rounds_SVC_copart_k16_r{r}", lambda spark, sf, r=r: measures.quality(placed(spark, sf, "copart", "SVC", 16, rounds=r)[1]))
+    add("rounds_SVC_copart_k16_doubling", lambda spark, sf: measures.quality(placed(spark, sf, "copart", "SVC", 16, rounds=7, doubling=True)[1]))
+    for w in (1, 16):
+        held = Policy(MASTERS["block_edges"], Windowed(w))
+        add(f"owners_windowed{w}_copart_k4_r10", lambda spark, sf, held=held: placed(spark, sf, "copart", held, 4, rounds=10)[1].edge_owner.select("src", "dst", "owner"))
+        add(f"quality_windowed{w}_copart_k4_r10", lambda spark, sf, held=held: measures.quality(placed(spark, sf, "copart", held, 4, rounds=10)[1]))
     add("rounds_SVC_copart_k4_r10_stale", lambda spark, sf: measures.quality(placed(spark, sf, "copart", "SVC", 4, rounds=10, staleness=1)[1]))
 
 

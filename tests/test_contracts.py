@@ -11,7 +11,7 @@ from graphshard.examples.custom_rules import ByOutDegree, FewestEdges, Stripes,
 from graphshard.functions.catalog import NAMES, policy, rule_lines
 from graphshard.functions.rules import BySource, Policy, StateSpec, case_of_cuts
 from graphshard.operators import apps, baseline, graphops, measures
-from graphshard.operators.rounds import AffinityLoad, assign, merged
+from graphshard.operators.rounds import AffinityLoad, Schedule, assign, merged
 from graphshard.plans import partition as plan
 from graphshard.sources import convert
 from graphshard.sources.fixtures import Graph, kron
@@ -91,6 +91,28 @@ def test_a_rule_with_history_by_hand(p):
         assert [r["shard"] for r in assign(p, FewestEdges(), 3, readers=1, rounds=rounds).orderBy("id").collect()] == want
 
 
+@pytest.mark.parametrize("most", [1 << 20, 20])
+def test_rounds_that_double(p, most):
+    s = Schedule(p, 3, 5, most, doubling=True)
+    rows = p.vertices.select("id", s.reader(F.col("id")).alias("reader"), s.round(F.col("id")).alias("round")).collect()
+    for reader, (start, held) in enumerate(zip(s.starts, s.held, strict=True)):
+        got = [r["round"] for r in sorted(rows, key=lambda r: r["id"]) if r["reader"] == reader]
+        head = min(held, most)
+        want = [(j * 31 // head + 1).bit_length() - 1 if j < head else 5 + (j - head) // most for j in range(held)]
+        assert got == want and got == sorted(got) and (not got or max(got) < s.rounds)
+        assert all(got.count(r) <= most for r in got)
+    deg = [r["out_deg"] for r in p.vertices.orderBy("id").collect()]
+    assert [r["shard"] for r in assign(p, FewestEdges(), 3, readers=1, rounds=5, most=most, doubling=True).orderBy("id").collect()] == by_hand(deg)
+
+
+def by_hand(deg):
+    load, out = [0] * 3, []
+    for d in deg:
+        out.append(load.index(min(load)))
+        load[out[-1]] += d
+    return out
+
+
 def test_states_are_merged_as_declared():
     spec = StateSpec({"a": "sum", "b": "max", "c": "min"})
     start = {"a": np.array([1.0, 2.0]), "b": np.array([1.0, 2.0]), "c": np.array([1.0, 2.0])}

@@ -6,9 +6,9 @@ import numpy as np
 import pytest
 
 from graphshard.functions.catalog import MASTERS
-from graphshard.functions.rules import Grid
+from graphshard.functions.rules import Grid, Policy
 from graphshard.operators import measures
-from graphshard.operators.edges import _filled, _segments
+from graphshard.operators.edges import Windowed, _filled, _segments
 from graphshard.operators.rounds import Capacity, assign
 from graphshard.plans import partition as plan
 from graphshard.sources.fixtures import kron
@@ -93,6 +93,50 @@ def test_history_follows_its_definition(p, policy, choose):
     assert owners(plan.place(p, policy, 4, rounds=3)) == plain(p, 4, 3, choose)
 
 
+def plain_window(p, k, rounds, window):
+    """The window's definition, every score worked out again for every edge that is placed."""
+    loads, at, deg, out = np.zeros(k), {}, {}, {}
+    readers = rounds_of(p, k, rounds)
+    for t in range(rounds):
+        moves = []
+        for es in readers:
+            load, a, d, held = loads.copy(), {v: set(s) for v, s in at.items()}, dict(deg), []
+            todo = [e for e, r in es if r == t]
+            while todo or held:
+                while todo and len(held) < window:
+                    u, v = todo.pop(0)
+                    d[u] = d.get(u, 0) + 1
+                    d[v] = d.get(v, 0) + 1
+                    held.append((u, v))
+                best = None
+                for i, (u, v) in enumerate(held):
+                    for s in range(k):
+                        gain = (2 - d[u] / (d[u] + d[v])) * (s in a.get(u, ())) + (2 - d[v] / (d[u] + d[v])) * (s in a.get(v, ()))
+                        score = round(gain + (load.max() - load[s]) / (1 + load.max() - load.min()), 9)
+                        if best is None or score > best[0]:
+                            best = (score, i, s)
+                u, v = held.pop(best[1])
+                a.setdefault(u, set()).add(best[2])
+                a.setdefault(v, set()).add(best[2])
+                load[best[2]] += 1
+                moves.append((u, v, best[2]))
+        for u, v, s in moves:
+            out[u, v] = s
+            loads[s] += 1
+            for x in (u, v):
+                at.setdefault(x, set()).add(s)
+                deg[x] = deg.get(x, 0) + 1
+    return out
+
+
+@pytest.mark.parametrize("window", [1, 5])
+def test_window_follows_its_definition(p, window):
+    got = owners(plan.place(p, Policy(MASTERS["block_edges"], Windowed(window)), 4, rounds=3))
+    assert got == plain_window(p, 4, 3, window)
+    if window == 1:
+        assert got == owners(plan.place(p, "HDC", 4, rounds=3))
+
+
 def test_more_rounds_where_a_reader_holds_much(p):
     biggest = max(len(es) for es in rounds_of(p, 4, 1))
     assert owners(plan.place(p, "GRC", 4, rounds=1, most=math.ceil(biggest / 2))) == plain(p, 4, 2, near)
