@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import math
 import uuid
+from collections.abc import Iterable
 
 import numpy as np
 import pyarrow as pa
@@ -99,9 +100,9 @@ def by_load(e: DataFrame, t: Totals, rounds: int = 10, **_) -> DataFrame:
 class FewestReplicas:
     """A shard that holds both ends, else one that holds either, else any; the least loaded of them."""
 
-    def choose(self, u: set, v: set, du: int, dv: int, load: np.ndarray) -> int:
-        among = sorted((u & v) or (u | v)) or np.arange(len(load))
-        return int(min(among, key=lambda s: (load[s], s)))
+    def choose(self, u: int, v: int, du: int, dv: int, load: list[int]) -> int:
+        among = (u & v) or (u | v)
+        return min(shards_in(among) if among else range(len(load)), key=load.__getitem__)
 
 
 class HighDegrees:
@@ -110,39 +111,40 @@ class HighDegrees:
     def __init__(self, balance: float = 1.0):
         self.balance = balance
 
-    def gain(self, u: set, v: set, du: int, dv: int, k: int) -> np.ndarray:
+    def gain(self, u: int, v: int, du: int, dv: int, k: int) -> np.ndarray:
         out, share = np.zeros(k), du / (du + dv)
-        out[list(u)] += 2 - share
-        out[list(v)] += 1 + share
+        out[list(shards_in(u))] += 2 - share
+        out[list(shards_in(v))] += 1 + share
         return out
 
-    def room(self, load: np.ndarray) -> np.ndarray:
-        top, low = load.max(), load.min()
-        return self.balance * (top - load) / (1 + top - low)
+    def room(self, load: list[int]) -> np.ndarray:
+        top, low = max(load), min(load)
+        return self.balance * (top - np.array(load, float)) / (1 + top - low)
 
-    def choose(self, u: set, v: set, du: int, dv: int, load: np.ndarray) -> int:
-        return int(np.round(self.gain(u, v, du, dv, len(load)) + self.room(load), 9).argmax())
 
+#: bits -> the shards that they stand for, ascending; no more than MOST_MASKS are kept.
+_SHARDS: dict[int, tuple[int, ...]] = {}
+MOST_MASKS = 1 << 16
 
-class Known:
-    """What a reader knows during a round: shards' loads, and of the ends that it has met their shards and the edges seen there."""
 
-    def __init__(self, loads: np.ndarray):
-        self.load, self.at, self.seen = loads.copy(), {}, {}
+def shards_in(mask: int) -> tuple[int, ...]:
+    got = _SHARDS.get(mask)
+    if got is None:
+        if len(_SHARDS) >= MOST_MASKS:
+            _SHARDS.clear()
+        got = _SHARDS[mask] = tuple(s for s in range(mask.bit_length()) if mask >> s & 1)
+    return got
+
+
+class Known:
+    """What a reader knows during a round: shards' loads, and of the ends that it has met their shards, a bit each, and the edges seen there."""
 
-    def meet(self, end: int, shards: list[int] | None, seen: int | None) -> None:
-        if end not in self.at:
-            self.at[end], self.seen[end] = set(shards or ()), seen or 0
-        self.seen[end] += 1
+    def __init__(self, loads: list[int]):
+        self.load, self.at, self.seen = list(loads), {}, {}
 
-    def about(self, u: int, v: int) -> tuple[set, set, int, int]:
-        return self.at[u], self.at[v], self.seen[u], self.seen[v]
 
-    def place(self, u: int, v: int, s: int) -> tuple[int, int, int]:
-        self.at[u].add(s)
-        self.at[v].add(s)
-        self.load[s] += 1
-        return u, v, s
+#: Row number, both ends, and of either end the shards and edges seen when the round began.
+Turn = tuple[int, int, int, int, int, int, int]
 
 
 class InOrder:
@@ -154,105 +156,201 @@ class InOrder:
     def start(self, known: Known) -> None:
         self.known = known
 
-    def take(self, u: int, v: int) -> list[tuple[int, int, int]]:
-        return [self.known.place(u, v, self.rule.choose(*self.known.about(u, v), self.known.load))]
+    def take(self, turns: Iterable[Turn]) -> list[tuple[int, int]]:
+        """(row number, shard) of each edge that is placed by now."""
+        at, seen, load, out = self.known.at, self.known.seen, self.known.load, []
+        for i, u, v, at_u, at_v, seen_u, seen_v in turns:
+            for end, mask, before in ((u, at_u, seen_u), (v, at_v, seen_v)):
+                if end not in at:
+                    at[end], seen[end] = mask, before
+                seen[end] += 1
+            s = self.rule.choose(at[u], at[v], seen[u], seen[v], load)
+            at[u] |= 1 << s
+            at[v] |= 1 << s
+            load[s] += 1
+            out.append((i, s))
+        return out
 
-    def rest(self) -> list[tuple[int, int, int]]:
+    def rest(self) -> list[tuple[int, int]]:
         return []
 
 
 class BestOfWindow:
     """Holds ``size`` edges back and places the one whose best shard scores highest (ties: the one that came first, then the lowest shard). A round's end empties the window.
 
-    Gains change only with an end's shards and degree, so after an edge comes or goes only the rows of edges that share an end with it are worked out again.
+    Scores are compared at nine digits. With a balance of 1 most of them need not be worked out. An edge with a shard that holds both of its ends gains 3 there and at most
+    2 elsewhere, and room is less than 1: the first edge of those goes to the least loaded of such shards. Of the shards that hold the same one of an edge's ends, only
+    the least loaded can be the best. ``close`` tells where rounding could blur that (loads far apart, or scores halfway between two values of nine
+    digits); there, and with another balance, all scores are worked out.
     """
 
     def __init__(self, rule: HighDegrees, size: int):
-        self.rule, self.size = rule, size
+        self.rule, self.size = rule, max(1, size)
 
     def start(self, known: Known) -> None:
-        self.known, self.edges, self.gains = known, [], []
-
-    def _refresh(self, *ends: int) -> None:
-        for i, (a, b) in enumerate(self.edges):
-            if a in ends or b in ends:
-                self.gains[i] = self.rule.gain(*self.known.about(a, b), len(self.known.load))
-
-    def _best(self) -> tuple[int, int, int]:
-        score = np.round(np.vstack(self.gains) + self.rule.room(self.known.load), 9)
-        i, s = divmod(int(score.argmax()), score.shape[1])
-        u, v = self.edges.pop(i)
-        self.gains.pop(i)
-        out = self.known.place(u, v, s)
-        self._refresh(u, v)
+        self.known, self.edges = known, []
+
+    def plain(self, apart: int) -> bool:
+        return self.rule.balance == 1 and apart < 100_000 and (apart + 1) % 1024 != 0
+
+    def _scored(self) -> tuple[int, int]:
+        """Place in the window and shard of the best edge, from all scores."""
+        at, seen, k = self.known.at, self.known.seen, len(self.known.load)
+        gains = [self.rule.gain(at[u], at[v], seen[u], seen[v], k) for _, u, v in self.edges]
+        return divmod(int(np.round(np.vstack(gains) + self.rule.room(self.known.load), 9).argmax()), k)
+
+    def _best(self) -> tuple[int, int]:
+        edges, at, load = self.edges, self.known.at, self.known.load
+        low, top = min(load), max(load)
+        if not self.plain(top - low):
+            return self._scored()
+        best, least, shard = -1, top + 1, 0
+        for j, (_, u, v) in enumerate(edges):
+            if both := at[u] & at[v]:
+                s = min(shards_in(both), key=load.__getitem__)
+                if load[s] < least:
+                    best, least, shard = j, load[s], s
+                    if least == low:
+                        break
+        if best >= 0:
+            return best, shard
+        seen, most, apart = self.known.seen, -1, 1 + top - low
+        for j, (_, u, v) in enumerate(edges):
+            share = seen[u] / (seen[u] + seen[v])
+            for mask, gain in ((at[u], 2 - share), (at[v], 1 + share)):
+                if mask:
+                    s = min(shards_in(mask), key=load.__getitem__)
+                    score = round((gain + (top - load[s]) / apart) * 1e9)
+                    if score > most or (score == most and j == best and s < shard):
+                        best, most, shard = j, score, s
+            if not at[u] and not at[v]:
+                score = round((top - low) / apart * 1e9)
+                if score > most:
+                    best, most, shard = j, score, load.index(low)
+        return best, shard
+
+    def _place(self) -> tuple[int, int]:
+        at, load = self.known.at, self.known.load
+        j, s = self._best()
+        i, u, v = self.edges.pop(j)
+        at[u] |= 1 << s
+        at[v] |= 1 << s
+        load[s] += 1
+        return i, s
+
+    def take(self, turns: Iterable[Turn]) -> list[tuple[int, int]]:
+        """(row number, shard) of each edge that is placed by now."""
+        at, seen, edges, size, out = self.known.at, self.known.seen, self.edges, self.size, []
+        for i, u, v, at_u, at_v, seen_u, seen_v in turns:
+            if u in at:
+                seen[u] += 1
+            else:
+                at[u], seen[u] = at_u, seen_u + 1
+            if v in at:
+                seen[v] += 1
+            else:
+                at[v], seen[v] = at_v, seen_v + 1
+            edges.append((i, u, v))
+            if len(edges) >= size:
+                out.append(self._place())
         return out
 
-    def take(self, u: int, v: int) -> list[tuple[int, int, int]]:
-        self.edges.append((u, v))
-        self.gains.append(None)
-        self._refresh(u, v)
-        return [self._best()] if len(self.edges) >= self.size else []
-
-    def rest(self) -> list[tuple[int, int, int]]:
-        return [self._best() for _ in range(len(self.edges))]
+    def rest(self) -> list[tuple[int, int]]:
+        return [self._place() for _ in range(len(self.edges))]
 
 
-_OWNED = "src long, dst long, owner int"
+#: Shards a column of bits.
+BITS = 62
 
 
-def _owned(rows: list[tuple[int, int, int]]) -> pa.RecordBatch:
-    columns = zip(*rows, strict=True) if rows else ([], [], [])
-    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.int32()), strict=True)], names=["src", "dst", "owner"])
+def _bits(b: pa.RecordBatch, name: str) -> list[int]:
+    """Each row's shards as one number, from as many columns as they take."""
+    columns = [b.column(c).to_pylist() for c in b.schema.names if c.startswith(name)]
+    return columns[0] if len(columns) == 1 else [sum(x << (BITS * i) for i, x in enumerate(row)) for row in zip(*columns, strict=True)]
 
 
-def _reader_turns(worker: InOrder | BestOfWindow, loads: np.ndarray):
-    """(reader, src, dst, shards and edges seen of either end) rows, sorted, to owners. Rows stream through; what is held is a round's ends of one reader."""
+def _reader_turns(worker: InOrder | BestOfWindow, loads: list[int], kept: list[str]):
+    """Rows of readers' edges, sorted, with the state of either end, to the ``kept`` columns with owners. Rows stream through; what is held is a round's ends of one reader, and the batches of edges not yet placed."""
 
     def run(batches):
-        last = None
+        last, at, waiting = None, 0, {}  # waiting: first row number -> the batch, and how many of its edges are not yet placed
+
+        def owned(placed):
+            if not placed:
+                return
+            i, s = (np.array(x) for x in zip(*placed, strict=True))
+            starts = np.array(list(waiting))
+            of = np.searchsorted(starts, i, "right") - 1
+            for n in np.unique(of).tolist():
+                mine, start = of == n, int(starts[n])
+                b, left = waiting[start]
+                if left == mine.sum():
+                    del waiting[start]
+                else:
+                    waiting[start] = (b, left - int(mine.sum()))
+                rows = b.take(pa.array(i[mine] - start))
+                yield pa.RecordBatch.from_arrays([*rows.columns, pa.array(s[mine], pa.int32())], names=[*kept, "owner"])
+
         for b in batches:
+            if not b.num_rows:
+                continue
+            readers = b.column("reader").to_numpy()
+            cuts = [0, *(np.flatnonzero(np.diff(readers)) + 1).tolist(), b.num_rows]
+            waiting[at] = (b.select(kept), b.num_rows)
+            turns = list(zip(range(at, at + b.num_rows), *(b.column(c).to_pylist() for c in ("src", "dst")), _bits(b, "__at_src"), _bits(b, "__at_dst"), *(b.column(c).to_pylist() for c in ("__seen_src", "__seen_dst")), strict=True))
+            at += b.num_rows
             out = []
-            for reader, src, dst, at_src, seen_src, at_dst, seen_dst in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                if reader != last:
-                    if last is not None:
-                        out += worker.rest()
-                    last, known = reader, Known(loads)
-                    worker.start(known)
-                known.meet(src, at_src, seen_src)
-                known.meet(dst, at_dst, seen_dst)
-                out += worker.take(src, dst)
-            yield _owned(out)
+            for a, z in zip(cuts, cuts[1:], strict=False):
+                if readers[a] != last:
+                    out += worker.rest() if last is not None else []
+                    last = readers[a]
+                    worker.start(Known(loads))
+                out += worker.take(turns[a:z])
+            yield from owned(out)
         if last is not None:
-            yield _owned(worker.rest())
+            yield from owned(worker.rest())
 
     return run
 
 
-def by_replicas(e: DataFrame, t: Totals, worker: InOrder | BestOfWindow, rounds: int = 10, most: int = 1 << 21) -> DataFrame:
+#: Vertices and columns of bits up to which the state is broadcast to the edges of a round; a larger one is joined by exchange.
+BROADCAST = 1 << 21
+
+
+def by_replicas(e: DataFrame, t: Totals, worker: InOrder | BestOfWindow, rounds: int = 10, most: int = 1 << 21, broadcast: int = BROADCAST) -> DataFrame:
     """Rules on replica sets. ``most``: edges that a reader takes in one round; rounds are added where readers hold more."""
-    biggest = e.groupBy("reader").count().agg(F.max("count")).first()[0] or 0
-    rounds = max(rounds, math.ceil(biggest / most))
+    held = e.groupBy("reader").count().agg(F.max("count"), F.max("reader")).first()
+    rounds, readers = max(rounds, math.ceil((held[0] or 0) / most)), 1 + (held[1] or 0)
+    kept = e.columns
     e = durable(numbered(e, rounds), "turns")
-    spark, loads = e.sparkSession, np.zeros(t.k)
-    state = spark.createDataFrame([], "id long, shards array<int>, seen long")
-    root, held = f"{shared_dir(spark)}/placed-{uuid.uuid4().hex}", None
+    spark, loads = e.sparkSession, [0] * t.k
+    bits = [f"at_{i}" for i in range(math.ceil(t.k / BITS))]
+    new = [F.bit_or(F.expr(f"IF(owner DIV {BITS} = {i}, shiftleft(1L, owner % {BITS}), 0L)")).alias(c) for i, c in enumerate(bits)]
+    root, state = f"{shared_dir(spark)}/placed-{uuid.uuid4().hex}", None
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in e.select(*kept).schema) + ", owner int"
     for r in range(rounds):
-        now = e.where(F.col("round") == r).select("src", "dst", "reader")
+        now = e.where(F.col("round") == r).select(*kept)
         for end in ("src", "dst"):
-            now = now.join(state.select(F.col("id").alias(end), F.col("shards").alias(f"at_{end}"), F.col("seen").alias(f"seen_{end}")), end, "left")
-        now = now.select("reader", "src", "dst", "at_src", "seen_src", "at_dst", "seen_dst").repartition("reader").sortWithinPartitions("reader", "src", "dst")
-        now.mapInArrow(_reader_turns(worker, loads), _OWNED).write.parquet(f"{root}/round-{r:06d}")
-        got = spark.read.schema(_OWNED).parquet(f"{root}/round-{r:06d}")
+            if state is None:
+                now = now.select("*", *(F.lit(0).cast("long").alias(f"__{c.replace('_', f'_{end}_')}") for c in bits), F.lit(0).cast("long").alias(f"__seen_{end}"))
+                continue
+            known = state.select(F.col("id").alias(end), *(F.col(c).alias(f"__{c.replace('_', f'_{end}_')}") for c in bits), F.col("seen").alias(f"__seen_{end}"))
+            now = now.join(F.broadcast(known) if t.n * len(bits) <= broadcast else known, end, "left")
+        now = now.fillna(0, [c for c in now.columns if c not in kept])
+        now = now.repartitionById(readers, F.col("reader").cast("int")).sortWithinPartitions("reader", "src", "dst")
+        now.mapInArrow(_reader_turns(worker, loads, kept), schema).write.parquet(f"{root}/round-{r:06d}")
+        got = spark.read.schema(schema).parquet(f"{root}/round-{r:06d}")
         for x in got.groupBy("owner").count().collect():  # at most k rows
             loads[x["owner"]] += x["count"]
         if r + 1 < rounds:
-            ends = got.select(F.explode(F.array("src", "dst")).alias("id"), "owner").groupBy("id").agg(F.collect_set("owner").alias("__new"), F.count("*").alias("__c"))  # sets of at most k
-            none = F.array().cast("array<int>")
-            state = durable(state.join(ends, "id", "full").select("id", F.array_union(F.coalesce("shards", none), F.coalesce("__new", none)).alias("shards"), (F.coalesce("seen", F.lit(0)) + F.coalesce("__c", F.lit(0))).alias("seen")), "replicas")
-            if held is not None:
-                drop_durable(held)
-            held = state
-    return e.join(spark.read.schema(_OWNED).parquet(f"{root}/*"), ["src", "dst"])
+            ends = got.select(F.explode(F.array("src", "dst")).alias("id"), "owner").groupBy("id").agg(*new, F.count("*").alias("seen"))
+            before = state
+            if before is not None:
+                ends = before.unionByName(ends).groupBy("id").agg(*(F.bit_or(c).alias(c) for c in bits), F.sum("seen").alias("seen"))
+            state = durable(ends, "replicas")
+            if before is not None:
+                drop_durable(before)
+    return spark.read.schema(schema).parquet(f"{root}/*")
 
 
 class LeastLoaded(EdgeRule):
@@ -276,7 +374,7 @@ class HighDegreeFirst(EdgeRule):
         self.balance = balance
 
     def owners(self, edges: DataFrame, t: Totals, threshold: int, **options) -> DataFrame:
-        return by_replicas(edges, t, InOrder(HighDegrees(self.balance)), **options)
+        return by_replicas(edges, t, BestOfWindow(HighDegrees(self.balance), 1), **options)
 
 
 class Windowed(EdgeRule):

@@ -8,7 +8,7 @@ import pytest
 from graphshard.functions.catalog import MASTERS
 from graphshard.functions.rules import Grid, Policy
 from graphshard.operators import measures
-from graphshard.operators.edges import Windowed, _filled, _segments
+from graphshard.operators.edges import BestOfWindow, HighDegrees, Known, Windowed, _filled, _segments, shards_in
 from graphshard.operators.rounds import Capacity, assign
 from graphshard.plans import partition as plan
 from graphshard.sources.fixtures import kron
@@ -137,6 +137,38 @@ def test_window_follows_its_definition(p, window):
         assert got == owners(plan.place(p, "HDC", 4, rounds=3))
 
 
+class Counted(HighDegrees):
+    asked = 0
+
+    def gain(self, *about):
+        self.asked += 1
+        return super().gain(*about)
+
+
+@pytest.mark.parametrize("window, k, apart", [(1, 4, 0), (16, 4, 0), (5, 9, 30), (16, 3, 1022), (7, 4, 200_000)])
+def test_window_scores_only_what_may_win(window, k, apart):
+    rng, placed, rules = np.random.default_rng(window), [], []
+    ends = np.unique(rng.zipf(1.5, (3000, 2)) % 300, axis=0)
+    ends = ends[ends[:, 0] != ends[:, 1]].tolist()
+    before = [(int(rng.integers(0, 1 << k)), int(rng.integers(0, 9))) for _ in range(300)]
+    for all_scores in (False, True):
+        rule = Counted()
+        worker = BestOfWindow(rule, window)
+        if all_scores:
+            worker.plain = lambda _: False
+        worker.start(Known([apart] + [0] * (k - 1)))
+        placed.append(worker.take((i, u, v, before[u][0], before[v][0], before[u][1], before[v][1]) for i, (u, v) in enumerate(ends)) + worker.rest())
+        rules.append(rule.asked)
+    assert placed[0] == placed[1] and sorted(i for i, _ in placed[0]) == list(range(len(ends)))
+    assert rules[1] >= len(ends) and (rules[0] < rules[1] / 2 or apart >= 100_000)
+
+
+def test_many_shards_and_a_state_too_large_to_broadcast(p):
+    assert shards_in(1 << 69 | 5) == (0, 2, 69)
+    for k, policy, choose in ((70, "HDC", high), (4, "GRC", near)):
+        assert owners(plan.place(p, policy, k, rounds=2, broadcast=0)) == plain(p, k, 2, choose)
+
+
 def test_more_rounds_where_a_reader_holds_much(p):
     biggest = max(len(es) for es in rounds_of(p, 4, 1))
     assert owners(plan.place(p, "GRC", 4, rounds=1, most=math.ceil(biggest / 2))) == plain(p, 4, 2, near)
