@@ -175,13 +175,17 @@ class InOrder:
         return []
 
 
+#: From loads so far apart on, one edge more may not show in a score.
+FAR = 400_000_000
+
+
 class BestOfWindow:
     """Holds ``size`` edges back and places the one whose best shard scores highest (ties: the one that came first, then the lowest shard). A round's end empties the window.
 
-    Scores are compared at nine digits. With a balance of 1 most of them need not be worked out. An edge with a shard that holds both of its ends gains 3 there and at most
-    2 elsewhere, and room is less than 1: the first edge of those goes to the least loaded of such shards. Of the shards that hold the same one of an edge's ends, only
-    the least loaded can be the best. ``close`` tells where rounding could blur that (loads far apart, or scores halfway between two values of nine
-    digits); there, and with another balance, all scores are worked out.
+    Scores are compared at nine digits. With a balance of 1 few of them need to be worked out. An edge with a shard that holds both of its ends gains 3 there and at most
+    2 elsewhere, and room is less than 1: if there are such edges, one of them is next. Of the shards that hold the same ends of an edge only the least loaded can be
+    the best. Where such a shard is the least loaded of all, no score is higher, and the first such edge is next, unless the score is so near the middle
+    between two values of nine digits that the last bit of the gain decides.
     """
 
     def __init__(self, rule: HighDegrees, size: int):
@@ -191,7 +195,8 @@ class BestOfWindow:
         self.known, self.edges = known, []
 
     def plain(self, apart: int) -> bool:
-        return self.rule.balance == 1 and apart < 100_000 and (apart + 1) % 1024 != 0
+        """Whether loads that differ also differ in score, so that a few scores do."""
+        return self.rule.balance == 1 and apart < FAR
 
     def _scored(self) -> tuple[int, int]:
         """Place in the window and shard of the best edge, from all scores."""
@@ -204,29 +209,29 @@ class BestOfWindow:
         low, top = min(load), max(load)
         if not self.plain(top - low):
             return self._scored()
-        best, least, shard = -1, top + 1, 0
+        apart, first, held, all_shards = 1 + top - low, load.index(low), False, (1 << len(load)) - 1
+        highest = (3 + (top - low) / apart) * 1e9
+        clear, bit = len(edges) == 1 or abs(highest % 1 - 0.5) > 1e-5, 1 << first
         for j, (_, u, v) in enumerate(edges):
             if both := at[u] & at[v]:
-                s = min(shards_in(both), key=load.__getitem__)
-                if load[s] < least:
-                    best, least, shard = j, load[s], s
-                    if least == low:
-                        break
-        if best >= 0:
-            return best, shard
-        seen, most, apart = self.known.seen, -1, 1 + top - low
+                held = True
+                s = first if both & bit else min(shards_in(both), key=load.__getitem__)
+                if clear and load[s] == low:
+                    return j, s
+        seen, best, most, shard = self.known.seen, -1, -1, 0
         for j, (_, u, v) in enumerate(edges):
+            a, b = at[u], at[v]
             share = seen[u] / (seen[u] + seen[v])
-            for mask, gain in ((at[u], 2 - share), (at[v], 1 + share)):
+            if held:
+                parts = ((a & b, (2 - share) + (1 + share)),)
+            else:
+                parts = ((a, 2 - share), (b, 1 + share)) if a or b else ((all_shards, 0.0),)
+            for mask, gain in parts:
                 if mask:
                     s = min(shards_in(mask), key=load.__getitem__)
                     score = round((gain + (top - load[s]) / apart) * 1e9)
                     if score > most or (score == most and j == best and s < shard):
                         best, most, shard = j, score, s
-            if not at[u] and not at[v]:
-                score = round((top - low) / apart * 1e9)
-                if score > most:
-                    best, most, shard = j, score, load.index(low)
         return best, shard
 
     def _place(self) -> tuple[int, int]:
@@ -265,7 +270,7 @@ BITS = 62
 
 def _bits(b: pa.RecordBatch, name: str) -> list[int]:
     """Each row's shards as one number, from as many columns as they take."""
-    columns = [b.column(c).to_pylist() for c in b.schema.names if c.startswith(name)]
+    columns = [b.column(c).to_numpy().tolist() for c in b.schema.names if c.startswith(name)]
     return columns[0] if len(columns) == 1 else [sum(x << (BITS * i) for i, x in enumerate(row)) for row in zip(*columns, strict=True)]
 
 
@@ -297,7 +302,7 @@ def _reader_turns(worker: InOrder | BestOfWindow, loads: list[int], kept: list[s
             readers = b.column("reader").to_numpy()
             cuts = [0, *(np.flatnonzero(np.diff(readers)) + 1).tolist(), b.num_rows]
             waiting[at] = (b.select(kept), b.num_rows)
-            turns = list(zip(range(at, at + b.num_rows), *(b.column(c).to_pylist() for c in ("src", "dst")), _bits(b, "__at_src"), _bits(b, "__at_dst"), *(b.column(c).to_pylist() for c in ("__seen_src", "__seen_dst")), strict=True))
+            turns = list(zip(range(at, at + b.num_rows), *(b.column(c).to_numpy().tolist() for c in ("src", "dst")), _bits(b, "__at_src"), _bits(b, "__at_dst"), *(b.column(c).to_numpy().tolist() for c in ("__seen_src", "__seen_dst")), strict=True))
             at += b.num_rows
             out = []
             for a, z in zip(cuts, cuts[1:], strict=False):

@@ -145,7 +145,7 @@ class Counted(HighDegrees):
         return super().gain(*about)
 
 
-@pytest.mark.parametrize("window, k, apart", [(1, 4, 0), (16, 4, 0), (5, 9, 30), (16, 3, 1022), (7, 4, 200_000)])
+@pytest.mark.parametrize("window, k, apart", [(1, 4, 0), (16, 4, 0), (5, 9, 30), (16, 3, 1022), (7, 4, 200_000), (16, 4, 1_000_000), (16, 4, 10**9)])
 def test_window_scores_only_what_may_win(window, k, apart):
     rng, placed, rules = np.random.default_rng(window), [], []
     ends = np.unique(rng.zipf(1.5, (3000, 2)) % 300, axis=0)
@@ -160,7 +160,7 @@ def test_window_scores_only_what_may_win(window, k, apart):
         placed.append(worker.take((i, u, v, before[u][0], before[v][0], before[u][1], before[v][1]) for i, (u, v) in enumerate(ends)) + worker.rest())
         rules.append(rule.asked)
     assert placed[0] == placed[1] and sorted(i for i, _ in placed[0]) == list(range(len(ends)))
-    assert rules[1] >= len(ends) and (rules[0] < rules[1] / 2 or apart >= 100_000)
+    assert rules[1] >= len(ends) and (rules[0] < rules[1] / 2 or apart >= 10**9)
 
 
 def test_many_shards_and_a_state_too_large_to_broadcast(p):
