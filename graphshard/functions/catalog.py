@@ -4,6 +4,9 @@ from __future__ import annotations
 
 import inspect
 
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
 from graphshard.functions.rules import BlockEdges, BlockNodes, ByDegree, ByGrid, BySource, Checkerboard, HashNodes, Policy
 from graphshard.operators.edges import DegreeHash, Greedy, HighDegreeFirst, Jagged, LeastLoaded, RandomEdge, Windowed
 from graphshard.operators.rounds import Affinity, AffinityLoad, Capacity
@@ -38,3 +41,13 @@ def rule_lines() -> list[tuple[str, int]]:
         return sum(bool(x.strip()) for x in text) - doc
 
     return [(name, lines(rule)) for name, rule in [*MASTERS.items(), *EDGES.items()]]
+
+
+#: A comment of a page, closed or not; the group is its first line break, so that code before and after it stays on lines of its own.
+COMMENT = r"<!--(?:[^\n]*?-->|[^\n]*(\n)(?s:.*?)(?:-->|\z)|[^\n]*\z)"
+
+
+def code_lines(pages: DataFrame) -> DataFrame:
+    """Code lines of each page, counted as those of rules are: without blank lines and comments."""
+    lines = F.split(F.regexp_replace(F.coalesce("html", F.lit("")), COMMENT, "$1"), "\n", -1)
+    return pages.select("page_id", F.size(F.filter(lines, lambda x: x.rlike(r"[^ \t\r\f\x0B]"))).cast("long").alias("lines"))

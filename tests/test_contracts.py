@@ -3,10 +3,12 @@
 import json
 import random
 
+import duckdb
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from graphshard import queries
 from graphshard.examples.custom_rules import ByOutDegree, FewestEdges, Stripes, WithLowerEnd
 from graphshard.functions.catalog import NAMES, policy, rule_lines
 from graphshard.functions.rules import BySource, Policy, StateSpec, case_of_cuts
@@ -135,6 +137,14 @@ def test_every_policy_reads_both_ways(spark, p):
     assert len(NAMES) == 22 and policy("SVC_IN").orientation == "in" and all(n > 0 for _, n in rule_lines())
 
 
+def test_code_lines_of_pages(spark, tmp_path):
+    pages = {1: ("a\n\n \t\nb <!-- x --> c", 2), 2: ("a <!-- x\ny\n--> b\n<!-- z -->", 2), 3: (None, 0), 4: ("", 0), 5: ("a\n<!-- open\nb", 1), 6: ("<!-- a\n<!-- b --> c\nd", 2), 7: ("a<!-- b", 1)}
+    spark.createDataFrame([(i, html) for i, (html, _) in pages.items()], "page_id long, html string").coalesce(1).write.parquet(str(tmp_path / "pages.parquet"))
+    assert {tuple(r) for r in queries.queries()["rule_lines"](spark, str(tmp_path)).collect()} == {(i, n) for i, (_, n) in pages.items()}
+    duckdb.sql(f"CREATE OR REPLACE TEMP VIEW pages AS SELECT * FROM '{tmp_path}/pages.parquet/*.parquet'")
+    assert set(duckdb.sql(queries.oracle_sql()["rule_lines"]).fetchall()) == {(i, n) for i, (_, n) in pages.items()}
+
+
 def test_files_keep_edges_ids_and_facts(spark, p, tmp_path):
     x = plan.place(p, "CVC", 4)
     plan.write_partitions(x, str(tmp_path / "out"), "CVC", buckets=2, threshold=9)
