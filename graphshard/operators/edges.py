@@ -184,8 +184,8 @@ class BestOfWindow:
 
     Scores are compared at nine digits. With a balance of 1 few of them need to be worked out. An edge with a shard that holds both of its ends gains 3 there and at most
     2 elsewhere, and room is less than 1: if there are such edges, one of them is next. Of the shards that hold the same ends of an edge only the least loaded can be
-    the best. Where such a shard is the least loaded of all, no score is higher, and the first such edge is next, unless the score is so near the middle
-    between two values of nine digits that the last bit of the gain decides.
+    the best. Among edges with a shard for both ends the first one with the least loaded such shard is next, unless the score is so near the middle between two
+    values of nine digits that the last bit of the gain decides.
     """
 
     def __init__(self, rule: HighDegrees, size: int):
@@ -209,31 +209,52 @@ class BestOfWindow:
         low, top = min(load), max(load)
         if not self.plain(top - low):
             return self._scored()
-        apart, first, held, all_shards = 1 + top - low, load.index(low), False, (1 << len(load)) - 1
-        highest = (3 + (top - low) / apart) * 1e9
-        clear, bit = len(edges) == 1 or abs(highest % 1 - 0.5) > 1e-5, 1 << first
+        apart, held, some = 1 + top - low, [], 0
+        mask = self._level(low)
+        clear = len(edges) == 1 or abs((3 + (top - low) / apart) * 1e9 % 1 - 0.5) > 1e-5
         for j, (_, u, v) in enumerate(edges):
-            if both := at[u] & at[v]:
-                held = True
-                s = first if both & bit else min(shards_in(both), key=load.__getitem__)
-                if clear and load[s] == low:
-                    return j, s
-        seen, best, most, shard = self.known.seen, -1, -1, 0
+            both = at[u] & at[v]
+            if clear and (found := both & mask):
+                return j, (found & -found).bit_length() - 1
+            held.append(both)
+            some |= both
+        while clear and some:
+            low = min(x for s, x in enumerate(load) if some >> s & 1)
+            mask = self._level(low)
+            if clear := len(edges) == 1 or abs((3 + (top - low) / apart) * 1e9 % 1 - 0.5) > 1e-5:
+                j = next(j for j, both in enumerate(held) if both & mask)
+                found = held[j] & mask
+                return j, (found & -found).bit_length() - 1
+        seen, best, most, shard, rooms = self.known.seen, -1, -1, 0, {}
         for j, (_, u, v) in enumerate(edges):
+            if some and not held[j]:
+                continue
             a, b = at[u], at[v]
             share = seen[u] / (seen[u] + seen[v])
-            if held:
-                parts = ((a & b, (2 - share) + (1 + share)),)
+            if some:
+                parts = ((held[j], (2 - share) + (1 + share)),)
             else:
-                parts = ((a, 2 - share), (b, 1 + share)) if a or b else ((all_shards, 0.0),)
+                parts = ((a, 2 - share), (b, 1 + share)) if a or b else (((1 << len(load)) - 1, 0.0),)
             for mask, gain in parts:
                 if mask:
-                    s = min(shards_in(mask), key=load.__getitem__)
-                    score = round((gain + (top - load[s]) / apart) * 1e9)
+                    if (known := rooms.get(mask)) is None:
+                        s = min(shards_in(mask), key=load.__getitem__)
+                        known = rooms[mask] = (s, (top - load[s]) / apart)
+                    s, room = known
+                    score = round((gain + room) * 1e9)
                     if score > most or (score == most and j == best and s < shard):
                         best, most, shard = j, score, s
         return best, shard
 
+    def _level(self, low: int) -> int:
+        """The shards of that load."""
+        mask, bit = 0, 1
+        for x in self.known.load:
+            if x == low:
+                mask |= bit
+            bit <<= 1
+        return mask
+
     def _place(self) -> tuple[int, int]:
         at, load = self.known.at, self.known.load
         j, s = self._best()
