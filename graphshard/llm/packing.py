@@ -78,8 +78,8 @@ def pack_partition(batches: Iterator[pa.RecordBatch], part: int, limit: int, mos
     end = end_id.to_bytes(4, "little")
     for b in batches:
         out: list[tuple] = []
-        for doc, text in zip(b.column(0).to_pylist(), b.column(1), strict=True):
-            raw = encode(text.as_py() or "") + end
+        for doc, ids in zip(b.column(0).to_pylist(), encode(b.column(1)), strict=True):
+            raw = ids + end
             size, view, at = len(raw) // 4, memoryview(raw), 0
 
             def piece(start: int, length: int) -> tuple:
